@@ -63,7 +63,7 @@ def laid_out(docs: DataFrame, rows_a_bucket: int = 512, seed: int = 9) -> DataFr
     running = inside.rowsBetween(Window.unboundedPreceding, Window.currentRow)
     placed = d.withColumn("rank", F.row_number().over(inside)).withColumn("within", F.sum("size").over(running) - F.col("size"))
     joined = placed.join(base, placed["source"].eqNullSafe(base["s"]) & (placed["bucket"] == base["b"]))
-    return joined.withColumn("position", F.col("base") + F.col("within")).select("doc_id", "source", "size", "bucket", "rank", "position")
+    return joined.withColumn("position", F.col("base") + F.col("within")).select("doc_id", "h", "source", "size", "bucket", "rank", "position")
 
 
 def schedule(aims: DataFrame, block_words: int = BLOCK_WORDS) -> DataFrame:
@@ -100,7 +100,7 @@ def schedule(aims: DataFrame, block_words: int = BLOCK_WORDS) -> DataFrame:
 def mix(docs: DataFrame, block_words: int = BLOCK_WORDS, weights: tuple[int, ...] = WEIGHTS, share: float = SHARE, most: float = MOST) -> tuple[DataFrame, DataFrame]:
     """``docs (doc_id, source, text, ...)`` -> the mix and its account.
 
-    The mix has a row for each piece: ``slot, source, doc_id, bucket, rank, pass, first_word, n_words``; a slot's
+    The mix has a row for each piece: ``slot, source, doc_id, h, bucket, rank, pass, first_word, n_words``; a slot's
     words are a block that may begin or end inside a document. The account has a row for each document:
     ``doc_id, size, source, source_size, target, taken``. A source's words in the mix are its target rounded
     down; no document is taken more often than its source goes round, ``most`` times at most. The order is drawn
@@ -121,11 +121,28 @@ def mix(docs: DataFrame, block_words: int = BLOCK_WORDS, weights: tuple[int, ...
     block = F.explode(F.sequence(F.floor(F.col("from") / block_words), F.floor((F.col("to") - 1) / block_words)))
     pieces = copies.withColumn("k", block)
     low, high = F.greatest("from", F.col("k") * block_words), F.least("to", (F.col("k") + 1) * block_words)
-    pieces = pieces.select("doc_id", F.col("source").alias("of"), "bucket", "rank", "pass", "k", (low - F.col("from")).alias("first_word"), (high - low).alias("n_words"))
+    pieces = pieces.select("doc_id", "h", F.col("source").alias("of"), "bucket", "rank", "pass", "k", (low - F.col("from")).alias("first_word"), (high - low).alias("n_words"))
     slots = schedule(aims, block_words)
-    mixed = slots.join(pieces, slots["source"].eqNullSafe(pieces["of"]) & (slots["k"] == pieces["k"])).select("slot", "source", "doc_id", "bucket", "rank", "pass", "first_word", "n_words")
+    mixed = slots.join(pieces, slots["source"].eqNullSafe(pieces["of"]) & (slots["k"] == pieces["k"])).select("slot", "source", "doc_id", "h", "bucket", "rank", "pass", "first_word", "n_words")
     taken = mixed.groupBy("source", "bucket", "rank").agg(F.sum("n_words").alias("words"))
     taken = taken.select(F.col("source").alias("s"), F.col("bucket").alias("b"), F.col("rank").alias("r"), "words")
     both = lines.join(taken, lines["source"].eqNullSafe(F.col("s")) & (lines["bucket"] == F.col("b")) & (lines["rank"] == F.col("r")), "left")
     account = both.select("doc_id", "size", "source", "source_size", "target", F.coalesce("words", F.lit(0)).alias("taken"))
     return mixed, account
+
+
+def mixed_documents(docs: DataFrame, block_words: int = BLOCK_WORDS) -> DataFrame:
+    """``docs`` in the mix: a row for each time that the schedule takes a document, in any part; whole texts.
+
+    Rows are dealt to partitions by hash of the document and sorted there by their first slot, so every partition
+    is a fair share of the mix in its order. Documents of size 0 hold nothing to take and are left out.
+    """
+    mixed, _ = mix(docs, block_words)
+    copies = mixed.groupBy("doc_id", "h", "source", "bucket", "rank", "pass").agg(F.min("slot").alias("slot"))
+    # Equal rows lie at ranks of their own; each row of docs stands for one of them.
+    times = copies.groupBy(F.col("doc_id").alias("__id"), F.col("h").alias("__h"), F.col("source").alias("__s")).agg(F.array_sort(F.collect_list("slot")).alias("__slots"))
+    keyed = docs.withColumn("__t", F.xxhash64("text"))
+    first = keyed.dropDuplicates(["doc_id", "__t", "source"])
+    joined = first.join(times, F.col("doc_id").cast("bigint").eqNullSafe(F.col("__id")) & (F.col("__t") == F.col("__h")) & F.col("source").eqNullSafe(F.col("__s")))
+    rows = joined.withColumn("__slot", F.explode("__slots")).sortWithinPartitions("__slot")
+    return rows.select(*docs.columns)

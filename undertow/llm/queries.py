@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from undertow.llm import fingerprints, line_dedup, mixing, packing, simhash, token_counts, warc
+from undertow.llm import cover_tree, fingerprints, language_id, line_dedup, mixing, packing, simhash, token_counts, toxicity, warc
 
 
 def _read(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
@@ -18,6 +18,10 @@ def op1_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprints.edited_pairs(_read(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op2_cover_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return cover_tree.linked(_read(spark, sf_dir, "embeddings", "vec_id", "embedding", "label"))
+
+
 def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.token_counts(_read(spark, sf_dir, "documents", "doc_id", "text"))
 
@@ -27,6 +31,19 @@ def op4_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.read_bundles(bundles).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
+def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _read(spark, sf_dir, "documents", "doc_id", "text", "lang")
+    model = toxicity.fit(docs, _read(spark, sf_dir, "labels", "doc_id", "toxic"))
+    scored = toxicity.score(docs.select("doc_id", "text"), model)
+    held = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0
+    return scored.select("doc_id", held.alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
+
+
+def op6_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    names, table = language_id.fit(_read(spark, sf_dir, "documents", "text", "lang"))
+    return language_id.identify(_read(spark, sf_dir, "pages", "page_id", "url", "html"), names, table)
+
+
 def op7_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(_read(spark, sf_dir, "documents", "doc_id", "text"))
 
@@ -45,6 +62,21 @@ def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "n_lines", "n_dropped", F.sha2(F.encode("kept_text", "UTF-8"), 256).alias("kept_sha256"))
 
 
+OP2_SQL = """
+with recursive v as (
+  select vec_id, label, embedding::double[] as e from embeddings
+  where label is not null and embedding is not null and list_dot_product(embedding::double[], embedding::double[]) > 0),
+links as (
+  select a.vec_id as x, b.vec_id as y from v a join v b on a.label = b.label and a.vec_id <> b.vec_id
+  where list_cosine_similarity(a.e, b.e) >= 0.93),
+reach(x, y) as (select x, y from links union select r.x, l.y from reach r join links l on r.y = l.x),
+n as (select x, count(*) as n_links from links group by x),
+c as (select x, least(min(x), min(y)) as component_id from reach group by x)
+select vec_id, coalesce(n_links, 0) as n_links, coalesce(component_id, vec_id) as component_id,
+       vec_id = coalesce(component_id, vec_id) as kept
+from embeddings left join n on vec_id = n.x left join c on vec_id = c.x
+"""
+
 OP4_SQL = """
 with p as (select page_id, coalesce(html, '') as html from pages),
 d as (select page_id, octet_length(encode(html)) as payload_bytes, sha1(html) as payload_digest from p),
@@ -71,8 +103,8 @@ from flagged group by doc_id
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_fingerprints, op3_token_counts, op4_warc, op7_simhash, op8_packing, op9_mixing, op10_line_dedup)}
+    return {f.__name__: f for f in (op1_fingerprints, op2_cover_tree, op3_token_counts, op4_warc, op5_toxicity, op6_language_id, op7_simhash, op8_packing, op9_mixing, op10_line_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op4_warc": OP4_SQL, "op10_line_dedup": OP10_SQL}
+    return {"op2_cover_tree": OP2_SQL, "op4_warc": OP4_SQL, "op10_line_dedup": OP10_SQL}

@@ -157,3 +157,16 @@ def near_duplicates(docs: DataFrame, words: int = 4, radius: int = 4) -> DataFra
     least = materialise(rooted.groupBy("root").agg(F.min("rep").alias("component_id")), "least")
     named = materialise(rooted.join(least, "root").select("fp", "component_id"), "named")
     return fps.join(named, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+def keep_one(docs: DataFrame, words: int = 5, radius: int = 6) -> DataFrame:
+    """``docs`` with one document of each group of near copies, the one with the smallest doc_id; other columns as
+    they are. Rows that repeat a doc_id count as one document and one row of them stays; where all of a group lack
+    a doc_id, one row for each different text stays."""
+    found = near_duplicates(docs, words, radius).where(F.col("doc_id").eqNullSafe(F.col("component_id")))
+    kept = found.select(F.col("doc_id").alias("__id")).distinct()
+    key = F.col("doc_id").cast("bigint")
+    rows = docs.join(kept, key.eqNullSafe(F.col("__id")), "left_semi")
+    # Texts of rows without a doc_id tell them apart.
+    named = rows.where("doc_id is not null").dropDuplicates(["doc_id"])
+    return named.unionByName(rows.where("doc_id is null").dropDuplicates(["text"]))
