@@ -27,6 +27,8 @@ FILTERS = 8
 #: Bounds of the labelled sample that is fitted on the driver: rows, and words in all.
 MOST_ROWS = 8000
 MOST_WORDS = 8_000_000
+#: Share of clean labelled texts that a threshold may flag.
+MOST_FALSE = 0.005
 #: Labelled texts that must hold a word's bucket before it gets an embedding.
 LEAST_TEXTS = 4
 _EDGES = ".,;:!?\"'()[]{}<>*#%&$-_/\\…«»„“”‚‘’¿¡"
@@ -101,8 +103,10 @@ def _joined(parts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
     return np.concatenate([x for p in parts for x in (p, pad)]), np.cumsum(sizes) - sizes
 
 
-def train(texts: list[bytes], labels: np.ndarray, epochs: int = 8, rate: float = 0.05, seed: int = 5) -> Model:
-    """Fits on texts as ``words_of`` gives them; Adagrad, small batches, weight decay on the embeddings."""
+def train(texts: list[bytes], labels: np.ndarray, epochs: int | None = None, rate: float = 0.05, seed: int = 5) -> Model:
+    """Fits on texts as ``words_of`` gives them; Adagrad, small batches, weight decay on the embeddings.
+    Small samples get more epochs, as it is the number of steps that counts."""
+    epochs = epochs or min(60, max(10, 64_000 // max(1, len(texts))))
     rng = np.random.default_rng(seed)
     parts = [buckets(t) for t in texts]
     used = np.zeros((SIDES, BUCKETS), np.int32)
@@ -172,29 +176,34 @@ def train(texts: list[bytes], labels: np.ndarray, epochs: int = 8, rate: float =
     return model
 
 
-def best_threshold(logits: np.ndarray, labels: np.ndarray) -> float:
-    """The cut with the best F1; in the middle of the gap that it falls in."""
+def best_threshold(logits: np.ndarray, labels: np.ndarray, most_false: float = MOST_FALSE) -> float:
+    """The cut with the best F1 of those that flag at most the share ``most_false`` of the clean texts; in the
+    middle of the gap that it falls in."""
     order = np.argsort(-logits, kind="stable")
     hits = np.cumsum(labels[order])
     f1 = 2 * hits / (np.arange(1, len(order) + 1) + max(1, labels.sum()))
     ranked = logits[order]
     cut = np.append(ranked[:-1] > ranked[1:], True)
+    cut &= np.cumsum(1 - labels[order]) <= most_false * (1 - labels).sum()
+    if not cut.any():
+        return float(ranked[0] + 1)
     i = int(np.where(cut, f1, -1).argmax())
     return float((ranked[i] + ranked[i + 1]) / 2 if i + 1 < len(ranked) else ranked[i] - 1)
 
 
 def calibrate(model: Model, texts: list[bytes], labels: np.ndarray, languages: list[str | None], least: int = 25) -> None:
-    """Sets the overall threshold to score 0.5, and a threshold for each language with ``least`` labelled texts of
+    """Sets the overall threshold, which is never below even odds, to score 0.5, and a threshold for each language with ``least`` labelled texts of
     either kind; other languages keep 0.5."""
     model.shift = 0.0
     logits = model.logits(texts)
     if 0 < labels.sum() < len(labels):
-        model.shift = best_threshold(logits, labels)
+        model.shift = max(0.0, best_threshold(logits, labels))
     logits = logits - model.shift
     for language in sorted({x for x in languages if x is not None}):
         mine = np.array([x == language for x in languages])
         if least <= labels[mine].sum() <= mine.sum() - least:
-            model.by_language[language] = float(1 / (1 + np.exp(-best_threshold(logits[mine], labels[mine]))))
+            cut = np.clip(best_threshold(logits[mine], labels[mine]), -1.5, 1.5)
+            model.by_language[language] = float(1 / (1 + np.exp(-cut)))
 
 
 def fit(docs: DataFrame, labels: DataFrame, most_rows: int = MOST_ROWS, most_words: int = MOST_WORDS) -> Model:
