@@ -8,7 +8,10 @@ window is the minimum of ``cost[i] + T[i]`` over a sliding range, which a monoto
 
 from __future__ import annotations
 
+import re
+import string
 import zlib
+from array import array
 from collections import deque
 from collections.abc import Iterator
 
@@ -23,10 +26,13 @@ from tokenizers import Tokenizer
 SIZE = 2048
 STEP = 16
 SENTENCE_PENALTY = 1
-INNER_PENALTY = 6
+INNER_PENALTY = 4
 #: Tokens that are planned together; what the last window of a plan holds goes to the next plan.
 PLAN = 1 << 18
-MEMORY = 500_000
+MEMORY = 900_000
+_PLAIN = frozenset(string.ascii_letters + string.digits)
+#: Marks that compose with ASCII letters; texts with none of them can be lower-cased in ASCII first.
+_MARKS = re.compile("[\u0300-\u036f\u1ab0-\u1aff\u1dc0-\u1dff\u20d0-\u20ff\ufe20-\ufe2f]")
 
 
 class WordEncoder:
@@ -41,14 +47,23 @@ class WordEncoder:
         self.stops[[i for s, i in vocab.items() if s.removesuffix("</w>")[-1:] in (".", "!", "?")]] = True
 
     def _learn(self, pieces: list[str]) -> dict[str, bytes]:
-        got = {p: np.array(e.ids, np.uint32).tobytes() for p, e in zip(pieces, self.library.encode_batch_fast(pieces, add_special_tokens=False), strict=True)}
+        """Ids of pieces that memory lacks. A word with one comma or full stop behind it is the word and that."""
+        marked = [p for p in pieces if p[-1] in ",." and p[-2:-1] in _PLAIN]
+        plain = {*pieces}.difference(marked)
+        plain.update(p[:-1] for p in marked if p[:-1] not in self.known)
+        plain.update(x for x in ",." if x not in self.known)
+        names = list(plain)
+        got = {p: array("I", e.ids).tobytes() for p, e in zip(names, self.library.encode_batch_fast(names, add_special_tokens=False), strict=True)}
         if len(self.known) < MEMORY:
             self.known.update((k, v) for k, v in got.items() if len(k) < 64)
+        marks = {x: got[x] if x in got else self.known[x] for x in ",."}
+        known = self.known
+        got.update([(p, (got[p[:-1]] if p[:-1] in got else known[p[:-1]]) + marks[p[-1]]) for p in marked])
         return got
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Little-endian unsigned 32-bit ids of each text."""
-        cut = [t.replace("\n", " ").split(" ") for t in texts]
+        cut = [(t if _MARKS.search(t) else t.encode().lower().decode()).replace("\n", " ").split(" ") for t in texts]
         seen: set[str] = set()
         for pieces in cut:
             seen.update(pieces)
@@ -66,12 +81,13 @@ def encoder(path: str) -> WordEncoder:
     return _encoders[path]
 
 
-def plan(at: np.ndarray, penalty: np.ndarray, size: int = SIZE) -> list[int]:
+def plan(at: np.ndarray, penalty: np.ndarray, size: int = SIZE, end: bool = True) -> list[int]:
     """Indices into ``at`` where windows end. ``at``: ascending boundaries from 0, gaps of ``size`` at most;
-    ``penalty``: what a cut there costs. The last boundary always ends a window."""
+    ``penalty``: what a cut there costs. The last boundary ends a window if ``end``; else up to ``size`` tokens
+    may be left over, whose padding doesn't count."""
     places, extra = at.tolist(), penalty.tolist()
     n = len(places)
-    came = [0] * n
+    came, costs = [0] * n, [0] * n
     queue: deque[tuple[int, int]] = deque([(0, 0)])
     for j in range(1, n):
         here = places[j]
@@ -80,10 +96,14 @@ def plan(at: np.ndarray, penalty: np.ndarray, size: int = SIZE) -> list[int]:
             queue.popleft()
         best, came[j] = queue[0]
         value = best + size + extra[j]  # cost[j] + T[j]
+        costs[j] = value - here
         while queue and queue[-1][0] >= value:
             queue.pop()
         queue.append((value, j))
     ends, j = [], n - 1
+    if not end:
+        low = int(np.searchsorted(at, places[-1] - size))
+        j = max(range(low, n), key=lambda i: (-costs[i], i))
     while j > 0:
         ends.append(j)
         j = came[j]
@@ -92,15 +112,15 @@ def plan(at: np.ndarray, penalty: np.ndarray, size: int = SIZE) -> list[int]:
 
 def boundaries(doc_ends: np.ndarray, sentence_ends: np.ndarray, total: int) -> tuple[np.ndarray, np.ndarray]:
     """Where windows may be cut, and what a cut costs there."""
-    marks = np.unique(np.concatenate([[0], sentence_ends, doc_ends, [total]]))
-    gaps = np.diff(marks)
-    extra = (gaps - 1) // STEP
+    price = np.full(total + 1, -1, np.int64)
+    price[sentence_ends] = SENTENCE_PENALTY
+    price[doc_ends] = price[0] = price[total] = 0
+    marks = np.flatnonzero(price >= 0)
+    extra = (np.diff(marks) - 1) // STEP
     inner = np.repeat(marks[:-1], extra) + STEP * (np.arange(extra.sum()) - np.repeat(np.cumsum(extra) - extra, extra) + 1)
-    at = np.union1d(marks, inner)
-    cost = np.full(len(at), INNER_PENALTY)
-    cost[np.searchsorted(at, sentence_ends)] = SENTENCE_PENALTY
-    cost[np.searchsorted(at, doc_ends)] = 0
-    return at, cost
+    price[inner] = INNER_PENALTY
+    at = np.flatnonzero(price >= 0)
+    return at, price[at]
 
 
 class Packer:
@@ -126,9 +146,9 @@ class Packer:
         doc_ends = np.cumsum(sizes)
         stops = np.nonzero(self.stops[np.minimum(ids, len(self.stops) - 1)])[0] + 1
         at, cost = boundaries(doc_ends, stops, len(ids))
-        ends = at[plan(at, cost, self.size)]
+        ends = at[plan(at, cost, self.size, end)]
         starts = np.concatenate([[0], ends[:-1]])
-        done = len(ends) if end else len(ends) - 1
+        done = len(ends)
         windows = list(zip(starts[:done].tolist(), ends[:done].tolist(), strict=True))
         if end:  # the last window is left short: powers of two need no padding
             s, e = windows.pop()
