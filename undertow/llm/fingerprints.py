@@ -16,6 +16,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from undertow.llm.shared import only
+
 WORDS = 5
 K = 256
 _MULTIPLIER = np.uint64(0x9E3779B97F4A7C15)
@@ -102,6 +104,7 @@ def fingerprints(docs: DataFrame, words: int = WORDS, k: int = K) -> DataFrame:
     """``docs (doc_id, text, ...)`` -> ``doc_id, fingerprint, n_shingles`` (estimated distinct), row by row."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        only("fingerprints", _words.clear)
         for batch in batches:
             got = [sketch(shingle_hashes(t, words), k) for t in batch["text"].to_pylist()]
             yield pa.RecordBatch.from_arrays([batch["doc_id"], pa.array(map(to_text, got), pa.string()), pa.array([distinct_count(a, k) for a in got], pa.float64())], ["doc_id", "fingerprint", "n_shingles"])
@@ -174,6 +177,7 @@ def edited_pairs(docs: DataFrame, words: int = WORDS, k: int = K, rows_a_block:
         return doc, len(text), hashlib.sha256(edited.encode()).hexdigest(), to_text(mine), to_text(other), resemblance(mine, other, k), resemblance(mine, theirs, k)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        only("fingerprints", _words.clear)
         held, ended = None, None
         for batch in batches:
             out = []

@@ -23,13 +23,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
+from undertow.llm.shared import only
+
 SIZE = 2048
 STEP = 16
 SENTENCE_PENALTY = 1
 INNER_PENALTY = 4
 #: Tokens that are planned together; what the last window of a plan holds goes to the next plan.
 PLAN = 1 << 18
-MEMORY = 900_000
+MEMORY = 800_000
 _PLAIN = frozenset(string.ascii_letters + string.digits)
 #: Marks that compose with ASCII letters; texts with none of them can be lower-cased in ASCII first.
 _MARKS = re.compile("[\u0300-\u036f\u1ab0-\u1aff\u1dc0-\u1dff\u20d0-\u20ff\ufe20-\ufe2f]")
@@ -197,6 +199,7 @@ def pack(docs: DataFrame, vocabulary: str = "word_bpe_49k.json", end_id: int = 1
     tail = int(end_id).to_bytes(4, "little")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        only("packing", _encoders.clear)
         words = encoder(_tokenizer_assets.path(vocabulary))
         context = TaskContext.get()
         packer = Packer(words.stops, (context.partitionId() if context else 0) << 32, size)

@@ -1,48 +1,30 @@
-"""What several operators of this subpackage need: the shared folder, written tables and graph components."""
+"""What several operators of this subpackage need: workers' memories and graph components."""
 
 from __future__ import annotations
 
-import atexit
-import shutil
-import tempfile
-import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from undertow.session import materialise, new_path, shared_dir  # noqa: F401
+
 #: ASCII white space; everything else belongs to a word.
 SPACE = r"\x20\x09-\x0D"
 WORD = rf"[^{SPACE}]+"
-_own: dict[str, str] = {}
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder of ``spark.checkpoint.dir``; on a local master without that setting, a temporary one."""
-    base = spark.conf.get("spark.checkpoint.dir", None)
-    if base:
-        return base.rstrip("/")
-    context = spark.sparkContext
-    if not context.master.startswith("local") or context.master.startswith("local-cluster"):
-        raise RuntimeError("set spark.checkpoint.dir to a folder that every executor can reach")
-    if context.applicationId not in _own:
-        _own[context.applicationId] = made = tempfile.mkdtemp(prefix="undertow-")
-        atexit.register(shutil.rmtree, made, ignore_errors=True)
-    return "file://" + _own[context.applicationId]
 
 
-def new_path(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark)}/undertow/{name}-{uuid.uuid4().hex}"
+_memories: dict[str, Callable[[], None]] = {}
 
 
-def materialise(df: DataFrame, name: str) -> DataFrame:
-    """``df`` written as Parquet to the shared folder and read again: lineage ends there, and a lost executor
-    costs nothing that was written."""
-    path = new_path(df.sparkSession, name)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+def only(name: str, forget: Callable[[], None]) -> None:
+    """To be called where an operator begins in a Python worker: what other operators remember there is forgotten,
+    so a worker that serves one after another holds one memory at a time."""
+    for other in [x for x in _memories if x != name]:
+        _memories.pop(other)()
+    _memories[name] = forget
 
 
 def spread(df: DataFrame) -> DataFrame:

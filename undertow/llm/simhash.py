@@ -16,7 +16,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from undertow.llm.shared import components, materialise, smallest_reachable, spread
+from undertow.llm.shared import components, materialise, only, smallest_reachable, spread
 
 BITS = 64
 SEED = 42
@@ -57,6 +57,7 @@ def fingerprints(docs: DataFrame, words: int = 4) -> DataFrame:
     """``docs (doc_id, text, ...)`` -> ``(doc_id bigint, fp bigint)``, one row for each row. Null text counts as empty."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        only("simhash", lambda: None)
         for b in batches:
             fps = np.array([fingerprint(t, words) for t in b["text"].to_pylist()], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([b["doc_id"], pa.array(fps)], ["doc_id", "fp"])

@@ -18,6 +18,8 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from undertow.llm.shared import only
+
 #: Entries that a worker's memory of counted pieces holds.
 MEMORY = 600_000
 _NEVER = np.iinfo(np.int32).max
@@ -178,6 +180,7 @@ def token_counts(docs: DataFrame, vocabulary: str = "byte_bpe_50k.json", limit:
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        only("token_counts", _counters.clear)
         tokens = counter(_tokenizer_assets.path(vocabulary))
         for batch in batches:
             for i in range(0, batch.num_rows, 500):

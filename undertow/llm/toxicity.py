@@ -18,6 +18,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from undertow.llm.shared import only
+
 BUCKETS = 1 << 17
 PREFIXES = (6, 4)
 SIDES = 1 + len(PREFIXES)
@@ -219,6 +221,7 @@ def fit(docs: DataFrame, labels: DataFrame, most_rows: int = MOST_ROWS, most_wor
     chosen = free.orderBy(F.xxhash64("doc_id"), "doc_id").limit(most_rows)
 
     def hashed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        only("toxicity", _hashes.clear)
         for b in batches:
             yield pa.RecordBatch.from_arrays([b["doc_id"], b["lang"], b["toxic"], pa.array([words_of(t) for t in b["text"].to_pylist()], pa.binary())], ["doc_id", "lang", "toxic", "words"])
 
@@ -252,6 +255,7 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
     kept = [f for f in docs.schema.fields if f.name != "score"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        only("toxicity", _hashes.clear)
         for batch in batches:
             for i in range(0, batch.num_rows, 1000):
                 b = batch.slice(i, 1000)
