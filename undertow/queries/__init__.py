@@ -6,12 +6,12 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from undertow.queries import matching
+from undertow.queries import matching, relational, streams
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return dict(matching.QUERIES)
+    return matching.QUERIES | relational.QUERIES | streams.QUERIES
 
 
 def oracle_sql() -> dict[str, str]:
-    return dict(matching.SQL)
+    return matching.SQL | relational.SQL | streams.SQL
