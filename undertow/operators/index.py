@@ -107,8 +107,9 @@ def append_windows(index: DataFrame, seqs: DataFrame, spec: FeatureSpec, from_po
     begins a window; earlier entries need not be given again."""
     if (from_pos - 1) % spec.w:
         raise ValueError("new windows begin at a multiple of the window size")
-    fresh = build_point_index(seqs.where(F.col("pos") >= from_pos), spec)
-    return index.unionByName(fresh)
+    ahead = from_pos - 1
+    fresh = build_point_index(seqs.where(F.col("pos") > ahead).withColumn("pos", F.col("pos") - ahead), spec)
+    return index.unionByName(fresh.withColumn("dw_off", F.col("dw_off") + ahead))
 
 
 def cluster_index(index: DataFrame, spec: FeatureSpec, layout: str = "str", partitions: int | None = None) -> DataFrame:

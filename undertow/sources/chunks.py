@@ -18,7 +18,8 @@ def lengths(seqs: DataFrame) -> DataFrame:
 
 def chunks(seqs: DataFrame, halo: int = 0, size: int = CHUNK, value: str = "iv") -> DataFrame:
     """``sid, chunk_no, start_pos, own, values``: ``own`` entries belong to the chunk, up to ``halo`` more follow.
-    An entry goes to its chunk and to those before it whose halo reaches it."""
+    An entry goes to its chunk and to those before it whose halo reaches it. Positions must run from 1 without gaps
+    or repeats; a sequence of which only a later part is given fails."""
     back = -(-halo // size)
     at = F.floor((F.col("pos") - 1) / size)
     if halo:
@@ -28,5 +29,6 @@ def chunks(seqs: DataFrame, halo: int = 0, size: int = CHUNK, value: str = "iv")
         dealt = seqs.select("sid", "pos", value, at.alias("chunk_no"))
     packed = dealt.groupBy("sid", "chunk_no").agg(F.array_sort(F.collect_list(F.struct("pos", value))).alias("e"))
     start = F.col("chunk_no") * size + 1
-    values = F.transform("e", lambda x: x[value])
+    whole = (F.col("e")[0]["pos"] == start) & (F.element_at("e", -1)["pos"] - start + 1 == F.size("e"))
+    values = F.when(whole, F.transform("e", lambda x: x[value])).otherwise(F.raise_error(F.lit("positions of a sequence must run from 1 without gaps or repeats")))
     return packed.select("sid", "chunk_no", start.alias("start_pos"), F.least(F.lit(size), F.size("e")).alias("own"), values.alias("values")).withColumn("own", F.col("own").cast("int"))
