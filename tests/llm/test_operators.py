@@ -230,7 +230,10 @@ def test_near_duplicates(docs, empty):
     for r in out:
         assert r["fingerprint"] in {f"{f:016x}" for d, f in known if d == r["doc_id"]}
     comp = {r["doc_id"]: r["component_id"] for r in out}
-    assert comp[4] == comp[5] == 3 and comp[9] == comp[10] == 8 and comp[6] == 6
+    ids = [(d, f) for d, f in known if d is not None]
+    node, root = shared.smallest_reachable(*np.array([(a, b) for a, f in ids for b, g in ids if (f ^ g).bit_count() <= 4]).T)
+    assert {d: comp[d] for d, _ in ids} == dict(zip(node.tolist(), root.tolist(), strict=True))
+    assert comp[4] == comp[5] == 3 and comp[9] == 8 and comp[6] == 6
     assert simhash.near_duplicates(empty).count() == 0
     kept = [r["doc_id"] for r in simhash.keep_one(docs).collect()]
     assert len(kept) == len(set(kept)) and {3, 8, 13, None} <= set(kept) and not {4, 5, 9} & set(kept)

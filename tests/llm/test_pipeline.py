@@ -33,7 +33,9 @@ def test_stages_on_planted_cases(spark, tmp_path):
     assert len(ids["toxicity"] & toxic) < 10 and len({i for i in range(500)} - toxic - ids["toxicity"]) < 5
     lines = {r["doc_id"]: r["text"] for r in kept["line_dedup"].collect()}
     assert passage in lines[11] and passage not in lines[12] and ids["line_dedup"] == ids["toxicity"]
-    assert {21, 22, 23} & ids["near_dedup"] == {21}
+    # 22 and 23 lost their only line, so of the empty texts one stays.
+    assert lines[21] and lines[22] == lines[23] == ""
+    assert 21 in ids["near_dedup"] and len({22, 23, 900, 901} & ids["near_dedup"]) == 1
     clean = [i for i in range(100, 500) if i in ids["line_dedup"]]
     assert set(clean) <= ids["near_dedup"]
     assert kept["mixing"].groupBy("doc_id").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] <= 2

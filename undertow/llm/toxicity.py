@@ -78,6 +78,9 @@ class Model:
             for o in range(1, width):
                 y += x[o : o + n] @ w[o * depth : (o + 1) * depth]
             y = np.concatenate([y, np.full((width - 1, FILTERS), -np.inf, y.dtype)])
+            ends = np.append(starts[1:], len(x))
+            for o in range(1, width):
+                y[ends - o] = -np.inf  # windows that would reach into the next text
             out.append(np.maximum.reduceat(y, starts, axis=0))
         return np.maximum(0, np.concatenate(out, axis=1) + self.bias)
 
@@ -145,7 +148,8 @@ def train(texts: list[bytes], labels: np.ndarray, epochs: int | None = None, rat
                 y = x[:n] @ w[:depth]
                 for o in range(1, width):
                     y += x[o : o + n] @ w[o * depth : (o + 1) * depth]
-                at = np.stack([s + y[s : min(e, n)].argmax(0) for s, e in zip(starts, ends, strict=True)])
+                # A text's windows end within its own padding.
+                at = np.stack([s + y[s : e - width + 1].argmax(0) for s, e in zip(starts, ends, strict=True)])
                 places.append(at)
                 tops.append(np.take_along_axis(y, at, 0))
             f = np.concatenate(tops, axis=1) + model.bias
