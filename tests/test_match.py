@@ -66,6 +66,14 @@ def test_box_probes_give_the_point_probes_candidates(case):
         assert {tuple(r) for r in mt.ddm_candidates(seqs, index, queries, SPEC, boxes).collect()} == a
 
 
+def test_counting_windows_by_offset_loses_no_match(case):
+    _, seqs, queries, expect = case
+    index = ix.build_point_index(seqs, SPEC).cache()
+    fewer = mt.ddm_candidates(seqs, index, queries, SPEC, per_offset_p=True)
+    assert rows(mt.verify(fewer, seqs, queries)) == expect
+    assert fewer.count() <= mt.ddm_candidates(seqs, index, queries, SPEC).count()
+
+
 def test_points_filter_more_than_boxes(case):
     _, seqs, queries, expect = case
     points = mt.distinct_candidates(mt.sdm_candidates(seqs, ix.build_sliding_point_index(seqs, WIDE), queries, WIDE, "points"))

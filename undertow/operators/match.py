@@ -79,12 +79,13 @@ def _probe_rows(spec: FeatureSpec, queries: QuerySet, method: str, most_norm: fl
 
 
 def probe_points(index: DataFrame, spec: FeatureSpec, queries: QuerySet, method: str, key: str, most_norm: float = 0.0) -> DataFrame:
-    """``qid, i, sid, at, shift``: index points within reach of a query window. Points meet in cells of the first
+    """``qid, i, sid, at, shift, near, lim``: index points within reach of a query window, with the scaled squared
+    distance and its limit. Points meet in cells of the first
     axis as wide as the largest reach, so a window looks into three cells."""
     spark = index.sparkSession
     rows = _probe_rows(spec, queries, method, most_norm)
     if not rows:
-        return spark.createDataFrame([], "qid string, i int, sid string, at bigint, shift bigint")
+        return spark.createDataFrame([], f"qid string, i int, sid string, at bigint, shift bigint, near {spec.type}, lim {spec.type}")
     width = max(1e-9 if not spec.exact else 1, max(_axis_radius(spec, r[3], r[4], 0) for r in rows))
     schema = "qid string, i int, shift bigint, factor bigint, lim {0}, ".format(spec.type) + ", ".join(f"q{n} {spec.type}" for n in range(spec.size))
     cast = int if spec.exact else float
@@ -94,7 +95,7 @@ def probe_points(index: DataFrame, spec: FeatureSpec, queries: QuerySet, method:
     points = F.broadcast(points) if 3 * len(rows) <= MOST_BROADCAST else points
     near = feature_d2(spec, [F.col(n) for n in spec.names], [F.col(f"q{n}") for n in range(spec.size)])
     hits = index.withColumn("cell", F.floor(F.col("f0") / width)).join(points, "cell").where(F.col("factor") * near <= F.col("lim"))
-    return hits.select("qid", "i", "sid", F.col(key).alias("at"), "shift")
+    return hits.select("qid", "i", "sid", F.col(key).alias("at"), "shift", near.alias("near"), "lim")
 
 
 def _bounds_of(spec: FeatureSpec, rows: list, boxes: int) -> list[tuple[str, int, int, float, np.ndarray, np.ndarray, list]]:
@@ -116,7 +117,7 @@ def _bounds_of(spec: FeatureSpec, rows: list, boxes: int) -> list[tuple[str, int
 
 def probe_boxes(index: DataFrame, spec: FeatureSpec, queries: QuerySet, boxes: int = 1, key: str = "dw_off", most_norm: float = 0.0) -> tuple[DataFrame, DataFrame]:
     """Two DataFrames for a point index: ``qid, box_id, sid, at, f*`` (points within reach of a query's box) and the
-    candidates among them after index-level filtering, ``qid, i, sid, at, shift``.
+    candidates among them after index-level filtering, as ``probe_points`` gives them.
 
     The boxes' bounds are literals that the scan can use to skip row groups; the filter then compares each hit
     with its box's member points and needs no data.
@@ -148,14 +149,26 @@ def index_level_filter(hits: DataFrame, members: DataFrame, spec: FeatureSpec) -
     """Of each box hit the (point, member window) pairs within reach."""
     members = F.broadcast(members) if members.count() <= MOST_BROADCAST else members
     near = feature_d2(spec, [F.col(n) for n in spec.names], [F.col(f"q{n}") for n in range(spec.size)])
-    return hits.join(members, ["qid", "box_id"]).where(F.col("factor") * near <= F.col("lim")).select("qid", "i", "sid", "at", "shift")
+    found = hits.join(members, ["qid", "box_id"]).where(F.col("factor") * near <= F.col("lim"))
+    return found.select("qid", "i", "sid", "at", "shift", near.alias("near"), "lim")
 
 
-def to_candidates(hits: DataFrame, seqs_lengths: DataFrame, queries: QuerySet) -> DataFrame:
-    """``qid, sid, off, i, at``: hits as slices, without those that would begin or end outside their sequence."""
+def to_candidates(hits: DataFrame, seqs_lengths: DataFrame, queries: QuerySet, per_offset: FeatureSpec | None = None) -> DataFrame:
+    """``qid, sid, off, i, at``: hits as slices, without those that would begin or end outside their sequence.
+
+    ``per_offset`` (a Haar map, disjoint-data matcher only) divides the tolerance by the number of whole windows
+    that the slice at this offset holds, one more than the least at some offsets, and so keeps fewer.
+    """
     spark = hits.sparkSession
     c = hits.withColumn("off", F.col("at") - F.col("shift")).join(F.broadcast(queries.lengths(spark)), "qid").join(seqs_lengths, "sid")
-    return c.where((F.col("off") >= 1) & (F.col("off") + F.col("l") - 1 <= F.col("n"))).select("qid", "sid", "off", "i", "at")
+    c = c.where((F.col("off") >= 1) & (F.col("off") + F.col("l") - 1 <= F.col("n")))
+    if per_offset is not None:
+        if not per_offset.exact:
+            raise ValueError("counts by offset need whole-number features")
+        w = per_offset.w
+        held = F.floor((F.col("off") + F.col("l") - 1) / w) - F.floor((F.col("off") + w - 2) / w)
+        c = c.where(held * F.col("near") <= F.col("lim"))
+    return c.select("qid", "sid", "off", "i", "at")
 
 
 def probe_data_boxes(box_index: DataFrame, spec: FeatureSpec, queries: QuerySet, most_norm: float = 0.0) -> DataFrame:
@@ -283,14 +296,15 @@ def most_norm(index_source: DataFrame, spec: FeatureSpec, queries: QuerySet, val
     return max(data, own) ** 0.5 * (1 + 1e-9)
 
 
-def ddm_candidates(seqs: DataFrame, index: DataFrame, queries: QuerySet, spec: FeatureSpec, boxes: int | None = None) -> DataFrame:
-    """Candidates of the disjoint-data matcher: point probes, or with ``boxes`` box probes with index-level filter."""
+def ddm_candidates(seqs: DataFrame, index: DataFrame, queries: QuerySet, spec: FeatureSpec, boxes: int | None = None, per_offset_p: bool = False) -> DataFrame:
+    """Candidates of the disjoint-data matcher: point probes, or with ``boxes`` box probes with index-level filter;
+    ``per_offset_p`` as ``per_offset`` of ``to_candidates``."""
     norm = most_norm(seqs, spec, queries)
     if boxes is None:
         hits = probe_points(index, spec, queries, "ddm", "dw_off", norm)
     else:
         hits = probe_boxes(index, spec, queries, boxes, "dw_off", norm)[1]
-    return to_candidates(hits, lengths(seqs), queries)
+    return to_candidates(hits, lengths(seqs), queries, spec if per_offset_p else None)
 
 
 def match_ddm(seqs: DataFrame, index: DataFrame, queries: QuerySet, spec: FeatureSpec, boxes: int | None = None, early: bool = False) -> DataFrame:

@@ -262,6 +262,31 @@ def _by_window(w: int) -> str:
 add("window_size_effect", window_size_effect, " union all ".join(map(_by_window, (64, 128, 256))))
 
 
+def feature_count_effect(spark: SparkSession, sf: str) -> DataFrame:
+    """More features leave fewer candidates."""
+    seqs, queries = _set(spark, sf, "walk", 512, 1e-3)
+    out = None
+    for f in (1, 2, 4, 6):
+        rows = metrics.candidate_counts(_ddm_cands(FeatureSpec("haar", 256, f))(seqs, queries), queries).withColumn("f", F.lit(f))
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
+add("feature_count_effect", feature_count_effect, " union all ".join(f"select * from ({sql.ddm_candidates('walk', 512, JS, 1e-3, FeatureSpec('haar', 256, f))} {_COUNTED}), (select {f} as f)" for f in (1, 2, 4, 6)))
+
+
+def ddm_per_offset_candidates(spark: SparkSession, sf: str) -> DataFrame:
+    """Candidates with the tolerance divided by each slice's own number of whole windows."""
+    seqs, queries = _set(spark, sf, "balance", 768, 1e-2)
+    index = materialise(ix.build_point_index(seqs, PAPER), "index")
+    return metrics.candidate_counts(mt.ddm_candidates(seqs, index, queries, PAPER, 2, per_offset_p=True), queries)
+
+
+_held = "((c0.off + 767) // 256 - (c0.off + 254) // 256)"
+add("ddm_per_offset_candidates", ddm_per_offset_candidates, f"""{sql.ddm_candidates('balance', 768, JS, 1e-2, PAPER).replace('c as (select', 'c0 as (select')},
+c as (select c0.* from c0 join x on x.qid = c0.qid and x.i = c0.i join p on p.sid = c0.sid and p.dw_off = c0.at join t on t.qid = c0.qid where {_held} * ({sql.near(PAPER, 'p', 'x')}) <= t.eps2 * {PAPER.scale}) {_COUNTED}""")
+
+
 def point_filter_effect(spark: SparkSession, sf: str) -> DataFrame:
     """Candidates of the sliding-data matcher that storing points instead of boxes would not raise."""
     seqs, queries = _set(spark, sf, "periodic", 512, 1e-2)
