@@ -8,11 +8,12 @@ import numpy as np
 import pandas as pd
 import pyarrow as pa
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, DoubleType, LongType, StructType
 
 from undertow.functions.features import FeatureSpec
 
 
-@F.arrow_udf("double")
+@F.arrow_udf(DoubleType())
 def l2_udf(a: pa.Array, b: pa.Array) -> pa.Array:
     """Euclidean distance of array pairs; null where either is null or the lengths differ."""
     pairs = zip(a.to_pylist(), b.to_pylist(), strict=True)
@@ -20,7 +21,7 @@ def l2_udf(a: pa.Array, b: pa.Array) -> pa.Array:
 
 
 def _mapped(kind: str, f: int):
-    @F.pandas_udf("array<double>")
+    @F.pandas_udf(ArrayType(DoubleType()))
     def apply(values: pd.Series) -> pd.Series:
         def one(v):
             if v is None or len(v) < f:
@@ -43,7 +44,7 @@ def dft_udf(f: int):
     return _mapped("dft", f)
 
 
-@F.udtf(returnType="start bigint, part array<bigint>")
+@F.udtf(returnType=StructType().add("start", LongType()).add("part", ArrayType(LongType())))
 class SlidingWindows:
     """``sliding_windows(values, w)``: every window of ``w`` entries with its start, from 1."""
 
@@ -52,7 +53,7 @@ class SlidingWindows:
             yield i + 1, values[i : i + w]
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def window_energy(v: pd.Series) -> float:
     """Sum of squares of a group's values, as an aggregate."""
     return float((v.astype(float) ** 2).sum())
