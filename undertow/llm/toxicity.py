@@ -55,8 +55,8 @@ def words_of(text: str | None) -> bytes:
 
 def buckets(raw: bytes) -> np.ndarray:
     """Rows of the embedding tables for each word; row 0 of each is padding."""
-    h = np.frombuffer(raw, ">u4").astype(np.int64).reshape(-1, SIDES)
-    return 1 + h % (BUCKETS - 1)
+    h = np.frombuffer(raw, ">u4").astype(np.uint32).reshape(-1, SIDES)
+    return (h % np.uint32(BUCKETS - 1)).astype(np.int32) + 1
 
 
 @dataclass
@@ -103,7 +103,7 @@ class Model:
 
 
 def _joined(parts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
-    pad = np.zeros((max(WIDTHS), SIDES), np.int64)
+    pad = np.zeros((max(WIDTHS), SIDES), np.int32)
     sizes = np.array([len(p) + len(pad) for p in parts])
     return np.concatenate([x for p in parts for x in (p, pad)]), np.cumsum(sizes) - sizes
 
@@ -240,15 +240,17 @@ def fit(docs: DataFrame, labels: DataFrame, most_rows: int = MOST_ROWS, most_wor
             break
         kept.append(r)
     y = np.array([r["toxic"] for r in kept], np.int64)
-    raw = [bytes(r["words"]) for r in kept]
-    part = np.arange(len(kept)) % 5 == 0
-    if not len(kept) or not 0 < y[~part].sum() < (~part).sum():
+    raw, spoken = [bytes(r["words"]) for r in kept], [r["lang"] for r in kept]
+    del order
+    kept.clear()
+    part = np.arange(len(y)) % 5 == 0
+    if not len(y) or not 0 < y[~part].sum() < (~part).sum():
         blank = train([], np.zeros(0))
         blank.dense[:] = 0
         blank.dense[-1] = np.log((y.mean() + 1e-3) / (1 - y.mean() + 1e-3)) if len(y) else -5.0
         return blank  # one kind of label, or none: every text gets that rate
     model = train([r for r, p in zip(raw, part, strict=True) if not p], y[~part])
-    calibrate(model, [r for r, p in zip(raw, part, strict=True) if p], y[part], [r["lang"] for r, p in zip(kept, part, strict=True) if p])
+    calibrate(model, [r for r, p in zip(raw, part, strict=True) if p], y[part], [x for x, p in zip(spoken, part, strict=True) if p])
     return model
 
 
