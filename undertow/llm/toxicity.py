@@ -9,11 +9,13 @@ overall and for each language.
 
 from __future__ import annotations
 
+from array import array
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -41,22 +43,23 @@ class _Hashes(dict):
         if len(self) > 300_000:
             self.clear()
         bare = word.strip(_EDGES) or word
-        self[word] = digest = b"".join([xxhash.xxh32_digest(bare.encode()), *[xxhash.xxh32_digest(bare[:n].encode(), n) for n in PREFIXES]])
-        return digest
+        hashes = [xxhash.xxh32_intdigest(bare.encode()), *[xxhash.xxh32_intdigest(bare[:n].encode(), n) for n in PREFIXES]]
+        self[word] = rows = array("i", [1 + h % (BUCKETS - 1) for h in hashes]).tobytes()
+        return rows
 
 
 _hashes = _Hashes()
 
 
 def words_of(text: str | None) -> bytes:
-    """``SIDES`` hashes of four bytes for each word of the lower-cased text."""
+    """For each word of the lower-cased text its rows of the ``SIDES`` embedding tables, four bytes each; row 0 of a
+    table is padding."""
     return b"".join(map(_hashes.__getitem__, (text or "").lower().split()))
 
 
 def buckets(raw: bytes) -> np.ndarray:
-    """Rows of the embedding tables for each word; row 0 of each is padding."""
-    h = np.frombuffer(raw, ">u4").astype(np.uint32).reshape(-1, SIDES)
-    return (h % np.uint32(BUCKETS - 1)).astype(np.int32) + 1
+    """What ``words_of`` gives as an array (word, table), without a copy."""
+    return np.frombuffer(raw, np.int32).reshape(-1, SIDES)
 
 
 @dataclass
@@ -232,17 +235,13 @@ def fit(docs: DataFrame, labels: DataFrame, most_rows: int = MOST_ROWS, most_wor
     texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text", F.col("lang").cast("string").alias("lang"))
     joined = texts.join(F.broadcast(chosen), "doc_id")  # most_rows rows
     rows = joined.select("doc_id", "lang", "toxic", "text").mapInArrow(hashed, "doc_id bigint, lang string, toxic int, words binary")
-    order = sorted(rows.collect(), key=lambda r: (xxhash.xxh64_intdigest(str(r["doc_id"])), r["words"]))
-    total, kept = 0, []
-    for r in order:
-        total += len(r["words"]) // (4 * SIDES)
-        if total > most_words:
-            break
-        kept.append(r)
-    y = np.array([r["toxic"] for r in kept], np.int64)
-    raw, spoken = [bytes(r["words"]) for r in kept], [r["lang"] for r in kept]
-    del order
-    kept.clear()
+    got = rows.toArrow()
+    ids, size = got["doc_id"].to_pylist(), pc.binary_length(got["words"]).to_numpy() // (4 * SIDES)
+    order = sorted(range(len(ids)), key=lambda i: (xxhash.xxh64_intdigest(str(ids[i])), i))
+    order = [i for i, total in zip(order, np.cumsum(size[order]), strict=True) if total <= most_words]
+    y = got["toxic"].to_numpy()[order].astype(np.int64)
+    raw, spoken = [got["words"][i].as_py() for i in order], [got["lang"][i].as_py() for i in order]
+    del got
     part = np.arange(len(y)) % 5 == 0
     if not len(y) or not 0 < y[~part].sum() < (~part).sum():
         blank = train([], np.zeros(0))
