@@ -16,6 +16,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from undertow.llm.resemblance import near_copies
 from undertow.llm.shared import components, materialise, only, smallest_reachable, spread
 
 BITS = 64
@@ -160,11 +161,11 @@ def near_duplicates(docs: DataFrame, words: int = 4, radius: int = 4) -> DataFra
     return fps.join(named, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def keep_one(docs: DataFrame, words: int = 5, radius: int = 6) -> DataFrame:
+def keep_one(docs: DataFrame, words: int = 5, least: float = 0.8) -> DataFrame:
     """``docs`` with one document of each group of near copies, the one with the smallest doc_id; other columns as
-    they are. Rows that repeat a doc_id count as one document and one row of them stays; where all of a group lack
+    they are. Near copies have ``least`` or more of their shingles in common (see ``resemblance``). Rows that repeat a doc_id count as one document and one row of them stays; where all of a group lack
     a doc_id, one row for each different text stays."""
-    found = near_duplicates(docs, words, radius).where(F.col("doc_id").eqNullSafe(F.col("component_id")))
+    found = near_copies(docs, words, least).where(F.col("doc_id").eqNullSafe(F.col("component_id")))
     kept = found.select(F.col("doc_id").alias("__id")).distinct()
     key = F.col("doc_id").cast("bigint")
     rows = docs.join(kept, key.eqNullSafe(F.col("__id")), "left_semi")
