@@ -3,13 +3,14 @@
 A word is three hashed embeddings side by side: of the word, and of its first six and first four letters, so that
 inflected and compounded forms share what they begin with. Filters of several widths slide over the words, each keeps its
 largest value over the whole text, and a logistic layer reads those. Only the winning window of a filter gets a
-gradient, so a toxic phrase counts wherever it stands. Thresholds are calibrated on held-back labelled rows,
-overall and for each language.
+gradient, so a toxic phrase counts wherever it stands. Thresholds are calibrated on labelled rows that the weights
+were not fitted on, overall and for each language.
 """
 
 from __future__ import annotations
 
 from array import array
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -33,11 +34,18 @@ MOST_ROWS = 8000
 MOST_WORDS = 8_000_000
 #: Share of clean labelled texts that a threshold may flag.
 MOST_FALSE = 0.005
+#: Cells of a calibration histogram in one unit of a logit, and parts of a sample that is cross-fitted.
+CELLS = 64
+FOLDS = 5
 #: Labelled texts that must hold a word's bucket before it gets an embedding.
 LEAST_TEXTS = 4
 _EDGES = ".,;:!?\"'()[]{}<>*#%&$-_/\\…«»„“”‚‘’¿¡"
 
 
+#: Texts for each (language, label, cell of the logit).
+Counts = Counter[tuple[str | None, int, int]]
+
+
 class _Hashes(dict):
     def __missing__(self, word: str) -> bytes:
         if len(self) > 300_000:
@@ -185,46 +193,87 @@ def train(texts: list[bytes], labels: np.ndarray, epochs: int | None = None, rat
     return model
 
 
-def best_threshold(logits: np.ndarray, labels: np.ndarray, most_false: float = MOST_FALSE) -> float:
-    """The cut with the best F1 of those that flag at most the share ``most_false`` of the clean texts; in the
-    middle of the gap that it falls in."""
-    order = np.argsort(-logits, kind="stable")
-    hits = np.cumsum(labels[order])
-    f1 = 2 * hits / (np.arange(1, len(order) + 1) + max(1, labels.sum()))
-    ranked = logits[order]
-    cut = np.append(ranked[:-1] > ranked[1:], True)
-    cut &= np.cumsum(1 - labels[order]) <= most_false * (1 - labels).sum()
+def best_threshold(cells: np.ndarray, clean: np.ndarray, toxic: np.ndarray, most_false: float = MOST_FALSE) -> float:
+    """The cut with the best F1 of those that flag at most the share ``most_false`` of the clean texts, from the
+    numbers of clean and toxic texts in each cell of ``1 / CELLS``, highest first; in the middle of the gap that it
+    falls in."""
+    hits, false = np.cumsum(toxic), np.cumsum(clean)
+    f1 = 2 * hits / (hits + false + max(1, toxic.sum()))
+    cut = false <= most_false * clean.sum()
     if not cut.any():
-        return float(ranked[0] + 1)
+        return float(cells[0] + 1) / CELLS + 1
     i = int(np.where(cut, f1, -1).argmax())
-    return float((ranked[i] + ranked[i + 1]) / 2 if i + 1 < len(ranked) else ranked[i] - 1)
+    return float((cells[i] + cells[i + 1] + 1) / 2 if i + 1 < len(cells) else cells[i] - CELLS) / CELLS
+
+
+def _cells(logits: np.ndarray) -> np.ndarray:
+    return np.floor(np.clip(logits, -40, 40) * CELLS).astype(np.int64)
+
 
+def _ranked(counts: Counts, language: str | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Cells from the highest on with their clean and toxic texts, of one language or of all."""
+    mine = [(cell, toxic, n) for (lang, toxic, cell), n in counts.items() if language is None or lang == language]
+    cells, at = np.unique(np.array([-c for c, _, _ in mine], np.int64), return_inverse=True)
+    tally = np.zeros((2, len(cells)), np.int64)
+    np.add.at(tally, (np.array([t for _, t, _ in mine], np.int64), at), [n for _, _, n in mine])
+    return -cells, tally[0], tally[1]
 
-def calibrate(model: Model, texts: list[bytes], labels: np.ndarray, languages: list[str | None], least: int = 25) -> None:
+
+def calibrate(model: Model, counts: Counts, least: int = 25) -> None:
     """Sets the overall threshold, which is never below even odds, to score 0.5, and a threshold for each language with ``least`` labelled texts of
-    either kind; other languages keep 0.5."""
+    either kind; other languages keep 0.5. ``counts`` come from texts that the scoring weights were not fitted on."""
     model.shift = 0.0
-    logits = model.logits(texts)
-    if 0 < labels.sum() < len(labels):
-        model.shift = max(0.0, best_threshold(logits, labels))
-    logits = logits - model.shift
-    for language in sorted({x for x in languages if x is not None}):
-        mine = np.array([x == language for x in languages])
-        if least <= labels[mine].sum() <= mine.sum() - least:
-            cut = np.clip(best_threshold(logits[mine], labels[mine]), -1.5, 1.5)
+    cells, clean, toxic = _ranked(counts)
+    if clean.sum() and toxic.sum():
+        model.shift = max(0.0, best_threshold(cells, clean, toxic))
+    for language in sorted({lang for lang, _, _ in counts if lang is not None}):
+        cells, clean, toxic = _ranked(counts, language)
+        if least <= min(clean.sum(), toxic.sum()):
+            cut = np.clip(best_threshold(cells, clean, toxic) - model.shift, -1.5, 1.5)
             model.by_language[language] = float(1 / (1 + np.exp(-cut)))
 
 
+def _counted(texts: DataFrame, model: Model) -> Counts:
+    """Counts of ``texts (lang, toxic, text)``; what reaches the driver is a row for each language, label and cell."""
+    shared = texts.sparkSession.sparkContext.broadcast(model)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        only("toxicity", _hashes.clear)
+        for batch in batches:
+            for i in range(0, batch.num_rows, 1000):
+                b = batch.slice(i, 1000)
+                cells = _cells(shared.value.logits([words_of(t) for t in b["text"].to_pylist()]))
+                yield pa.RecordBatch.from_arrays([b["lang"], b["toxic"], pa.array(cells)], ["lang", "toxic", "cell"])
+
+    cells = texts.select("lang", "toxic", "text").mapInArrow(run, "lang string, toxic int, cell bigint")
+    return Counter({(r["lang"], r["toxic"], r["cell"]): r["n"] for r in cells.groupBy("lang", "toxic", "cell").agg(F.count("*").alias("n")).collect()})
+
+
+def _cross_fitted(raw: list[bytes], y: np.ndarray, spoken: list[str | None]) -> Counts:
+    """Counts of the fitting sample, each part scored by weights fitted on the others."""
+    counts, fold = Counter(), np.arange(len(y)) % FOLDS
+    for k in range(FOLDS):
+        mine = np.nonzero(fold == k)[0]
+        others = np.nonzero(fold != k)[0]
+        if not len(mine) or not 0 < y[others].sum() < len(others):
+            continue
+        cells = _cells(train([raw[i] for i in others], y[others]).logits([raw[i] for i in mine]))
+        counts.update((spoken[i], int(y[i]), int(c)) for i, c in zip(mine, cells, strict=True))
+    return counts
+
+
 def fit(docs: DataFrame, labels: DataFrame, most_rows: int = MOST_ROWS, most_words: int = MOST_WORDS) -> Model:
     """A model from ``labels (doc_id, toxic)`` and the texts of ``docs (doc_id, text, lang)``.
 
     Rows whose crc32(doc_id) mod 5 is 0 are held out and never read here. Of the others at most ``most_rows``
-    are drawn by hash of doc_id, and of those the first that hold ``most_words`` words together. Whole texts are
-    used. A fifth of them calibrates the thresholds; the final weights are fitted on the rest. Repeated labels
-    of a document count as toxic if one is.
+    are drawn by hash of doc_id, and of those the first that hold ``most_words`` words together; the weights are
+    fitted on these. Whole texts are used. All the others calibrate the thresholds, scored in Spark; where they are
+    fewer than the sample, the sample calibrates too, by cross-fitting. Repeated labels of a document count as toxic
+    if one is.
     """
     seen = labels.where("doc_id is not null and toxic is not null").withColumn("doc_id", F.col("doc_id").cast("bigint"))
-    free = seen.where(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 != 0).groupBy("doc_id").agg(F.max(F.col("toxic").cast("int")).alias("toxic"))
+    not_held = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 != 0
+    free = seen.where(not_held).groupBy("doc_id").agg(F.max(F.col("toxic").cast("int")).alias("toxic"))
     chosen = free.orderBy(F.xxhash64("doc_id"), "doc_id").limit(most_rows)
 
     def hashed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -241,15 +290,19 @@ def fit(docs: DataFrame, labels: DataFrame, most_rows: int = MOST_ROWS, most_wor
     order = [i for i, total in zip(order, np.cumsum(size[order]), strict=True) if total <= most_words]
     y = got["toxic"].to_numpy()[order].astype(np.int64)
     raw, spoken = [got["words"][i].as_py() for i in order], [got["lang"][i].as_py() for i in order]
+    used = sorted({ids[i] for i in order})
     del got
-    part = np.arange(len(y)) % 5 == 0
-    if not len(y) or not 0 < y[~part].sum() < (~part).sum():
+    if not len(y) or not 0 < y.sum() < len(y):
         blank = train([], np.zeros(0))
         blank.dense[:] = 0
         blank.dense[-1] = np.log((y.mean() + 1e-3) / (1 - y.mean() + 1e-3)) if len(y) else -5.0
         return blank  # one kind of label, or none: every text gets that rate
-    model = train([r for r, p in zip(raw, part, strict=True) if not p], y[~part])
-    calibrate(model, [r for r, p in zip(raw, part, strict=True) if p], y[part], [x for x, p in zip(spoken, part, strict=True) if p])
+    model = train(raw, y)
+    fitted = docs.sparkSession.createDataFrame([(i,) for i in used], "doc_id bigint")  # most_rows rows
+    counts = _counted(texts.where(not_held).join(free.join(F.broadcast(fitted), "doc_id", "left_anti"), "doc_id"), model)
+    if counts.total() < len(y):
+        counts.update(_cross_fitted(raw, y, spoken))
+    calibrate(model, counts)
     return model
 
 
