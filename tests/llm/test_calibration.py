@@ -39,3 +39,31 @@ def test_small_samples_calibrate_by_cross_fitting(spark, monkeypatch):
     monkeypatch.setattr(toxicity, "calibrate", lambda model, counts: seen.append(counts))
     toxicity.fit(*_tables(spark, 200))
     assert seen[0].total() == _free(200)
+
+
+def test_cut_stays_in_reach_when_a_clean_text_ranks_first():
+    """58 clean and 8 toxic texts, as in the tables of scale 0.01: no share of 0.5 % of 58 texts is a whole text."""
+    logits = np.concatenate([[5.0], np.linspace(2, 4, 8), np.linspace(-6, 1, 57)])
+    labels = np.array([0] + [1] * 8 + [0] * 57)
+    counts = toxicity.Counter((None, int(y), int(c)) for y, c in zip(labels, toxicity._cells(logits), strict=True))
+    cut = toxicity.best_threshold(*toxicity._ranked(counts))
+    assert 1 < cut < 2
+
+    model = toxicity.train([], np.zeros(0))
+    toxicity.calibrate(model, counts)
+    assert (logits[labels == 1] >= model.shift).all()
+
+
+def test_cut_keeps_to_the_share_where_texts_are_many():
+    logits = np.concatenate([np.linspace(0, 10, 100_000), np.linspace(0, 10, 1000)])
+    labels = np.repeat([0, 1], [100_000, 1000])
+    counts = toxicity.Counter((None, int(y), int(c)) for y, c in zip(labels, toxicity._cells(logits), strict=True))
+    cut = toxicity.best_threshold(*toxicity._ranked(counts))
+    assert (logits[labels == 0] >= cut).mean() < 0.006
+
+
+def test_overall_cut_never_passes_the_top_score():
+    counts = toxicity.Counter({(None, 0, -200): 90, (None, 1, -150): 10})
+    model = toxicity.train([], np.zeros(0))
+    toxicity.calibrate(model, counts)
+    assert model.shift <= -150 / toxicity.CELLS

@@ -32,7 +32,7 @@ FILTERS = 8
 #: Bounds of the labelled sample that is fitted on the driver: rows, and words in all.
 MOST_ROWS = 8000
 MOST_WORDS = 8_000_000
-#: Share of clean labelled texts that a threshold may flag.
+#: Share of clean texts that a threshold may flag.
 MOST_FALSE = 0.005
 #: Cells of a calibration histogram in one unit of a logit, and parts of a sample that is cross-fitted.
 CELLS = 64
@@ -194,14 +194,19 @@ def train(texts: list[bytes], labels: np.ndarray, epochs: int | None = None, rat
 
 
 def best_threshold(cells: np.ndarray, clean: np.ndarray, toxic: np.ndarray, most_false: float = MOST_FALSE) -> float:
-    """The cut with the best F1 of those that flag at most the share ``most_false`` of the clean texts, from the
-    numbers of clean and toxic texts in each cell of ``1 / CELLS``, highest first; in the middle of the gap that it
-    falls in."""
+    """The cut with the best F1 of those that are not known to flag more than the share ``most_false`` of clean texts,
+    from the numbers of clean and toxic texts in each cell of ``1 / CELLS``, highest first; in the middle of the gap
+    that it falls in.
+
+    At that share the number of false alarms spreads like a Poisson count, so a cut may have two deviations and one
+    text more. With few texts that never forbids all; with many it tends to the share. The highest cell is always
+    a cut.
+    """
     hits, false = np.cumsum(toxic), np.cumsum(clean)
     f1 = 2 * hits / (hits + false + max(1, toxic.sum()))
-    cut = false <= most_false * clean.sum()
-    if not cut.any():
-        return float(cells[0] + 1) / CELLS + 1
+    mean = most_false * clean.sum()
+    cut = false <= mean + 2 * mean**0.5 + 1
+    cut[0] = True
     i = int(np.where(cut, f1, -1).argmax())
     return float((cells[i] + cells[i + 1] + 1) / 2 if i + 1 < len(cells) else cells[i] - CELLS) / CELLS
 
@@ -220,12 +225,12 @@ def _ranked(counts: Counts, language: str | None = None) -> tuple[np.ndarray, np
 
 
 def calibrate(model: Model, counts: Counts, least: int = 25) -> None:
-    """Sets the overall threshold, which is never below even odds, to score 0.5, and a threshold for each language with ``least`` labelled texts of
+    """Sets the overall threshold, which is below even odds only where no text reaches those, to score 0.5, and a threshold for each language with ``least`` labelled texts of
     either kind; other languages keep 0.5. ``counts`` come from texts that the scoring weights were not fitted on."""
     model.shift = 0.0
     cells, clean, toxic = _ranked(counts)
     if clean.sum() and toxic.sum():
-        model.shift = max(0.0, best_threshold(cells, clean, toxic))
+        model.shift = max(min(0.0, cells[0] / CELLS), best_threshold(cells, clean, toxic))
     for language in sorted({lang for lang, _, _ in counts if lang is not None}):
         cells, clean, toxic = _ranked(counts, language)
         if least <= min(clean.sum(), toxic.sum()):
