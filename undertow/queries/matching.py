@@ -471,7 +471,8 @@ add("except_methods", _two("except"), "select '' as qid, '' as sid, cast(0 as bi
 
 
 def benchmark_token_match(spark: SparkSession, sf: str) -> DataFrame:
-    """Where the word lengths of the first 32 words of each benchmark passage stand in documents."""
+    """Where the word lengths of the first 32 words of each benchmark passage stand in documents; whole passages of any
+    length are the job of ``benchmark_passage_match``."""
     docs = materialise(WORKLOADS["words"](spark, sf), "words")
     passages = word_lengths(read_table(spark, sf, "benchmark"), "item_id").where("pos <= 32")
     full = passages.groupBy("sid").agg(F.count("*").alias("n")).where("n = 32").select("sid")
@@ -485,6 +486,33 @@ s as (select sid, pos as off, list(iv) over (partition by sid order by pos rows
 select qid, sid, off from s join b on v = qv where len(v) = 32""")
 
 
+#: Windows for passages, and the shortest passage that is sure to hold one of the disjoint windows.
+PASSAGE_SPECS = tuple((spec, 2 * spec.w - 1) for spec in (SMALL, FeatureSpec("haar", 8)))
+
+
+def benchmark_passage_match(spark: SparkSession, sf: str) -> DataFrame:
+    """Where the word lengths of whole benchmark passages stand in documents. The window goes by the passage's length;
+    passages too short for any are scanned for."""
+    docs = materialise(WORKLOADS["words"](spark, sf), "words")
+    left = mt.QuerySet.collect(word_lengths(read_table(spark, sf, "benchmark"), "item_id").select(F.col("sid").alias("qid"), F.col("pos").alias("k"), "iv"), 0)
+    out = None
+    for spec, shortest in (*PASSAGE_SPECS, (None, 0)):
+        mine = {q: v for q, v in left.values.items() if len(v) >= shortest}
+        left = mt.QuerySet({q: v for q, v in left.values.items() if q not in mine}, left.eps2)
+        if mine or (spec is None and out is None):
+            queries = mt.QuerySet(mine, dict.fromkeys(mine, 0))
+            found = mt.match_ddm(docs, materialise(ix.build_point_index(docs, spec), "index"), queries, spec) if spec else mt.match_scan(docs, queries)
+            found = found.select("qid", "sid", "off")
+            out = found if out is None else out.unionByName(found)
+    return out
+
+
+add("benchmark_passage_match", benchmark_passage_match, rf"""with e as materialized ({sql.SEQUENCES['words']}),
+w as materialized (select sid, list(iv order by pos) as v from e group by sid),
+b as (select cast(item_id as varchar) as qid, list_transform(string_split_regex(text, '\s+'), lambda x: length(x)) as qv from benchmark)
+select qid, sid, pos as off from e join b on iv = qv[1] join w using (sid) where v[pos:pos + len(qv) - 1] = qv""")
+
+
 # Whole matching
 
 def _vector_queries(spark: SparkSession, sf: str) -> tuple[DataFrame, DataFrame]:
