@@ -58,6 +58,11 @@ def _digest(found: np.ndarray) -> int:
     return xxhash.xxh64_intdigest(found.tobytes(), SEED)
 
 
+def _pieces(batches: Iterator[pa.RecordBatch], rows: int = 250) -> Iterator[pa.RecordBatch]:
+    """Few rows at a time, as the sets of a whole batch would take much memory."""
+    return (b.slice(i, rows) for b in batches for i in range(0, b.num_rows, rows))
+
+
 def _sets(column: pa.Array) -> list[np.ndarray]:
     return [np.frombuffer(x, np.uint64) for x in column.to_pylist()]
 
@@ -71,7 +76,7 @@ def _classes(docs: DataFrame, words: int) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         only("resemblance", lambda: None)
-        for b in batches:
+        for b in _pieces(batches):
             found = [shingles(t, words) for t in b["text"].to_pylist()]
             keys = [bands(s) if len(s) else np.zeros(0, np.uint64) for s in found]
             ends = np.concatenate([[0], np.cumsum([len(k) for k in keys])]).astype(np.int32)
@@ -86,7 +91,7 @@ def _sets_of(docs: DataFrame, wanted: DataFrame, words: int) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         only("resemblance", lambda: None)
-        for b in batches:
+        for b in _pieces(batches):
             got = [(c, s.tobytes()) for c, t in zip(b["cls"].to_pylist(), b["text"].to_pylist(), strict=True) if _digest(s := shingles(t, words)) == c % 2**64]
             yield pa.RecordBatch.from_arrays([pa.array([c for c, _ in got], pa.int64()), pa.array([s for _, s in got], pa.binary())], ["cls", "set"])
 
@@ -104,7 +109,7 @@ def _checked(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
     """Those of ``pairs (a, b)`` whose sets resemble each other."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in _pieces(batches):
             keep = [bool(_alike(len(np.intersect1d(x, y, True)), len(x), len(y), least)) for x, y in zip(_sets(batch["sa"]), _sets(batch["sb"]), strict=True)]
             yield pa.RecordBatch.from_arrays([batch["a"], batch["b"]], ["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
