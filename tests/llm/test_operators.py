@@ -128,6 +128,23 @@ def test_token_counts_of_random_texts():
     assert c.count(texts) == [len(e.ids) for e in t.encode_batch(texts, add_special_tokens=False)]
 
 
+def test_packed_ids_of_random_texts():
+    """Special strings, exact or in other letters, marks, accents and white space give the library's ids."""
+    import random
+
+    import pyarrow as pa
+
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    library, own, r = Tokenizer.from_file(path), packing.WordEncoder(path), random.Random(3)
+    parts = [*" \n\t\r'.,!?-01aAéÉßſK日　\x1c\x85\u0300\u0301\u200d\0", "  ", ", \n", "the", "THE", "'ll", "'S", "n't", "<|endoftext|>", "<|EndOfText|>", "<|startoftext|>", "<|end", "oftext|>", "ẞ", "ﬁ", "İ", "Σ", "ÿ", "ª", "²", "word", "naïve", "NAÏVE", "___", "``", "{a}", "|", "x" * 30]
+    texts = ["".join(r.choice(parts) for _ in range(r.randint(0, 30))) for _ in range(8000)] + [None]
+    expect = [e.ids for e in library.encode_batch_fast([t or "" for t in texts], add_special_tokens=False)]
+    for i in range(0, len(texts), 700):
+        ids, ends = own.encode(pa.array(texts[: i + 700])[i:])
+        got = np.split(ids, ends[:-1])
+        assert [x.tolist() for x in got] == expect[i : i + 700]
+
+
 def test_warc_round_trip(spark, tmp_path):
     big, other = "é" * 600, "z" * 999
     pages = [(1, "http://a", big), (2, "http://b", big), (3, None, None), (4, "http://c", other), (5, "http://d", other), (6, "x\r\ny", ""), (7, "http://e", big), (7, "http://e", big), (8, "u", "q" * 500_000), (None, "n", big)]

@@ -9,21 +9,22 @@ window is the minimum of ``cost[i] + T[i]`` over a sliding range, which a monoto
 from __future__ import annotations
 
 import re
-import string
 import zlib
-from array import array
 from collections import deque
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 from undertow import _tokenizer_assets
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
-from undertow.llm.shared import only
+from undertow.llm.shared import only, sliced
+from undertow.llm.token_counts import RankMerger, spans
 
 SIZE = 2048
 STEP = 16
@@ -31,47 +32,144 @@ SENTENCE_PENALTY = 1
 INNER_PENALTY = 4
 #: Tokens that are planned together; what the last window of a plan holds goes to the next plan.
 PLAN = 1 << 18
-MEMORY = 800_000
-_PLAIN = frozenset(string.ascii_letters + string.digits)
-#: Marks that compose with ASCII letters; texts with none of them can be lower-cased in ASCII first.
-_MARKS = re.compile("[\u0300-\u036f\u1ab0-\u1aff\u1dc0-\u1dff\u20d0-\u20ff\ufe20-\ufe2f]")
+#: Slots of a worker's memory of encoded pieces, and ids that it may hold.
+SLOTS = 1 << 19
+POOL = 1 << 22
+#: Longest piece in bytes that is remembered, in eights.
+EIGHTS = 3
+_MIX = (np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F), np.uint64(0xD6E8FEB86659FD93))
+_KEEP = np.array([(1 << 8 * n) - 1 for n in range(8)] + [(1 << 64) - 1], np.uint64)
+_PRETOKENS = re.compile(rb"(?:[a-z]|\xc3[\x9f-\xbf])+|[0-9]|[!-/:-@\[-`{-~]+").findall
+_BYTES = np.arange(256)
+_SPACES = np.isin(_BYTES, list(b" \t\n\x0b\f\r"))
+_LOWER = np.where((_BYTES >= 65) & (_BYTES <= 90), _BYTES + 32, _BYTES).astype(np.uint8)
+_SHOWN = (_BYTES > 32) & (_BYTES < 127) | (_BYTES == 0xC3)
+_LETTERS = (_BYTES >= 97) & (_BYTES <= 122) | (_BYTES == 0xC3)
+_LATIN = (_BYTES >= 0x9F) & (_BYTES <= 0xBF) & (_BYTES != 0xB7)
+_LATIN_CAPITALS = (_BYTES >= 0x80) & (_BYTES <= 0x9E) & (_BYTES != 0x97)
 
 
 class WordEncoder:
-    """Token ids of whole texts for a vocabulary whose pre-tokens never cross white space: texts are cut at spaces
-    and line feeds, and the library encodes each distinct piece once while it stays in memory."""
+    """Token ids of whole texts for a vocabulary whose pre-tokens never cross white space, in arrays.
+
+    Special tokens' strings are found in the texts as they are; what lies between them and between white space is a
+    piece. A piece of Latin letters, digits and ASCII marks is lower-cased in place; up to ``8 * EIGHTS`` bytes of it
+    are its key in a table of ``SLOTS`` places, where the newest piece of a place stays. Those that the table
+    lacks are merged by ``token_counts.RankMerger``. All other pieces are left to the library.
+    """
 
     def __init__(self, path: str):
         self.library = Tokenizer.from_file(path)
-        self.known: dict[str, bytes] = {"": b""}
+        self.library.encode_special_tokens = True
+        self.merger = RankMerger(path, "</w>")
         vocab = self.library.get_vocab()
+        self.special = {s.encode(): i for s, i in self.merger.special.items()}
+        self.find_special = re.compile(b"|".join(map(re.escape, self.special)) or b"(?!)").finditer
         self.stops = np.zeros(max(vocab.values()) + 1, bool)
         self.stops[[i for s, i in vocab.items() if s.removesuffix("</w>")[-1:] in (".", "!", "?")]] = True
+        self._forget()
+
+    def _forget(self) -> None:
+        self.keys = np.zeros((EIGHTS, SLOTS), np.uint64)
+        self.at, self.n = np.zeros(SLOTS, np.int32), np.zeros(SLOTS, np.int32)
+        self.pool, self.used = np.zeros(1 << 16, np.uint32), 0
+
+    def _store(self, ids: np.ndarray) -> int:
+        """Where in the pool the ids stand from now on."""
+        at, self.used = self.used, self.used + len(ids)
+        if self.used > len(self.pool):
+            self.pool = np.concatenate([self.pool, np.zeros(max(len(self.pool), self.used - len(self.pool)), np.uint32)])
+        self.pool[at : self.used] = ids
+        return at
+
+    def _merge(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """Places in the pool and numbers of the ids of plain words."""
+        cut = [_PRETOKENS(w) for w in words]
+        sizes, ids = self.merger.encode([x for c in cut for x in c])
+        before = np.concatenate([[0], np.cumsum(sizes)])
+        ends = before[np.cumsum(np.fromiter(map(len, cut), np.int64, len(cut)))]
+        n = np.diff(ends, prepend=0)
+        return self._store(ids) + ends - n, n
+
+    def _others(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """The same for words of any kind, by the library."""
+        got = [e.ids for e in self.library.encode_batch_fast([w.decode() for w in words], add_special_tokens=False)]
+        n = np.fromiter(map(len, got), np.int64, len(got))
+        return self._store(np.fromiter(chain.from_iterable(got), np.uint32, n.sum())) + np.cumsum(n) - n, n
+
+    def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """All ids of ``texts`` behind each other and where each text's ids end; null counts as empty."""
+        if self.used > POOL:
+            self._forget()
+        column = pc.fill_null(texts.cast(pa.large_string()), "")
+        edges = np.frombuffer(column.buffers()[1], np.int64)[column.offset : column.offset + len(column) + 1]
+        if not len(column) or edges[-1] == edges[0]:
+            return np.zeros(0, np.uint32), np.zeros(len(column), np.int64)
+        raw = np.frombuffer(column.buffers()[2], np.uint8)[edges[0] : edges[-1]]
+        edges = edges - edges[0]
+        low = np.zeros(len(raw) + 8 * EIGHTS, np.uint8)
+        low[: len(raw)] = _LOWER[raw]
+        after = np.nonzero(raw == 0xC3)[0] + 1  # a text can't end within a character
+        low[after[_LATIN_CAPITALS[raw[after]]]] += 32
+        space, starts, special = _SPACES[raw], np.zeros(len(raw) + 1, bool), {}
+        starts[1:-1] = space[:-1]
+        starts[edges] = True
+        for found in self.find_special(raw):
+            if np.searchsorted(edges, found.start(), "right") == np.searchsorted(edges, found.end(), "left"):
+                special[found.start()] = self.special[found.group()]
+                starts[[found.start(), found.end()]] = True
+        starts[:-1] &= ~space
+        marks = np.nonzero(starts[:-1] | space)[0]
+        begins = ~space[marks]
+        s, e = marks[begins], np.append(marks[1:], len(raw))[begins]
+        odd = ~(_SHOWN[raw] | space)
+        inner = low[after]
+        odd[after] = ~_LATIN[inner]
+        quote = np.nonzero(raw[:-1] == 39)[0]
+        odd[quote[_LETTERS[low[quote + 1]]]] = True
+        many = np.concatenate([[0], np.cumsum(odd, dtype=np.int32)])
+        plain = many[s] == many[e]
+        if special:
+            plain[np.searchsorted(s, list(special))] = False
+        at, n = np.zeros(len(s), np.int64), np.zeros(len(s), np.int64)
+
+        short = np.nonzero(plain & (e - s <= 8 * EIGHTS))[0]
+        eights = np.ndarray((len(low) - 7,), "<u8", low, 0, (1,))
+        size = e[short] - s[short]
+        key = [eights[s[short] + 8 * i] & _KEEP[np.clip(size - 8 * i, 0, 8)] for i in range(EIGHTS)]
+        slot = sum(k * m for k, m in zip(key, _MIX, strict=True))
+        slot = ((slot ^ slot >> np.uint64(29)) * _MIX[0] >> np.uint64(45)).astype(np.int64) & (SLOTS - 1)
+        hit = self.n[slot] > 0
+        for k, known in zip(key, self.keys, strict=True):
+            hit &= known[slot] == k
+        at[short], n[short] = self.at[slot], self.n[slot]
+        if not hit.all():
+            lack = np.nonzero(~hit)[0]
+            order = lack[np.lexsort([k[lack] for k in key])]
+            new = np.append(True, np.any([k[order[1:]] != k[order[:-1]] for k in key], axis=0))
+            first, which = order[new], np.cumsum(new) - 1
+            body, begin, end = low.tobytes(), s[short[first]].tolist(), e[short[first]].tolist()
+            got_at, got_n = self._merge([body[i:j] for i, j in zip(begin, end, strict=True)])
+            at[short[order]], n[short[order]] = got_at[which], got_n[which]
+            places, one = np.unique(slot[first], return_index=True)
+            for k, known in zip(key, self.keys, strict=True):
+                known[places] = k[first[one]]
+            self.at[places], self.n[places] = got_at[one], got_n[one]
 
-    def _learn(self, pieces: list[str]) -> dict[str, bytes]:
-        """Ids of pieces that memory lacks. A word with one comma or full stop behind it is the word and that."""
-        marked = [p for p in pieces if p[-1] in ",." and p[-2:-1] in _PLAIN]
-        plain = {*pieces}.difference(marked)
-        plain.update(p[:-1] for p in marked if p[:-1] not in self.known)
-        plain.update(x for x in ",." if x not in self.known)
-        names = list(plain)
-        got = {p: array("I", e.ids).tobytes() for p, e in zip(names, self.library.encode_batch_fast(names, add_special_tokens=False), strict=True)}
-        if len(self.known) < MEMORY:
-            self.known.update((k, v) for k, v in got.items() if len(k) < 64)
-        marks = {x: got[x] if x in got else self.known[x] for x in ",."}
-        known = self.known
-        got.update([(p, (got[p[:-1]] if p[:-1] in got else known[p[:-1]]) + marks[p[-1]]) for p in marked])
-        return got
-
-    def encode(self, texts: list[str]) -> list[bytes]:
-        """Little-endian unsigned 32-bit ids of each text."""
-        cut = [(t if _MARKS.search(t) else t.encode().lower().decode()).replace("\n", " ").split(" ") for t in texts]
-        seen: set[str] = set()
-        for pieces in cut:
-            seen.update(pieces)
-        new = self._learn(list(seen - self.known.keys()))
-        known = {k: new[k] if k in new else self.known[k] for k in seen}
-        return [b"".join(map(known.__getitem__, pieces)) for pieces in cut]
+        for mine, body, learn in ((plain & (e - s > 8 * EIGHTS), low, self._merge), (~plain, raw, self._others)):
+            rest = [i for i in np.nonzero(mine)[0].tolist() if int(s[i]) not in special]
+            if rest:
+                body = body.tobytes()
+                words = [body[i:j] for i, j in zip(s[rest].tolist(), e[rest].tolist(), strict=True)]
+                names = {w: i for i, w in enumerate(dict.fromkeys(words))}
+                which = np.array([names[w] for w in words])
+                got_at, got_n = learn(list(names))
+                at[rest], n[rest] = got_at[which], got_n[which]
+        for start, i in special.items():
+            k = np.searchsorted(s, start)
+            at[k], n[k] = self._store(np.array([i], np.uint32)), 1
+        ends = np.concatenate([[0], np.cumsum(n)])[np.searchsorted(s, edges[1:], "left")]
+        return self.pool[spans(at, n)], ends
 
 
 _encoders: dict[str, WordEncoder] = {}
@@ -207,13 +305,14 @@ def pack(docs: DataFrame, vocabulary: str = "word_bpe_49k.json", end_id: int = 1
         def give(rows: list[tuple]) -> pa.RecordBatch:
             return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows, strict=True)], names)
 
-        for batch in batches:
-            for i in range(0, batch.num_rows, 1000):
-                part, out = batch.slice(i, 1000), []
-                for doc, ids in zip(part["doc_id"].to_pylist(), words.encode([t or "" for t in part["text"].to_pylist()]), strict=True):
-                    out.extend(packer.add(doc, ids + tail))
-                if out:
-                    yield give(out)
+        for part in sliced(batches):
+            ids, ends = words.encode(part["text"])
+            raw, out, at = ids.astype("<u4").tobytes(), [], 0
+            for doc, end in zip(part["doc_id"].to_pylist(), (4 * ends).tolist(), strict=True):
+                out.extend(packer.add(doc, raw[at:end] + tail))
+                at = end
+            if out:
+                yield give(out)
         if out := list(packer.pack(True)):
             yield give(out)
 

@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
+import sys
 from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -16,17 +20,54 @@ SPACE = r"\x20\x09-\x0D"
 WORD = rf"[^{SPACE}]+"
 
 
+#: Rows and bytes of text that a Python worker turns into strings at a time.
+ROWS = 1000
+BYTES = 4 << 20
+
 _memories: dict[str, Callable[[], None]] = {}
 
 
 def only(name: str, forget: Callable[[], None]) -> None:
-    """To be called where an operator begins in a Python worker: what other operators remember there is forgotten,
-    so a worker that serves one after another holds one memory at a time."""
-    for other in [x for x in _memories if x != name]:
+    """To be called where an operator begins in a Python worker: what other operators remember there is forgotten and
+    given back to the system, so a worker that serves one after another holds one memory at a time."""
+    others = [x for x in _memories if x != name]
+    for other in others:
         _memories.pop(other)()
+    if others:
+        release()
     _memories[name] = forget
 
 
+def release() -> None:
+    """Gives memory that was freed back to the system, where the C library can."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    if sys.platform == "linux":
+        trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+        if trim is not None:
+            trim(0)
+
+
+def sliced(batches: Iterator[pa.RecordBatch], column: str = "text", rows: int = ROWS, most: int = BYTES) -> Iterator[pa.RecordBatch]:
+    """``batches`` in pieces of at most ``rows`` rows and about ``most`` bytes of ``column``, one row at least."""
+    for batch in batches:
+        ends = np.cumsum(pc.fill_null(pc.binary_length(batch[column]), 0).to_numpy(zero_copy_only=False), dtype=np.int64)
+        at = 0
+        while at < batch.num_rows:
+            limit = most + (int(ends[at - 1]) if at else 0)
+            stop = min(at + rows, max(at + 1, int(np.searchsorted(ends, limit, "right"))))
+            yield batch.slice(at, stop - at)
+            at = stop
+
+
+def unused(df: DataFrame, name: str) -> str:
+    """``name``, lengthened until no column of ``df`` has it."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def spread(df: DataFrame) -> DataFrame:
     """``df`` dealt evenly when its files are fewer than the partitions that a shuffle would have."""
     n = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))

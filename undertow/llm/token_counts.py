@@ -13,12 +13,13 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from undertow import _tokenizer_assets
 import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from undertow.llm.shared import only
+from undertow.llm.shared import only, sliced
 
 #: Entries that a worker's memory of counted pieces holds.
 MEMORY = 600_000
@@ -37,68 +38,126 @@ def byte_symbols() -> list[str]:
     return [stand[b] for b in range(256)]
 
 
+class PairRanks:
+    """Ranks of pairs of symbols in two open hash tables: what the first can't place goes to the second, and
+    the few that neither can are searched for."""
+
+    BITS = 20
+    ODD = (np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93))
+
+    def __init__(self, left: np.ndarray, right: np.ndarray):
+        self.keys = np.append(left.astype(np.int64) << 32 | right, -1)
+        self.tables = []
+        rest = np.arange(len(left), dtype=np.int32)
+        for odd in self.ODD:
+            table = np.full(1 << self.BITS, len(left), np.int32)
+            at = self._slots(self.keys[rest], odd)
+            table[at[::-1]] = rest[::-1]
+            rest = rest[table[at] != rest]
+            self.tables.append(table)
+        self.order = rest[np.argsort(self.keys[rest])]
+        self.rest = self.keys[self.order]
+
+    def _slots(self, keys: np.ndarray, odd: np.uint64) -> np.ndarray:
+        return ((keys.view(np.uint64) * odd) >> np.uint64(64 - self.BITS)).view(np.int64)
+
+    def of(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
+        """The rank of each pair; ``_NEVER`` where it can't merge."""
+        keys = left.astype(np.int64) << 32 | right
+        rank = self.tables[0][self._slots(keys, self.ODD[0])]
+        miss = np.nonzero(self.keys[rank] != keys)[0]
+        again = self.tables[1][self._slots(keys[miss], self.ODD[1])]
+        found = self.keys[again] == keys[miss]
+        rank[miss] = np.where(found, again, _NEVER)
+        if len(self.rest):
+            miss = miss[~found]
+            at = np.minimum(np.searchsorted(self.rest, keys[miss]), len(self.rest) - 1)
+            rank[miss] = np.where(self.rest[at] == keys[miss], self.order[at], _NEVER)
+        return rank
+
+
 class RankMerger:
-    """Counts the symbols that a BPE leaves of byte strings."""
+    """The symbols that a BPE leaves of byte strings. ``ending``: the vocabulary's mark of a string's last byte."""
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, ending: str = ""):
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         vocab = spec["model"]["vocab"]
         pairs = [tuple(m) if isinstance(m, list) else tuple(m.split(" ")) for m in spec["model"]["merges"]]
         self.base = np.array([vocab[c] for c in byte_symbols()], np.int32)
-        self.width = max(vocab.values()) + 1
-        key = np.array([vocab[a] * self.width + vocab[b] for a, b in pairs], np.int64)
+        self.final = np.array([vocab[c + ending] for c in byte_symbols()], np.int32)
+        left, right = (np.array([vocab[p[side]] for p in pairs], np.int64) for side in (0, 1))
+        self.ranks = PairRanks(left, right)
         self.made = np.array([vocab[a + b] for a, b in pairs], np.int32)
-        self.order = np.argsort(key, kind="stable").astype(np.int32)
-        self.keys = key[self.order]
-        self.special = [t["content"] for t in spec.get("added_tokens", [])]
-
-    def ranks(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
-        key = left.astype(np.int64) * self.width + right
-        at = np.minimum(np.searchsorted(self.keys, key), len(self.keys) - 1)
-        return np.where(self.keys[at] == key, self.order[at], _NEVER)
-
-    def count(self, pieces: list[bytes]) -> np.ndarray:
-        counts = np.fromiter(map(len, pieces), np.int64, len(pieces))
-        owner = np.nonzero(counts > 1)[0]
-        sizes = counts[owner]
-        symbols = self.base[np.frombuffer(b"".join([pieces[i] for i in owner]), np.uint8)]
-        if not len(symbols):
-            return counts
+        self.special = {t["content"]: t["id"] for t in spec.get("added_tokens", [])}
+
+    def _merged(self, pieces: list[bytes]) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        """(owner, size, symbols) of pieces that are finished, some in each round; empty pieces never come."""
+        sizes = np.fromiter(map(len, pieces), np.int64, len(pieces))
+        owner = np.nonzero(sizes)[0]
+        sizes = sizes[owner]
+        raw = np.frombuffer(b"".join(pieces), np.uint8)
+        symbols = self.base[raw]
         last = np.zeros(len(symbols), bool)
-        last[np.cumsum(sizes) - 1] = True
+        ends = np.cumsum(sizes) - 1
+        last[ends] = True
+        symbols[ends] = self.final[raw[ends]]
         rank = np.full(len(symbols), _NEVER, np.int32)
         inner = np.nonzero(~last)[0]
-        rank[inner] = self.ranks(symbols[inner], symbols[inner + 1])
+        rank[inner] = self.ranks.of(symbols[inner], symbols[inner + 1])
         while len(owner):
             starts = np.cumsum(sizes) - sizes
             best = np.minimum.reduceat(rank, starts)
             alive = best != _NEVER
             if not alive.all():
-                counts[owner[~alive]] = sizes[~alive]
                 stay = np.repeat(alive, sizes)
+                yield owner[~alive], sizes[~alive], symbols[~stay]
                 symbols, rank, last, owner, sizes, best = symbols[stay], rank[stay], last[stay], owner[alive], sizes[alive], best[alive]
-                continue
-            hit = rank == np.repeat(best, sizes)
-            at = np.nonzero(hit)[0]
+                if not len(owner):
+                    return
+                starts = np.cumsum(sizes) - sizes
+            at = np.nonzero(rank == np.repeat(best, sizes))[0]
             # In a run of overlapping places every second one merges, from the left.
             follows = np.concatenate([[False], at[1:] == at[:-1] + 1])
-            place = np.arange(len(at))
-            begin = np.maximum.accumulate(np.where(follows, 0, place))
-            at = at[(place - begin) % 2 == 0]
+            if follows.any():
+                place = np.arange(len(at))
+                begin = np.maximum.accumulate(np.where(follows, 0, place))
+                at = at[(place - begin) % 2 == 0]
             symbols[at] = self.made[rank[at]]
             last[at] = last[at + 1]
-            gone = np.zeros(len(symbols), bool)
-            gone[at + 1] = True
-            sizes = sizes - np.add.reduceat(gone, np.cumsum(sizes) - sizes, dtype=np.int64)
+            kept = np.ones(len(symbols), bool)
+            kept[at + 1] = False
+            sizes = np.add.reduceat(kept, starts, dtype=np.int64)
             moved = at - np.arange(len(at))
-            symbols, rank, last = symbols[~gone], rank[~gone], last[~gone]
-            fresh = np.union1d(moved, moved[moved > 0] - 1)
-            pairs = fresh[~last[fresh]]
+            symbols, rank, last = symbols[kept], rank[kept], last[kept]
+            fresh = np.concatenate([moved, moved[moved > 0] - 1])
             rank[fresh] = _NEVER
-            rank[pairs] = self.ranks(symbols[pairs], symbols[pairs + 1])
+            pairs = fresh[~last[fresh]]
+            rank[pairs] = self.ranks.of(symbols[pairs], symbols[pairs + 1])
+
+    def count(self, pieces: list[bytes]) -> np.ndarray:
+        """Number of symbols of each piece."""
+        counts = np.zeros(len(pieces), np.int64)
+        for owner, sizes, _ in self._merged(pieces):
+            counts[owner] = sizes
         return counts
 
+    def encode(self, pieces: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """Number of symbols of each piece, and all symbols behind each other."""
+        sizes, done = np.zeros(len(pieces), np.int64), []
+        for part in self._merged(pieces):
+            sizes[part[0]] = part[1]
+            done.append(part)
+        starts, out = np.cumsum(sizes) - sizes, np.empty(sizes.sum(), np.uint32)
+        for owner, n, symbols in done:
+            out[spans(starts[owner], n)] = symbols
+        return sizes, out
+
+
+def spans(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """The numbers from each start on, ``sizes`` of them, behind each other."""
+    return np.repeat(starts - (np.cumsum(sizes) - sizes), sizes) + np.arange(sizes.sum())
+
 
 class TokenCounter:
     """Tokens of whole texts. Pieces are cut where a pre-token must end whatever surrounds them: before a single
@@ -182,22 +241,11 @@ def token_counts(docs: DataFrame, vocabulary: str = "byte_bpe_50k.json", limit:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         only("token_counts", _counters.clear)
         tokens = counter(_tokenizer_assets.path(vocabulary))
-        for batch in batches:
-            for i in range(0, batch.num_rows, 500):
-                part = batch.slice(i, 500)
-                texts = [t or "" for t in part["text"].to_pylist()]
-                yield pa.RecordBatch.from_arrays([part["doc_id"], pa.array(tokens.count(texts), pa.int64())], ["doc_id", "n_tokens"])
+        for part in sliced(batches, rows=500):
+            sizes = pc.fill_null(pc.binary_length(part["text"]), 0).cast(pa.int64())
+            counts = tokens.count([t or "" for t in part["text"].to_pylist()])
+            yield pa.RecordBatch.from_arrays([part["doc_id"], sizes, pa.array(counts, pa.int64())], ["doc_id", "n_bytes", "n_tokens"])
 
     cut = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text")
-
-    def with_bytes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        import pyarrow.compute as pc
-
-        for batch in batches:
-            sizes = pc.fill_null(pc.binary_length(batch["text"]), 0).cast(pa.int64())
-            got = pa.Table.from_batches(list(run(iter([batch])))) if batch.num_rows else None
-            if got is not None:
-                yield pa.RecordBatch.from_arrays([batch["doc_id"], sizes, got["n_tokens"].combine_chunks()], ["doc_id", "n_bytes", "n_tokens"])
-
-    counted = cut.mapInArrow(with_bytes, "doc_id bigint, n_bytes bigint, n_tokens bigint")
+    counted = cut.mapInArrow(run, "doc_id bigint, n_bytes bigint, n_tokens bigint")
     return counted.withColumn("over_limit", F.col("n_tokens") > limit)
