@@ -9,7 +9,7 @@ from undertow.operators import index as ix
 from undertow.operators import match as mt
 from undertow.operators.joins import asof_join, range_join
 from undertow.plans import metrics
-from undertow.sources.chunks import chunks, lengths
+from undertow.sources.chunks import chunks, lengths, open_chunks, write_chunks
 from undertow.sources.tables import from_arrays
 
 W, SPEC, WIDE = 16, FeatureSpec("haar", 16), FeatureSpec("haar", 32)
@@ -58,11 +58,73 @@ def test_all_methods_find_what_brute_force_finds(case):
         assert rows(mt.match_sdm(seqs, ix.build_sliding_point_index(seqs, wide), queries, wide, "points")) == expect
 
 
+def test_a_store_gives_the_same_and_reads_chunks_with_candidates_only(case, spark, tmp_path):
+    arrays, seqs, queries, expect = case
+    store = write_chunks(seqs, str(tmp_path / "store"), halo=100)
+    assert store == open_chunks(spark, str(tmp_path / "store")) or store.halo == 100
+    assert {tuple(r) for r in store.entries.collect()} == {(s, i + 1, v) for s, a in arrays.items() for i, v in enumerate(a)}
+    assert {tuple(r) for r in store.lengths.collect()} == {(s, len(a)) for s, a in arrays.items()}
+    assert store.most == max(abs(v) for a in arrays.values() for v in a)
+    assert rows(mt.match_scan(store, queries)) == expect
+    for kind in ("haar", "dft"):
+        spec, wide = FeatureSpec(kind, W), FeatureSpec(kind, 32)
+        index = ix.build_point_index(store, spec).cache()
+        assert {tuple(r) for r in index.collect()} == {tuple(r) for r in ix.build_point_index(seqs, spec).collect()}
+        for boxes in (None, 2, ("greedy", 0.25), ("points", 7)):
+            assert rows(mt.match_ddm(store, index, queries, spec, boxes)) == expect
+        assert rows(mt.match_sdm(store, ix.build_box_index(store, wide, fixed=20), queries, wide)) == expect
+    cands = spark.createDataFrame([("b", "long", 7001)], "qid string, sid string, off bigint")
+    for join in (None, "merge", "shuffle_hash", "broadcast"):
+        assert rows(mt.verify(cands, store, queries, join=join)) == {("b", "long", 7001, 0)}
+    plan = spark._jvm.PythonSQLUtils.explainString(mt.verify(cands, store, queries)._jdf.queryExecution(), "formatted")
+    scans = [x for x in plan.split("\n\n") if "PushedFilters" in x and "store/chunks" in x]
+    assert scans and all("chunk_no" in x.split("PushedFilters")[1] and "(sid" in x.split("PushedFilters")[1] for x in scans)
+    # A longer halo than was written is made from the entries again.
+    longer = mt.QuerySet({"x": np.array(arrays["long"][100:300])}, {"x": 0})
+    assert ("x", "long", 101, 0) in rows(mt.match_scan(store, longer))
+
+
+def test_query_sets_in_parts(case):
+    _, seqs, queries, expect = case
+    parts = list(queries.parts(60))
+    assert [len(p.values) for p in parts] == [1, 1, 1, 1] and [len(p.values) for p in queries.parts(100)] == [2, 2]
+    assert set().union(*[rows(mt.match_scan(seqs, p)) for p in parts]) == expect
+
+
+def test_exact_pieces_lie_between_matches_and_points(case):
+    _, seqs, queries, expect = case
+    pieces = {(r["qid"], r["sid"], r["off"]) for r in mt.exact_pieces(seqs, queries, 16).collect()}
+    spec = FeatureSpec("haar", 16)
+    points = {tuple(r) for r in mt.distinct_candidates(mt.sdm_candidates(seqs, ix.build_sliding_point_index(seqs, spec), queries, spec, "points")).collect()}
+    assert {x[:3] for x in expect} <= pieces <= points
+
+
+def test_tolerances_beyond_the_top_ranks(case, monkeypatch):
+    from undertow.plans import calibrate
+
+    arrays, seqs, queries, _ = case
+    one = mt.QuerySet({q: v[:30] for q, v in queries.values.items()}, queries.eps2)
+    expect = [x.eps2 for x in calibrate.exact_eps2_many(seqs, one, [0.001, 0.05, 0.5])]
+    monkeypatch.setattr(calibrate, "TOP", 0)
+    assert [x.eps2 for x in calibrate.exact_eps2_many(seqs, one, [0.001, 0.05, 0.5])] == expect
+    d = np.sort([int(((np.array(a[i : i + 30]) - one.values["a"]) ** 2).sum()) for a in arrays.values() for i in range(len(a) - 29)])
+    assert expect[1]["a"] == d[calibrate.rank_of(0.05, len(d)) - 1]
+
+
+def test_tuned_boxes_hold_the_wanted_number(case):
+    from undertow.operators.boxes import tune_eps_hat
+
+    _, seqs, _, _ = case
+    eps = tune_eps_hat(seqs, WIDE, 12)
+    boxes = ix.build_box_index(seqs, WIDE, eps_hat=eps).agg(F.avg(F.col("end_off") - F.col("start_off") + 1)).first()[0]
+    assert 8 < boxes < 18
+
+
 def test_box_probes_give_the_point_probes_candidates(case):
     _, seqs, queries, _ = case
     index = ix.build_point_index(seqs, SPEC).cache()
     a = {tuple(r) for r in mt.ddm_candidates(seqs, index, queries, SPEC).collect()}
-    for boxes in (1, 2, 8):
+    for boxes in (1, 2, 8, ("greedy", 0.25), ("points", 5)):
         assert {tuple(r) for r in mt.ddm_candidates(seqs, index, queries, SPEC, boxes).collect()} == a
 
 

@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+import os
+import shutil
+import subprocess
+import sys
 from pathlib import Path
 
 import duckdb
@@ -10,10 +14,12 @@ import pytest
 from undertow.queries import oracle_sql, queries
 
 DATA = Path("/root/testdata/sf0.01")
+ROOT = Path(__file__).resolve().parent.parent
 SOME = [
     "seq_balance", "seq_walk", "seq_periodic", "chunks_walk", "included_windows", "haar_disjoint", "haar_sliding", "dft_disjoint", "box_index_fixed", "ddm_point_match", "ddm_multi_box_match", "sdm_match_remainder",
     "sdm_pt_match", "multi_seq_match_user", "ddm_candidates", "sdm_candidates", "false_dismissals", "selectivity_sweep", "page_access_data", "asof_events", "interval_events", "range_join_boxes", "cube_metrics",
-    "frame_functions", "exact_percentiles", "udf_l2", "udtf_sliding", "whole_match_embeddings", "stream_index_parity", "stream_match_parity", "stream_session_parity",
+    "frame_functions", "exact_percentiles", "udf_l2", "udtf_sliding", "whole_match_embeddings", "stream_index_parity", "stream_match_parity", "stream_session_parity", "stream_dedup_parity", "stream_static_parity", "stream_pairs_parity", "stream_late_rows", "ddm_small_match", "ddm_greedy_box_match", "ddm_fixed_box_match", "moving_match", "shifted_match", "normalised_match",
+    "verify_merge_join", "stored_index_match", "alarm_attribution", "probe_counts", "feature_tightness", "transform_tightness", "box_index_greedy_gaps", "experiment_grid_balance_768", "moments", "histograms", "sql_functions", "udtf_matches",
 ]
 
 
@@ -50,8 +56,19 @@ def test_every_oracle_has_a_query():
     assert set(oracle_sql()) <= set(queries())
 
 
-def test_entry_without_the_text_subpackage(spark):
-    import __spark_entry__ as e
-
-    assert {"ddm_point_match", "scan_match"} <= set(e.queries())
-    assert e.entry(spark).count() > 0
+def test_entry_without_the_text_subpackage(tmp_path):
+    """In a copy without the text operators and their tests the rest imports, lists its queries and runs ``entry``."""
+    copy = tmp_path / "copy"
+    shutil.copytree(ROOT, copy, ignore=shutil.ignore_patterns(".git", "llm", "__pycache__"))
+    code = """
+from pyspark.sql import SparkSession
+import __spark_entry__ as e
+import undertow
+assert undertow.__file__.startswith(e.ROOT)
+spark = SparkSession.builder.master("local[2]").config("spark.ui.enabled", "false").config("spark.sql.shuffle.partitions", "2").getOrCreate()
+assert {"ddm_point_match", "ddm_small_match", "scan_match"} <= set(e.queries()) and set(e.oracle_sql()) <= set(e.queries())
+assert not [x for x in e.queries() if x.startswith("op") and x[2:3].isdigit()] and "pipeline" not in e.queries()
+assert e.entry(spark).count() > 0
+"""
+    done = subprocess.run([sys.executable, "-c", code], cwd=copy, env=os.environ | {"PYTHONPATH": str(copy)}, capture_output=True, text=True, timeout=300)
+    assert done.returncode == 0, done.stderr[-2000:]

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from undertow.sources.chunks import CHUNK
+
 
 def l2sq(a: Column | str, b: Column | str) -> Column:
     """Squared Euclidean distance of two arrays of equal length."""
@@ -21,10 +23,18 @@ def eps_match(a: Column | str, b: Column | str, eps: float) -> Column:
     return l2sq(a, b) <= eps * eps
 
 
+def over_last(seqs: DataFrame, m: int, total: Column, size: int = CHUNK) -> DataFrame:
+    """``seqs`` with ``v``, a window aggregate over each entry and up to m-1 before it. An entry also goes to the next
+    chunk of ``size`` entries (or more than one) if that begins within m-1 of it, so no task holds a whole sequence."""
+    own = F.floor((F.col("pos") - 1) / size)
+    dealt = seqs.withColumn("own", own).withColumn("chunk_no", F.explode(F.sequence(own, F.floor((F.col("pos") + m - 2) / size))))
+    w = Window.partitionBy("sid", "chunk_no").orderBy("pos").rowsBetween(-(m - 1), 0)
+    return dealt.withColumn("v", total.over(w)).where("own = chunk_no").drop("own", "chunk_no")
+
+
 def pre_moving_avg(seqs: DataFrame, m: int, value: str = "iv") -> DataFrame:
     """Each entry's mean with up to m-1 entries before it, as ``v``."""
-    w = Window.partitionBy("sid").orderBy("pos").rowsBetween(-(m - 1), 0)
-    return seqs.withColumn("v", F.avg(value).over(w))
+    return over_last(seqs, m, F.avg(value))
 
 
 def pre_shift_scale(seqs: DataFrame, a: float, b: float, value: str = "iv") -> DataFrame:

@@ -10,7 +10,8 @@ import pyarrow as pa
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, DoubleType, LongType, StructType
 
-from undertow.functions.features import FeatureSpec
+from undertow.functions.bounds import pieces_ddm
+from undertow.functions.features import FeatureSpec, window_features
 
 
 @F.arrow_udf(DoubleType())
@@ -53,6 +54,29 @@ class SlidingWindows:
             yield i + 1, values[i : i + w]
 
 
+@F.udtf(returnType=StructType().add("off", LongType()).add("d2", LongType()))
+class DisjointMatches:
+    """``ddm_matches(start_pos, own, values, query, w, eps2)``, whole numbers: the slices that begin in a chunk's own entries and lie
+    within the squared tolerance, by Haar points of the chunk's disjoint windows and exact distances. The chunk needs
+    a halo of the query's length less one."""
+
+    def eval(self, start_pos: int, own: int, values: list, query: list, w: int, eps2: float) -> Iterator[tuple]:
+        x, q, spec = np.array(values, np.int64), np.array(query, np.int64), FeatureSpec("haar", w)
+        p = pieces_ddm(len(q), w)
+        if len(x) < len(q):
+            return
+        at = np.arange(0, len(x) - w + 1, w)
+        points, probes = window_features(x, at, spec), window_features(q, np.arange(len(q) - w + 1), spec)
+        weights = np.array(spec.weights())
+        near = (weights * (points[:, None, :] - probes[None, :, :]) ** 2).sum(2) * p <= eps2 * spec.scale
+        window, shift = np.nonzero(near)
+        offs = np.unique(at[window] - shift)
+        for o in offs[(offs >= 0) & (offs < min(own, len(x) - len(q) + 1))].tolist():
+            d2 = int(((x[o : o + len(q)] - q) ** 2).sum())
+            if d2 <= eps2:
+                yield start_pos + o, d2
+
+
 @F.pandas_udf(DoubleType())
 def window_energy(v: pd.Series) -> float:
     """Sum of squares of a group's values, as an aggregate."""

@@ -3,10 +3,11 @@
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from undertow.functions.features import FeatureSpec
+from undertow.functions.features import FeatureSpec, window_features
+from undertow.operators.index import axis_ranges, build_sliding_point_index, over_chunks
+from undertow.sources.chunks import Sequences, chunks
 
 
 def fixed_ends(n: int, m: int) -> np.ndarray:
@@ -34,30 +35,25 @@ def greedy_ends(points: np.ndarray, eps_hat: float, lo: np.ndarray, hi: np.ndarr
     return np.array([*ends, len(scaled)])
 
 
-def one_box(n: int) -> np.ndarray:
-    return np.array([n])
-
-
 def query_runs(n: int, count: int) -> np.ndarray:
     """Ends of ``count`` runs of about equal size."""
     return fixed_ends(n, -(-n // count))
 
 
-def tune_eps_hat(seqs: DataFrame, spec: FeatureSpec, target: float, low: float = 1e-3, high: float = 64.0, steps: int = 12, most_points: int = 100_000) -> float:
-    """The estimated tolerance at which greedy runs hold ``target`` points on average, by bisection on the trail of
-    the sequence that comes first, its first ``most_points`` points (a bounded sample for tuning only)."""
-    from undertow.functions.features import window_features
-    from undertow.operators.index import axis_ranges, build_sliding_point_index
-    from undertow.sources.chunks import CHUNK
-
+def tune_eps_hat(seqs: Sequences, spec: FeatureSpec, target: float, low: float = 1e-3, high: float = 64.0, rounds: int = 3, width: int = 7) -> float:
+    """The estimated tolerance at which greedy runs hold ``target`` points on average over all chunks. Each round tries
+    ``width`` tolerances in one pass over the data and brings home one sum for each."""
     lo, hi = axis_ranges(build_sliding_point_index(seqs, spec), spec)
-    sid = seqs.agg(F.min("sid")).first()[0]
-    rows = seqs.where((F.col("sid") == sid) & (F.col("pos") < most_points + spec.w)).select("pos", "iv").collect()
-    values = np.array([v for _, v in sorted(map(tuple, rows))], np.int64)
-    points = window_features(values, np.arange(max(0, len(values) - spec.w + 1)), spec)
-    parts = [points[i : i + CHUNK] for i in range(0, len(points), CHUNK)]
-    for _ in range(steps):
-        mid = (low * high) ** 0.5
-        runs = sum(len(greedy_ends(p, mid, lo, hi)) for p in parts)
-        low, high = (mid, high) if len(points) / max(1, runs) < target else (low, mid)
+    for _ in range(rounds):
+        tried = np.geomspace(low, high, width + 2)[1:-1].tolist()
+
+        def runs(sid: str, start: int, own: int, values: np.ndarray, tried: list[float] = tried) -> dict[str, np.ndarray]:
+            points = window_features(values, np.arange(max(0, min(own, len(values) - spec.w + 1))), spec)
+            ends = [len(greedy_ends(points, e, lo, hi)) if len(points) else 0 for e in tried]
+            return {"e": np.arange(len(tried)), "runs": np.array(ends), "points": np.full(len(tried), len(points))}
+
+        counted = over_chunks(chunks(seqs, spec.w - 1), "e bigint, runs bigint, points bigint", runs)
+        mean = {r["e"]: r["points"] / max(1, r["runs"]) for r in counted.groupBy("e").agg(F.sum("runs").alias("runs"), F.sum("points").alias("points")).collect()}
+        small = [e for i, e in enumerate(tried) if mean.get(i, 0.0) < target]
+        low, high = max([low, *small]), min([high, *[e for e in tried if e not in small]])
     return (low * high) ** 0.5

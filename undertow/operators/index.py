@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from undertow.functions.features import FeatureSpec, window_features
-from undertow.sources.chunks import CHUNK, chunks
+from undertow.sources.chunks import CHUNK, Sequences, chunks, entries_of
 
 Make = Callable[[str, int, int, np.ndarray], tuple[dict[str, np.ndarray], int]]
 
@@ -40,7 +40,7 @@ def _multiple(w: int) -> int:
     return w * max(1, CHUNK // w)
 
 
-def build_point_index(seqs: DataFrame, spec: FeatureSpec, value: str = "iv") -> DataFrame:
+def build_point_index(seqs: Sequences, spec: FeatureSpec, value: str = "iv") -> DataFrame:
     """``sid, dw_off, f0...``: a point for each whole disjoint window; tails shorter than a window are dropped."""
 
     def make(sid: str, start: int, own: int, values: np.ndarray) -> dict[str, np.ndarray]:
@@ -50,7 +50,7 @@ def build_point_index(seqs: DataFrame, spec: FeatureSpec, value: str = "iv") ->
     return over_chunks(chunks(seqs, 0, _multiple(spec.w), value), f"sid string, dw_off bigint, {_columns(spec)}", make)
 
 
-def build_sliding_point_index(seqs: DataFrame, spec: FeatureSpec, value: str = "iv") -> DataFrame:
+def build_sliding_point_index(seqs: Sequences, spec: FeatureSpec, value: str = "iv") -> DataFrame:
     """``sid, off, f0...``: a point for the window at every position."""
 
     def make(sid: str, start: int, own: int, values: np.ndarray) -> dict[str, np.ndarray]:
@@ -67,7 +67,7 @@ def axis_ranges(points: DataFrame, spec: FeatureSpec) -> tuple[np.ndarray, np.nd
     return x[: spec.size], x[spec.size :]
 
 
-def build_box_index(seqs: DataFrame, spec: FeatureSpec, fixed: int | None = None, eps_hat: float | None = None, value: str = "iv") -> DataFrame:
+def build_box_index(seqs: Sequences, spec: FeatureSpec, fixed: int | None = None, eps_hat: float | None = None, value: str = "iv") -> DataFrame:
     """``sid, start_off, end_off, lo0..., hi0...``: boxes of consecutive sliding windows, ``fixed`` points each or
     grown while the estimated cost falls for a tolerance ``eps_hat`` in axes scaled to [0, 1). Each chunk begins a
     box of its own, which keeps every window in one box and costs a box a chunk at most."""
@@ -102,13 +102,13 @@ def build_whole_index(vectors: DataFrame, spec: FeatureSpec, key: str, value: st
     return vectors.where(F.size(value) == spec.w).select(key, *cols)
 
 
-def append_windows(index: DataFrame, seqs: DataFrame, spec: FeatureSpec, from_pos: int) -> DataFrame:
+def append_windows(index: DataFrame, seqs: Sequences, spec: FeatureSpec, from_pos: int) -> DataFrame:
     """``index`` and the points of the windows that begin at ``from_pos`` or later and are now complete. ``from_pos``
     begins a window; earlier entries need not be given again."""
     if (from_pos - 1) % spec.w:
         raise ValueError("new windows begin at a multiple of the window size")
     ahead = from_pos - 1
-    fresh = build_point_index(seqs.where(F.col("pos") > ahead).withColumn("pos", F.col("pos") - ahead), spec)
+    fresh = build_point_index(entries_of(seqs).where(F.col("pos") > ahead).withColumn("pos", F.col("pos") - ahead), spec)
     return index.unionByName(fresh.withColumn("dw_off", F.col("dw_off") + ahead))
 
 
@@ -117,11 +117,11 @@ def cluster_index(index: DataFrame, spec: FeatureSpec, layout: str = "str", part
     skip most of them: ``str`` (tiles of the first axis, then the second), ``zorder`` (interleaved bits of the
     first three) or ``grid`` (cells of the first two)."""
     n = partitions or int(index.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    if layout == "str":
+        return index.repartitionByRange(n, "f0", "f1").sortWithinPartitions("f0", "f1")
     lo, hi = axis_ranges(index, spec)
     span = np.where(hi > lo, hi - lo, 1.0)
     at = lambda i, cells: F.least(F.lit(cells - 1), F.floor((F.col(spec.names[i]) - float(lo[i])) / float(span[i]) * cells)).cast("int")
-    if layout == "str":
-        return index.repartitionByRange(n, "f0", "f1").sortWithinPartitions("f0", "f1")
     if layout == "grid":
         return index.withColumn("__c", at(0, 64) * 64 + at(1, 64)).repartitionByRange(n, "__c").sortWithinPartitions("__c", "f2").drop("__c")
     if layout == "zorder":
@@ -146,15 +146,23 @@ def pack_nodes(index: DataFrame, spec: FeatureSpec, page: int = 4096) -> DataFra
     n = index.count()
     tiles = max(1, round((n / leaf) ** 0.5))
     a, b = first[0], first[min(1, spec.size - 1)]
-    # Tiles of the first axis by quantiles, so that no task sorts all of it.
+    # Tiles of the first axis by quantiles, so that no task sorts all of it; sorted, tiles - 1 numbers.
     cuts = index.agg(F.percentile_approx(a, [i / tiles for i in range(1, tiles)] or [0.5], 10_000)).first()[0] or []
-    tile = sum((F.when(a > F.lit(c), 1).otherwise(0) for c in sorted(set(cuts))), F.lit(0))
+    edges, axis = np.array(sorted(set(cuts))), "f0" if point else "lo0"
+
+    def tiled(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for x in batches:
+            yield pa.RecordBatch.from_arrays([*x.columns, pa.array(np.searchsorted(edges, x[axis].to_numpy()), pa.int64())], [*x.schema.names, "tile"])
+
     order = Window.partitionBy("tile").orderBy(b, a, "sid", key)
-    rows = index.withColumn("tile", tile).withColumn("r", F.row_number().over(order) - 1)
+    rows = index.mapInArrow(tiled, ", ".join(f"`{n}` {t}" for n, t in [*index.dtypes, ("tile", "bigint")])).withColumn("r", F.row_number().over(order) - 1)
     placed = rows.withColumn("slot", F.floor(F.col("r") / leaf))
     boxes = placed.groupBy("tile", "slot").agg(*[F.min(c).alias(f"lo{i}") for i, c in enumerate(first)], *[F.max(c).alias(f"hi{i}") for i, c in enumerate(last)], F.count("*").alias("entries"))
     names = [f"{s}{i}" for s in ("lo", "hi") for i in range(spec.size)]
-    level = boxes.withColumn("node", F.row_number().over(Window.partitionBy(F.lit(0)).orderBy("tile", "slot")) - 1)
+    # A tile's nodes follow those of the tiles before it: a row for each tile is summed, not one for each node.
+    count = placed.groupBy("tile").agg((F.max("slot") + 1).alias("nodes"))
+    ahead = Window.partitionBy(F.lit(0)).orderBy("tile").rowsBetween(Window.unboundedPreceding, -1)
+    level = boxes.join(count.select("tile", F.coalesce(F.sum("nodes").over(ahead), F.lit(0)).alias("before")), "tile").withColumn("node", F.col("before") + F.col("slot"))
     level = level.select(F.lit(0).alias("level"), F.col("node").cast("bigint"), *names, "entries")
     out, depth, count = level, 0, level.count()
     while count > 1:

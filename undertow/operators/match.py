@@ -8,20 +8,25 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import reduce
+from operator import and_, or_
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from undertow.functions.bounds import pieces_ddm, pieces_sdm, slack
 from undertow.functions.features import FeatureSpec, box_d2, feature_d2, window_features
-from undertow.sources.chunks import CHUNK, chunks, lengths
+from undertow.session import materialise
+from undertow.sources.chunks import CHUNK, MOST_KEYS, Sequences, Store, chunks, lengths, value_type
 
 #: Entries of all queries of a set together; beyond this, match the set in parts.
 MOST_ENTRIES = 5_000_000
 #: Probe points that are broadcast; more are joined by a shuffle.
 MOST_BROADCAST = 200_000
+#: Ranges that a box probe puts into the index's scan.
+MOST_BOUNDS = 64
 
 
 @dataclass
@@ -41,6 +46,22 @@ class QuerySet:
         values = {q: np.array([v for _, v in sorted(x)]) for q, x in sorted(by.items())}
         return cls(values, eps2 if isinstance(eps2, dict) else dict.fromkeys(values, eps2))
 
+    def parts(self, most: int = MOST_ENTRIES) -> Iterator[QuerySet]:
+        """The queries in sets of at most ``most`` entries each, one query at least: whatever a set is matched with
+        can be done part by part, and the results united."""
+        mine, total = [], 0
+        for qid, v in self.values.items():
+            if mine and total + len(v) > most:
+                yield self.only(mine)
+                mine, total = [], 0
+            mine.append(qid)
+            total += len(v)
+        if mine:
+            yield self.only(mine)
+
+    def only(self, qids: list[str]) -> QuerySet:
+        return QuerySet({q: self.values[q] for q in qids}, {q: self.eps2[q] for q in qids})
+
     @property
     def longest(self) -> int:
         return max((len(v) for v in self.values.values()), default=1)
@@ -98,24 +119,52 @@ def probe_points(index: DataFrame, spec: FeatureSpec, queries: QuerySet, method:
     return hits.select("qid", "i", "sid", F.col(key).alias("at"), "shift", near.alias("near"), "lim")
 
 
-def _bounds_of(spec: FeatureSpec, rows: list, boxes: int) -> list[tuple[str, int, int, float, np.ndarray, np.ndarray, list]]:
-    """Boxes over each query's windows, at most ``boxes`` for a query, with the member rows."""
-    from undertow.operators.boxes import query_runs
+#: How a query's windows are put into boxes: a number of equal runs, ``("points", m)`` for m windows each, or
+#: ``("greedy", e)`` for runs that grow while the estimated cost falls at a tolerance e.
+Boxing = int | tuple[str, float]
+
+
+def _bounds_of(spec: FeatureSpec, rows: list, boxing: Boxing) -> list[tuple[str, int, int, float, np.ndarray, np.ndarray, list]]:
+    """Boxes over each query's windows, with the member rows. Axes are scaled by the query's own windows."""
+    from undertow.operators.boxes import fixed_ends, greedy_ends, query_runs
 
     by: dict[str, list] = {}
     for r in rows:
         by.setdefault(r[0], []).append(r)
     out = []
     for qid, mine in by.items():
-        lo = 0
-        for b, hi in enumerate(query_runs(len(mine), boxes)):
+        points = np.array([r[5] for r in mine], float)
+        if isinstance(boxing, int):
+            ends = query_runs(len(mine), boxing)
+        elif boxing[0] == "points":
+            ends = fixed_ends(len(mine), int(boxing[1]))
+        elif boxing[0] == "greedy":
+            ends = greedy_ends(points, boxing[1], points.min(0), points.max(0))
+        else:
+            raise ValueError(f"no boxing {boxing}")
+        for b, (lo, hi) in enumerate(zip([0, *ends[:-1]], ends, strict=True)):
             pts = np.array([r[5] for r in mine[lo:hi]])
             out.append((qid, b, mine[0][3], mine[0][4], pts.min(0), pts.max(0), mine[lo:hi]))
-            lo = hi
     return out
 
 
-def probe_boxes(index: DataFrame, spec: FeatureSpec, queries: QuerySet, boxes: int = 1, key: str = "dw_off", most_norm: float = 0.0) -> tuple[DataFrame, DataFrame]:
+def _scan_bounds(spec: FeatureSpec, made: list) -> Column:
+    """Bounds on the index columns outside which no box reaches: one range on each axis for each box, or for each group
+    of neighbouring boxes where there are more than ``MOST_BOUNDS``."""
+    grown = []
+    for _, _, factor, limit, lo, hi, _ in made:
+        r = np.array([_axis_radius(spec, factor, limit, n) for n in range(spec.size)])
+        grown.append((np.asarray(lo, float) - r, np.asarray(hi, float) + r))
+    if not grown:
+        return F.lit(False)
+    each = -(-len(grown) // MOST_BOUNDS)
+    ranges = [(np.min([g[0] for g in grown[i : i + each]], axis=0), np.max([g[1] for g in grown[i : i + each]], axis=0)) for i in range(0, len(grown), each)]
+    bound = (lambda v, up: int(np.ceil(v) if up else np.floor(v))) if spec.exact else (lambda v, up: float(v))
+    boxes = [reduce(and_, [F.col(n).between(bound(a, False), bound(b, True)) for n, a, b in zip(spec.names, lo, hi, strict=True)]) for lo, hi in ranges]
+    return reduce(or_, boxes)
+
+
+def probe_boxes(index: DataFrame, spec: FeatureSpec, queries: QuerySet, boxes: Boxing = 1, key: str = "dw_off", most_norm: float = 0.0) -> tuple[DataFrame, DataFrame]:
     """Two DataFrames for a point index: ``qid, box_id, sid, at, f*`` (points within reach of a query's box) and the
     candidates among them after index-level filtering, as ``probe_points`` gives them.
 
@@ -126,20 +175,13 @@ def probe_boxes(index: DataFrame, spec: FeatureSpec, queries: QuerySet, boxes: i
     rows = _probe_rows(spec, queries, "ddm", most_norm)
     made = _bounds_of(spec, rows, boxes)
     cast = int if spec.exact else float
-    scan = F.lit(False)
-    for _, _, factor, limit, lo, hi, _ in made:
-        inside = F.lit(True)
-        for n, name in enumerate(spec.names):
-            r = _axis_radius(spec, factor, limit, n)
-            a, b = float(lo[n]) - r, float(hi[n]) + r
-            bounds = (int(np.floor(a)), int(np.ceil(b))) if spec.exact else (a, b)
-            inside = inside & F.col(name).between(*bounds)
-        scan = scan | inside
+    scan = _scan_bounds(spec, made)
     box_rows = [(q, b, f, cast(lim), *map(cast, lo), *map(cast, hi)) for q, b, f, lim, lo, hi, _ in made]
     schema = f"qid string, box_id int, factor bigint, lim {spec.type}, " + ", ".join(f"{s}{n} {spec.type}" for s in ("lo", "hi") for n in range(spec.size))
     bounds = spark.createDataFrame(box_rows, schema)
     gap = box_d2(spec, [F.col(n) for n in spec.names], [F.col(f"lo{n}") for n in range(spec.size)], [F.col(f"hi{n}") for n in range(spec.size)])
-    hits = index.where(scan).join(F.broadcast(bounds), F.col("factor") * gap <= F.col("lim")).select("qid", "box_id", "sid", F.col(key).alias("at"), *spec.names)
+    bounds = F.broadcast(bounds) if len(box_rows) <= MOST_BROADCAST else bounds
+    hits = index.where(scan).join(bounds, F.col("factor") * gap <= F.col("lim")).select("qid", "box_id", "sid", F.col(key).alias("at"), *spec.names)
     member_schema = f"qid string, box_id int, i int, shift bigint, factor bigint, lim {spec.type}, " + ", ".join(f"q{n} {spec.type}" for n in range(spec.size))
     members = spark.createDataFrame([(q, b, i, s, f, cast(lim), *map(cast, x)) for q, b, _, _, _, _, mine in made for _, i, s, f, lim, x in mine], member_schema)
     return hits, index_level_filter(hits, members, spec)
@@ -193,17 +235,25 @@ def distinct_candidates(cands: DataFrame) -> DataFrame:
     return cands.select("qid", "sid", "off").distinct()
 
 
-def verify(cands: DataFrame, seqs: DataFrame, queries: QuerySet, value: str = "iv", early: bool = False) -> DataFrame:
+def verify(cands: DataFrame, seqs: Sequences, queries: QuerySet, value: str = "iv", early: bool = False, join: str | None = None) -> DataFrame:
     """``qid, sid, off, d2``: the candidates whose exact squared distance is within the query's tolerance.
 
-    Candidates are gathered by the chunk that they begin in (a chunk has a bounded number of slices), and only
-    those chunks are read; one pass over a chunk's array serves all its candidates. ``early`` stops summing a
-    slice once it exceeds the tolerance.
+    Candidates are gathered by the chunk that they begin in (a chunk has a bounded number of slices); one pass over a
+    chunk's array serves all its candidates. Of a ``Store`` the distinct chunks with candidates are found first:
+    up to ``MOST_KEYS`` of them become literals of the scan, which then skips row groups without any; more are
+    joined. ``early`` stops summing a slice once it exceeds the tolerance. ``join`` names the join of chunks and
+    candidates where Spark should not choose: ``merge``, ``shuffle_hash`` or ``broadcast``.
     """
     at = F.floor((F.col("off") - 1) / CHUNK)
     grouped = distinct_candidates(cands).groupBy("sid", at.alias("chunk_no")).agg(F.collect_list(F.struct("qid", "off")).alias("c"))
-    joined = chunks(seqs, queries.longest - 1, CHUNK, value).join(grouped, ["sid", "chunk_no"])
-    kind = "double" if dict(seqs.dtypes)[value] == "double" else "bigint"
+    data = chunks(seqs, queries.longest - 1, CHUNK, value)
+    if isinstance(seqs, Store):
+        grouped = materialise(grouped, "candidates")
+        keys = grouped.select("sid", "chunk_no").limit(MOST_KEYS + 1).collect()
+        if len(keys) <= MOST_KEYS:
+            data = data.where(F.col("chunk_no").isin([k for _, k in keys]) & F.col("sid").isin([s for s, _ in keys]))
+    joined = data.join(grouped.hint(join) if join else grouped, ["sid", "chunk_no"])
+    kind = value_type(seqs, value)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -239,10 +289,10 @@ def _squared(slices: np.ndarray, q: np.ndarray, stop: float | None) -> np.ndarra
     return total
 
 
-def scan_distances(seqs: DataFrame, queries: QuerySet, within: bool = True, nearest: int | None = None, value: str = "iv") -> DataFrame:
+def scan_distances(seqs: Sequences, queries: QuerySet, within: bool = True, nearest: int | None = None, value: str = "iv") -> DataFrame:
     """The exact scan: ``qid, sid, off, d2`` of all slices within each query's tolerance, or of all slices
     (``within`` False), or of each chunk's ``nearest`` slices for each query."""
-    kind = "double" if dict(seqs.dtypes)[value] == "double" else "bigint"
+    kind = value_type(seqs, value)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -264,11 +314,11 @@ def scan_distances(seqs: DataFrame, queries: QuerySet, within: bool = True, near
     return chunks(seqs, queries.longest - 1, CHUNK, value).select("sid", "start_pos", "own", "values").mapInArrow(run, f"qid string, sid string, off bigint, d2 {kind}")
 
 
-def match_scan(seqs: DataFrame, queries: QuerySet, value: str = "iv") -> DataFrame:
+def match_scan(seqs: Sequences, queries: QuerySet, value: str = "iv") -> DataFrame:
     return scan_distances(seqs, queries, True, None, value)
 
 
-def topk_scan(seqs: DataFrame, queries: QuerySet, k: int) -> DataFrame:
+def topk_scan(seqs: Sequences, queries: QuerySet, k: int) -> DataFrame:
     """Each query's ``k`` nearest slices; ties go to the smaller (sid, off). Chunks send k rows each."""
     from pyspark.sql import Window
 
@@ -277,26 +327,17 @@ def topk_scan(seqs: DataFrame, queries: QuerySet, k: int) -> DataFrame:
     return near.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
 
 
-def most_norm(index_source: DataFrame, spec: FeatureSpec, queries: QuerySet, value: str = "iv") -> float:
-    """The largest norm of any window of data or queries, for the slack; 0 where features are exact."""
+def most_norm(seqs: Sequences, spec: FeatureSpec, queries: QuerySet, value: str = "iv") -> float:
+    """A bound on the norm of any window of data or queries, for the slack; 0 where features are exact. A store has
+    the largest absolute value; of entries it is one more aggregate."""
     if spec.exact:
         return 0.0
+    data = seqs.most if isinstance(seqs, Store) else seqs.agg(F.max(F.abs(value).cast("double"))).first()[0] or 0.0
+    own = max((float(np.abs(q).max()) for q in queries.values.values()), default=0.0)
+    return max(data, own) * spec.w**0.5 * (1 + 1e-9)
 
-    def make(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            tops = []
-            for x in b["values"]:
-                v = x.values.to_numpy(zero_copy_only=False).astype(float)
-                s = np.concatenate([[0], np.cumsum(v * v)])
-                tops.append(float((s[spec.w :] - s[: -spec.w]).max()) if len(v) >= spec.w else 0.0)
-            yield pa.RecordBatch.from_arrays([pa.array(tops, pa.float64())], ["n2"])
 
-    data = chunks(index_source, spec.w - 1, CHUNK, value).select("values").mapInArrow(make, "n2 double").agg(F.max("n2")).first()[0] or 0.0
-    own = max((float((np.convolve(q.astype(float) ** 2, np.ones(spec.w), "valid")).max()) for q in queries.values.values() if len(q) >= spec.w), default=0.0)
-    return max(data, own) ** 0.5 * (1 + 1e-9)
-
-
-def ddm_candidates(seqs: DataFrame, index: DataFrame, queries: QuerySet, spec: FeatureSpec, boxes: int | None = None, per_offset_p: bool = False) -> DataFrame:
+def ddm_candidates(seqs: Sequences, index: DataFrame, queries: QuerySet, spec: FeatureSpec, boxes: Boxing | None = None, per_offset_p: bool = False) -> DataFrame:
     """Candidates of the disjoint-data matcher: point probes, or with ``boxes`` box probes with index-level filter;
     ``per_offset_p`` as ``per_offset`` of ``to_candidates``."""
     norm = most_norm(seqs, spec, queries)
@@ -307,11 +348,11 @@ def ddm_candidates(seqs: DataFrame, index: DataFrame, queries: QuerySet, spec: F
     return to_candidates(hits, lengths(seqs), queries, spec if per_offset_p else None)
 
 
-def match_ddm(seqs: DataFrame, index: DataFrame, queries: QuerySet, spec: FeatureSpec, boxes: int | None = None, early: bool = False) -> DataFrame:
+def match_ddm(seqs: Sequences, index: DataFrame, queries: QuerySet, spec: FeatureSpec, boxes: Boxing | None = None, early: bool = False) -> DataFrame:
     return verify(ddm_candidates(seqs, index, queries, spec, boxes), seqs, queries, early=early)
 
 
-def sdm_candidates(seqs: DataFrame, index: DataFrame, queries: QuerySet, spec: FeatureSpec, store: str = "boxes") -> DataFrame:
+def sdm_candidates(seqs: Sequences, index: DataFrame, queries: QuerySet, spec: FeatureSpec, store: str = "boxes") -> DataFrame:
     """Candidates of the sliding-data matcher from a box index or an index of all sliding points."""
     norm = most_norm(seqs, spec, queries)
     if store == "boxes":
@@ -321,13 +362,30 @@ def sdm_candidates(seqs: DataFrame, index: DataFrame, queries: QuerySet, spec: F
     return to_candidates(hits, lengths(seqs), queries)
 
 
-def match_sdm(seqs: DataFrame, index: DataFrame, queries: QuerySet, spec: FeatureSpec, store: str = "boxes") -> DataFrame:
+def match_sdm(seqs: Sequences, index: DataFrame, queries: QuerySet, spec: FeatureSpec, store: str = "boxes") -> DataFrame:
     return verify(sdm_candidates(seqs, index, queries, spec, store), seqs, queries)
 
 
+def exact_pieces(seqs: Sequences, queries: QuerySet, w: int) -> DataFrame:
+    """``qid, sid, off``: slices of which one of the query's disjoint windows of ``w`` entries is within the window
+    tolerance by its exact distance. The sliding-data matcher's candidates if features lost nothing."""
+    spark = seqs.sparkSession
+    values, eps2, places = {}, {}, []
+    for qid, v in queries.values.items():
+        p = pieces_sdm(len(v), w)
+        for k in range(p):
+            name = f"{qid}/{k}"
+            values[name], eps2[name] = v[k * w : (k + 1) * w], queries.eps2[qid] / p
+            places.append((name, qid, k + 1, k * w))
+    named = F.broadcast(spark.createDataFrame(places, "piece string, qid string, i int, shift bigint"))  # a row for each piece
+    hits = match_scan(seqs, QuerySet(values, eps2)).withColumnRenamed("qid", "piece").join(named, "piece")
+    return distinct_candidates(to_candidates(hits.select("qid", "i", "sid", F.col("off").alias("at"), "shift"), lengths(seqs), queries))
+
+
 def match_whole(vectors: DataFrame, queries: DataFrame, eps: float, spec: FeatureSpec, key: str, value: str) -> DataFrame:
     """``qid, key, d``: whole sequences within ``eps`` of each query of ``queries (qid, value)``, through feature
-    points and the full tolerance. Queries are a stated set, broadcast."""
+    points and the full tolerance. Points meet in cells of the first axis as wide as the tolerance; Spark broadcasts
+    the queries while they are small."""
     from undertow.functions.columns import l2
     from undertow.operators.index import build_whole_index
 
@@ -335,7 +393,10 @@ def match_whole(vectors: DataFrame, queries: DataFrame, eps: float, spec: Featur
     probes = build_whole_index(queries.withColumnRenamed(value, "__q"), spec, "qid", "__q").toDF("qid", *[f"q{i}" for i in range(spec.size)])
     near = feature_d2(spec, [F.col(n) for n in spec.names], [F.col(f"q{n}") for n in range(spec.size)])
     tolerance = (eps + 1e-6) ** 2 * spec.scale
-    hits = points.join(F.broadcast(probes), near <= tolerance).select("qid", key)
-    full = hits.join(vectors.select(key, value), key).join(F.broadcast(queries.select("qid", F.col(value).alias("__q"))), "qid")
+    width = max(1e-9, (tolerance / spec.weights()[0]) ** 0.5 * (1 + 1e-9))
+    cell = F.floor(F.col("q0") / width)
+    probes = probes.withColumn("cell", F.explode(F.array(cell - 1, cell, cell + 1)))
+    hits = points.withColumn("cell", F.floor(F.col("f0") / width)).join(probes, "cell").where(near <= tolerance).select("qid", key)
+    full = hits.join(vectors.select(key, value), key).join(queries.select("qid", F.col(value).alias("__q")), "qid")
     double = lambda c: F.transform(c, lambda x: x.cast("double"))
     return full.withColumn("d", l2(double(F.col(value)), double(F.col("__q")))).where(F.col("d") <= eps).select("qid", key, "d")

@@ -2,11 +2,17 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from undertow.operators.match import QuerySet, scan_distances, topk_scan
-from undertow.sources.chunks import lengths
+from undertow.session import materialise
+from undertow.sources.chunks import Sequences, entries_of, lengths
+
+
+#: Ranks up to which each chunk's nearest slices settle a tolerance; beyond, distances are ranked by value ranges.
+TOP = 2000
+RANGES = 256
 
 
 def query_offset(n: int, j: int, length: int) -> int:
@@ -14,7 +20,7 @@ def query_offset(n: int, j: int, length: int) -> int:
     return 1 + (j * (n // 10) + 31 * length) % n
 
 
-def draw_queries(seqs: DataFrame, length: int, js: tuple[int, ...] = tuple(range(10)), sid: str | None = None) -> QuerySet:
+def draw_queries(seqs: Sequences, length: int, js: tuple[int, ...] = tuple(range(10)), sid: str | None = None) -> QuerySet:
     """Slices of the longest sequence (ties: the smallest sid), or of ``sid``; tolerances are 0 until set."""
     sizes = lengths(seqs)
     row = (sizes.where(F.col("sid") == sid) if sid is not None else sizes.orderBy(F.col("n").desc(), "sid")).first()
@@ -22,11 +28,11 @@ def draw_queries(seqs: DataFrame, length: int, js: tuple[int, ...] = tuple(range
     starts = [(f"{length}-{j}", query_offset(n, j, length)) for j in js]
     offsets = seqs.sparkSession.createDataFrame(starts, "qid string, o bigint")
     inside = (F.col("pos") >= F.col("o")) & (F.col("pos") < F.col("o") + length)
-    mine = seqs.where(F.col("sid") == row["sid"]).join(F.broadcast(offsets), inside)
+    mine = entries_of(seqs).where(F.col("sid") == row["sid"]).join(F.broadcast(offsets), inside)
     return QuerySet.collect(mine.select("qid", (F.col("pos") - F.col("o") + 1).alias("k"), "iv"), 0)
 
 
-def slices(seqs: DataFrame, length: int) -> int:
+def slices(seqs: Sequences, length: int) -> int:
     """How many slices of ``length`` there are."""
     return lengths(seqs).agg(F.coalesce(F.sum(F.greatest(F.col("n") - length + 1, F.lit(0))), F.lit(0))).first()[0]
 
@@ -36,25 +42,39 @@ def rank_of(selectivity: float, n: int) -> int:
     return max(1, int(selectivity * n + 0.5))
 
 
-def exact_eps2(seqs: DataFrame, queries: QuerySet, selectivity: float) -> QuerySet:
+def exact_eps2(seqs: Sequences, queries: QuerySet, selectivity: float) -> QuerySet:
     """The queries with the exact k-th smallest squared distance each, k the selectivity's share of all slices."""
     return exact_eps2_many(seqs, queries, [selectivity])[0]
 
 
-def exact_eps2_many(seqs: DataFrame, queries: QuerySet, selectivities: list[float]) -> list[QuerySet]:
+def exact_eps2_many(seqs: Sequences, queries: QuerySet, selectivities: list[float]) -> list[QuerySet]:
     length = queries.longest
     n = slices(seqs, length)
     ks = [rank_of(s, n) for s in selectivities]
-    if max(ks) <= 2000:
+    if max(ks) <= TOP:
         ranked = topk_scan(seqs, queries, max(ks))
+        found = {(r["qid"], r["rank"]): r["d2"] for r in ranked.where(F.col("rank").isin(ks)).select("qid", "rank", "d2").collect()}
     else:
-        order = Window.partitionBy("qid").orderBy("d2", "sid", "off")
-        ranked = scan_distances(seqs, queries, False).withColumn("rank", F.row_number().over(order))
-    found = {(r["qid"], r["rank"]): r["d2"] for r in ranked.where(F.col("rank").isin(ks)).select("qid", "rank", "d2").collect()}
+        found = _ranked(seqs, queries, ks)
     return [QuerySet(queries.values, {q: found[q, k] for q in queries.values}) for k in ks]
 
 
-def sampled_eps2(seqs: DataFrame, queries: QuerySet, selectivity: float, accuracy: int = 10_000) -> QuerySet:
+def _ranked(seqs: Sequences, queries: QuerySet, ks: list[int]) -> dict[tuple[str, int], int]:
+    """The k-th smallest distances of each query. Distances are counted by value ranges first, and only the ranges that
+    hold a wanted rank are ordered, so no task sorts all distances of a query."""
+    near = materialise(scan_distances(seqs, queries, False), "distances")
+    cuts = {r["qid"]: sorted(set(r["cuts"])) for r in near.groupBy("qid").agg(F.percentile_approx("d2", [i / RANGES for i in range(1, RANGES)], 10_000).alias("cuts")).collect()}
+    edges = near.sparkSession.createDataFrame([(q, [float(x) for x in c]) for q, c in cuts.items()], "qid string, edges array<double>")
+    placed = near.join(F.broadcast(edges), "qid").withColumn("part", F.size(F.filter("edges", lambda e: e < F.col("d2"))))  # RANGES numbers a query
+    order = Window.partitionBy("qid").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
+    counts = placed.groupBy("qid", "part").agg(F.count("*").alias("n")).withColumn("before", F.coalesce(F.sum("n").over(order), F.lit(0)))
+    holds = F.exists(F.array(*map(F.lit, ks)), lambda k: (k > F.col("before")) & (k <= F.col("before") + F.col("n")))
+    inside = Window.partitionBy("qid", "part").orderBy("d2", "sid", "off")
+    ranked = placed.join(F.broadcast(counts.where(holds)), ["qid", "part"]).withColumn("rank", F.col("before") + F.row_number().over(inside))
+    return {(r["qid"], r["rank"]): r["d2"] for r in ranked.where(F.col("rank").isin(ks)).select("qid", "rank", "d2").collect()}
+
+
+def sampled_eps2(seqs: Sequences, queries: QuerySet, selectivity: float, accuracy: int = 10_000) -> QuerySet:
     """Tolerances from an approximate quantile of the scan's distances, for data too large to rank; its rank is off
     by 1/accuracy at most."""
     rows = scan_distances(seqs, queries, False).groupBy("qid").agg(F.percentile_approx("d2", float(selectivity), accuracy).alias("d2")).collect()

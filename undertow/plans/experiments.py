@@ -10,10 +10,11 @@ from pyspark.sql import functions as F
 from undertow.functions.features import FeatureSpec
 from undertow.operators.boxes import tune_eps_hat
 from undertow.operators.index import build_box_index, build_point_index, pack_nodes
-from undertow.operators.match import ddm_candidates, match_ddm, match_sdm, sdm_candidates, verify
-from undertow.plans.calibrate import draw_queries, exact_eps2_many
-from undertow.plans.metrics import data_pages, index_pages, timed
+from undertow.operators.match import QuerySet, ddm_candidates, match_ddm, match_scan, match_sdm, sdm_candidates, verify
+from undertow.plans.calibrate import draw_queries, exact_eps2_many, rank_of, slices
+from undertow.plans.metrics import candidate_counts, data_pages, degradation, files_bytes, index_pages, timed, transform_counts
 from undertow.session import materialise
+from undertow.sources.chunks import Sequences, write_chunks
 from undertow.sources.sequences import WORKLOADS
 
 W_DDM, W_SDM = 256, 512
@@ -29,10 +30,10 @@ class Case:
     boxing: str  # fixed, tuned or quarter
 
 
-CASES = {"A_fixed": Case("A_fixed", "haar", "fixed"), "A": Case("A", "haar", "tuned"), "B": Case("B", "dft", "tuned"), "B_sym": Case("B_sym", "dft_sym", "tuned"), "C": Case("C", "haar", "quarter")}
+CASES = {"A_fixed": Case("A_fixed", "haar", "fixed"), "A": Case("A", "haar", "tuned"), "B": Case("B", "dft", "tuned"), "B_sym": Case("B_sym", "dft_sym", "tuned"), "C": Case("C", "haar", "quarter"), "C_dft": Case("C_dft", "dft", "quarter")}
 
 
-def indexes(seqs: DataFrame, case: Case, w_ddm: int = W_DDM, w_sdm: int = W_SDM) -> tuple[DataFrame, DataFrame, FeatureSpec, FeatureSpec, dict[str, float]]:
+def indexes(seqs: Sequences, case: Case, w_ddm: int = W_DDM, w_sdm: int = W_SDM) -> tuple[DataFrame, DataFrame, FeatureSpec, FeatureSpec, dict[str, float]]:
     """Both methods' written indexes, their feature maps, and the seconds that each took to build."""
     a, b = FeatureSpec(case.kind, w_ddm), FeatureSpec(case.kind, w_sdm)
     eps_hat = None if case.boxing == "fixed" else 0.25 if case.boxing == "quarter" else tune_eps_hat(seqs, b, w_ddm)
@@ -47,46 +48,112 @@ def indexes(seqs: DataFrame, case: Case, w_ddm: int = W_DDM, w_sdm: int = W_SDM)
     return made["ddm"], made["sdm"], a, b, seconds
 
 
-def compare(spark: SparkSession, sf_dir: str, workload: str, case: str = "A_fixed", lengths: tuple[int, ...] = (512, 768, 1024), shares: tuple[float, ...] = (1e-4, 1e-3, 1e-2, 1e-1), js: tuple[int, ...] = tuple(range(10)), times: bool = False) -> DataFrame:
-    """``workload, case_id, l, s, candidates, pages, seconds`` (baseline over proposed, means over the queries):
-    above 1 the disjoint-data matcher is better. Settings whose tolerance is the self match are left out."""
-    seqs = materialise(WORKLOADS[workload](spark, sf_dir), workload)
+LENGTHS = (512, 768, 1024)
+SHARES = (1e-5, 1e-4, 1e-3, 1e-2, 1e-1)
+TEN = tuple(range(10))
+
+
+def settings(seqs: Sequences, lengths: tuple[int, ...] = LENGTHS, shares: tuple[float, ...] = SHARES, js: tuple[int, ...] = TEN) -> dict[tuple[int, float], QuerySet]:
+    """The queries of each setting (length, selectivity), named ``length-j@selectivity``. Settings that ask for one
+    slice, which is the query itself, are left out."""
+    out = {}
+    for length in lengths:
+        total = slices(seqs, length)
+        mine = [s for s in shares if total > 0 and rank_of(s, total) > 1]
+        if mine:
+            for s, drawn in zip(mine, exact_eps2_many(seqs, draw_queries(seqs, length, js), mine), strict=True):
+                named = {f"{q}@{s:g}": q for q in drawn.values}
+                out[length, s] = QuerySet({n: drawn.values[q] for n, q in named.items()}, {n: drawn.eps2[q] for n, q in named.items()})
+    return out
+
+
+def together(sets: dict[tuple[int, float], QuerySet]) -> QuerySet:
+    """All settings as one query set, so that a method answers them in one job."""
+    values, eps2 = {}, {}
+    for q in sets.values():
+        values |= q.values
+        eps2 |= q.eps2
+    return QuerySet(values, eps2)
+
+
+def costs(seqs: Sequences, sets: dict[tuple[int, float], QuerySet], point: DataFrame, box: DataFrame, a: FeatureSpec, b: FeatureSpec, index_nodes: bool = True) -> DataFrame:
+    """``qid, l, s, ddm_raw, ddm, ddm_data, ddm_index, sdm_...``: raw and distinct candidates, data pages and index
+    pages of both methods for every query."""
+    spark, queries = seqs.sparkSession, together(sets)
+    out = spark.createDataFrame([(q, length, s) for (length, s), x in sets.items() for q in x.values], "qid string, l int, s double")
+    for method, index, spec in (("ddm", point, a), ("sdm", box, b)):
+        cands = ddm_candidates(seqs, index, queries, spec) if method == "ddm" else sdm_candidates(seqs, index, queries, spec)
+        cands = materialise(cands.select("qid", "sid", "off"), "candidates")
+        told = [candidate_counts(cands, queries).toDF("qid", f"{method}_raw", method), data_pages(cands, queries).toDF("qid", f"{method}_data")]
+        if index_nodes:
+            tree = materialise(pack_nodes(index, spec), "tree")
+            told.append(index_pages(tree, spec, queries, method).toDF("qid", f"{method}_index"))
+        for t in told:
+            out = out.join(t, "qid", "left")
+    return out.fillna(0)
+
+
+def compare(spark: SparkSession, sf_dir: str, workloads: tuple[str, ...] = ("balance", "walk", "periodic"), case: str = "A", lengths: tuple[int, ...] = LENGTHS, shares: tuple[float, ...] = SHARES, js: tuple[int, ...] = TEN) -> DataFrame:
+    """``workload, case_id, l, s`` and, as means over the ten queries, the baseline's share of the proposed method's
+    cost: ``raw, candidates, pages``; above 1 the disjoint-data matcher is better. ``share_lost`` and ``times_worse``
+    say how much worse it has become in candidates, both ways."""
+    out = None
+    for workload in workloads:
+        seqs = write_chunks(WORKLOADS[workload](spark, sf_dir))
+        point, box, a, b, _ = indexes(seqs, CASES[case])
+        rows = costs(seqs, settings(seqs, lengths, shares, js), point, box, a, b)
+        means = rows.groupBy("l", "s").agg(*[F.avg(c).alias(c) for c in rows.columns if c not in ("qid", "l", "s")])
+        ratio = lambda x, y: F.col(x) / F.greatest(F.col(y), F.lit(1.0))
+        pages = (F.col("sdm_data") + F.col("sdm_index")) / F.greatest(F.col("ddm_data") + F.col("ddm_index"), F.lit(1.0))
+        mine = means.select(F.lit(workload).alias("workload"), F.lit(case).alias("case_id"), "l", "s", ratio("sdm_raw", "ddm_raw").alias("raw"), ratio("sdm", "ddm").alias("candidates"), pages.alias("pages"))
+        out = mine if out is None else out.unionByName(mine)
+    return out.select("*", *degradation(F.col("candidates")))
+
+
+def race(spark: SparkSession, sf_dir: str, workload: str, case: str = "A", lengths: tuple[int, ...] = LENGTHS, shares: tuple[float, ...] = SHARES, js: tuple[int, ...] = TEN, repeats: int = 1) -> DataFrame:
+    """``workload, case_id, l, s, ddm_point, ddm_box, sdm, scan, ratio``: seconds of each method on the same sequence,
+    queries and tolerances, and the baseline's over the faster form of the proposed. Chunks, indexes and tolerances are
+    written before; one run of each method goes ahead of the clock."""
+    seqs = write_chunks(WORKLOADS[workload](spark, sf_dir))
     point, box, a, b, _ = indexes(seqs, CASES[case])
-    point_tree, box_tree = materialise(pack_nodes(point, a), "tree"), materialise(pack_nodes(box, b), "tree")
+    runs = {
+        "ddm_point": lambda q: match_ddm(seqs, point, q, a),
+        "ddm_box": lambda q: match_ddm(seqs, point, q, a, 1),
+        "sdm": lambda q: match_sdm(seqs, box, q, b),
+        "scan": lambda q: match_scan(seqs, q),
+    }
+    rows, warm = [], False
+    for (length, s), queries in settings(seqs, lengths, shares, js).items():
+        if not warm:
+            for run in runs.values():
+                run(queries).count()
+            warm = True
+        taken = {name: timed(lambda: run(queries), repeats)[0] for name, run in runs.items()}  # noqa: B023
+        rows.append((workload, case, length, s, *taken.values(), taken["sdm"] / min(taken["ddm_point"], taken["ddm_box"])))
+    return spark.createDataFrame(rows, "workload string, case_id string, l int, s double, " + ", ".join(f"{n} double" for n in (*runs, "ratio")))
+
+
+def build_costs(spark: SparkSession, sf_dir: str, workloads: tuple[str, ...] = ("balance", "walk", "periodic"), cases: tuple[str, ...] = ("A", "B", "C")) -> DataFrame:
+    """``workload, case_id``, the seconds of each method's index build and their ratio, the records, the bytes of the
+    written files and their ratio, the feature transforms, and the points of a box on average."""
     rows = []
-    for length in lengths:
-        drawn = draw_queries(seqs, length, js)
-        for s, queries in zip(shares, exact_eps2_many(seqs, drawn, list(shares)), strict=True):
-            if max(queries.eps2.values()) == 0:
-                continue
-            cands = [materialise(c.select("qid", "sid", "off"), "candidates") for c in (ddm_candidates(seqs, point, queries, a), sdm_candidates(seqs, box, queries, b))]
-            count = [c.distinct().count() for c in cands]
-            pages = []
-            for c, tree, spec, method in zip(cands, (point_tree, box_tree), (a, b), ("ddm", "sdm"), strict=True):
-                total = data_pages(c, queries).agg(F.coalesce(F.sum("data_pages"), F.lit(0))).first()[0]
-                pages.append(total + index_pages(tree, spec, queries, method).agg(F.coalesce(F.sum("index_pages"), F.lit(0))).first()[0])
-            seconds = None
-            if times:
-                mine = timed(lambda: match_ddm(seqs, point, queries, a, 1))[0]  # noqa: B023
-                seconds = timed(lambda: match_sdm(seqs, box, queries, b))[0] / mine  # noqa: B023
-            rows.append((workload, case, length, s, count[1] / max(1, count[0]), pages[1] / max(1, pages[0]), seconds))
-    return spark.createDataFrame(rows, "workload string, case_id string, l int, s double, candidates double, pages double, seconds double")
-
-
-def build_costs(spark: SparkSession, sf_dir: str, workload: str, case: str = "A_fixed") -> DataFrame:
-    """``workload, case_id, seconds_ratio, records_ratio, ddm_records, points_per_box``."""
-    seqs = materialise(WORKLOADS[workload](spark, sf_dir), workload)
-    point, box, _, _, seconds = indexes(seqs, CASES[case])
-    n, m = point.count(), box.count()
-    mean = box.agg(F.avg(F.col("end_off") - F.col("start_off") + 1)).first()[0]
-    return spark.createDataFrame([(workload, case, seconds["sdm"] / seconds["ddm"], m / max(1, n), n, mean)], "workload string, case_id string, seconds_ratio double, records_ratio double, ddm_records bigint, points_per_box double")
+    for workload in workloads:
+        seqs = write_chunks(WORKLOADS[workload](spark, sf_dir))
+        build_point_index(seqs, FeatureSpec("haar", W_DDM)).count()  # workers are up before the clock runs
+        for case in cases:
+            point, box, _, _, seconds = indexes(seqs, CASES[case])
+            transforms = transform_counts(seqs, W_DDM, W_SDM).first()
+            mean = box.agg(F.avg(F.col("end_off") - F.col("start_off") + 1)).first()[0]
+            space = [files_bytes(x) for x in (point, box)]
+            rows.append((workload, case, seconds["ddm"], seconds["sdm"], seconds["sdm"] / seconds["ddm"], point.count(), box.count(), *space, space[1] / max(1, space[0]), transforms["ddm"], transforms["sdm"], mean))
+    return spark.createDataFrame(rows, "workload string, case_id string, ddm_seconds double, sdm_seconds double, seconds_ratio double, ddm_records bigint, sdm_records bigint, ddm_bytes bigint, sdm_bytes bigint, bytes_ratio double, ddm_transforms bigint, sdm_transforms bigint, points_per_box double")
 
 
 def box_count_ablation(spark: SparkSession, sf_dir: str, workload: str, counts: tuple[int, ...] = (1, 2, 4, 8), length: int = 1024, share: float = 1e-3) -> DataFrame:
     """``boxes, hits, candidates, seconds`` of box probes with 1 to 8 boxes for each query."""
     from undertow.operators.match import probe_boxes
 
-    seqs = materialise(WORKLOADS[workload](spark, sf_dir), workload)
+    seqs = write_chunks(WORKLOADS[workload](spark, sf_dir))
     spec = FeatureSpec("haar", W_DDM)
     index = materialise(build_point_index(seqs, spec), "index")
     queries = exact_eps2_many(seqs, draw_queries(seqs, length), [share])[0]

@@ -5,12 +5,12 @@ from __future__ import annotations
 import time
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from undertow.functions.features import FeatureSpec, box_d2
-from undertow.operators.match import QuerySet, _probe_rows, distinct_candidates
-from undertow.sources.chunks import lengths
+from undertow.operators.match import MOST_BROADCAST, Boxing, QuerySet, _bounds_of, _probe_rows, distinct_candidates
+from undertow.sources.chunks import Sequences, lengths
 
 #: Entries of 8 bytes on a page of 4096.
 ENTRIES_A_PAGE = 512
@@ -47,26 +47,32 @@ def index_pages(nodes: DataFrame, spec: FeatureSpec, queries: QuerySet, method:
     schema = f"qid string, factor bigint, lim {spec.type}, " + ", ".join(f"q{n} {spec.type}" for n in range(spec.size))
     points = nodes.sparkSession.createDataFrame([(q, f, cast(lim), *map(cast, x)) for q, _, _, f, lim, x in rows], schema)
     gap = box_d2(spec, [F.col(f"q{n}") for n in range(spec.size)], [F.col(f"lo{n}") for n in range(spec.size)], [F.col(f"hi{n}") for n in range(spec.size)])
-    reached = nodes.join(F.broadcast(points), F.col("factor") * gap <= F.col("lim")).select("qid", "level", "node").distinct()
+    points = F.broadcast(points) if len(rows) <= MOST_BROADCAST else points
+    reached = nodes.join(points, F.col("factor") * gap <= F.col("lim")).select("qid", "level", "node").distinct()
     return reached.groupBy("qid").agg(F.count("*").alias("index_pages"))
 
 
-def selectivity(matches: DataFrame, seqs: DataFrame, queries: QuerySet) -> DataFrame:
+def selectivity(matches: DataFrame, seqs: Sequences, queries: QuerySet) -> DataFrame:
     """``qid, matches, selectivity``: matches over all slices of the query's length."""
     found = queries.lengths(seqs.sparkSession).join(matches.groupBy("qid").agg(F.count("*").alias("matches")), "qid", "left").fillna(0)
     total = lengths(seqs).select(F.sum(F.greatest(F.col("n") - queries.longest + 1, F.lit(0))).alias("slices"))
     return found.crossJoin(total).select("qid", "matches", (F.col("matches") / F.col("slices")).alias("selectivity"))
 
 
-def transform_counts(seqs: DataFrame, w_ddm: int, w_sdm: int) -> DataFrame:
+def transform_counts(seqs: Sequences, w_ddm: int, w_sdm: int) -> DataFrame:
     """``ddm, sdm``: feature transforms that each method's index takes."""
     n = lengths(seqs)
     return n.agg(F.sum(F.floor(F.col("n") / w_ddm)).cast("bigint").alias("ddm"), F.sum(F.greatest(F.col("n") - w_sdm + 1, F.lit(0))).cast("bigint").alias("sdm"))
 
 
-def probe_counts(length: int, w_ddm: int, w_sdm: int, boxes: int = 1) -> dict[str, int]:
-    """Range probes of one query by each method."""
-    return {"ddm_point": length - w_ddm + 1, "ddm_box": boxes, "sdm": length // w_sdm}
+def probe_counts(spark: SparkSession, queries: QuerySet, ddm: FeatureSpec, sdm: FeatureSpec, boxes: Boxing = 1) -> DataFrame:
+    """``qid, ddm_point, ddm_box, sdm``: range probes of each query by each method, counted as they are made."""
+    by = {q: [0, 0, 0] for q in queries.values}
+    mine = _probe_rows(ddm, queries, "ddm", 0.0)
+    for k, rows in enumerate((mine, _bounds_of(ddm, mine, boxes), _probe_rows(sdm, queries, "sdm", 0.0))):
+        for r in rows:
+            by[r[0]][k] += 1
+    return spark.createDataFrame([(q, *n) for q, n in by.items()], "qid string, ddm_point bigint, ddm_box bigint, sdm bigint")
 
 
 def timed(action: Callable[[], DataFrame], repeats: int = 1) -> tuple[float, int]:
@@ -79,9 +85,20 @@ def timed(action: Callable[[], DataFrame], repeats: int = 1) -> tuple[float, int
     return sorted(taken)[len(taken) // 2], n
 
 
-def degradation(ratio: float) -> dict[str, float]:
-    """A ratio below 1 (baseline over proposed) in both ways of saying how much worse the proposed is."""
-    return {"share_lost": max(0.0, 1 - ratio), "times_worse": max(1.0, 1 / ratio)}
+def degradation(ratio: Column) -> tuple[Column, Column]:
+    """A ratio (baseline over proposed) in both ways of saying how much worse the proposed is: ``share_lost``, 1 less
+    the ratio, and ``times_worse``, one over it."""
+    return F.greatest(F.lit(0.0), 1 - ratio).alias("share_lost"), F.greatest(F.lit(1.0), 1 / ratio).alias("times_worse")
+
+
+def files_bytes(df: DataFrame) -> int:
+    """Bytes of the files that ``df`` is read from, in whatever store they are."""
+    spark = df.sparkSession
+    total = 0
+    for name in df.inputFiles():
+        path = spark._jvm.org.apache.hadoop.fs.Path(name)
+        total += path.getFileSystem(spark._jsc.hadoopConfiguration()).getFileStatus(path).getLen()
+    return total
 
 
 def tightness(pairs: DataFrame, feature_distance: str = "fd", distance: str = "d") -> DataFrame:

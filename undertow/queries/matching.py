@@ -15,12 +15,13 @@ from undertow.operators import match as mt
 from undertow.plans import experiments, metrics
 from undertow.plans.calibrate import draw_queries, exact_eps2, exact_eps2_many
 from undertow.queries import sql
-from undertow.session import materialise
-from undertow.sources.chunks import chunks, lengths
+from undertow.session import materialise, new_path
+from undertow.sources.chunks import Store, chunks, lengths, open_chunks, write_chunks
 from undertow.sources.sequences import WORKLOADS, word_lengths
-from undertow.sources.tables import read_table
+from undertow.sources.tables import open_index, read_table, write_index
 
-JS = (1, 4, 8)
+#: The ten queries of a setting.
+JS = tuple(range(10))
 SMALL = FeatureSpec("haar", 16)
 PAPER = FeatureSpec("haar", 256)
 WIDE = FeatureSpec("haar", 512)
@@ -39,8 +40,8 @@ def _seq(name: str) -> Query:
     return lambda spark, sf: WORKLOADS[name](spark, sf)
 
 
-def _set(spark: SparkSession, sf: str, seq: str, length: int, share: float | None, js: tuple[int, ...] = JS) -> tuple[DataFrame, mt.QuerySet]:
-    seqs = materialise(WORKLOADS[seq](spark, sf), seq)
+def _set(spark: SparkSession, sf: str, seq: str, length: int, share: float | None, js: tuple[int, ...] = JS) -> tuple[Store, mt.QuerySet]:
+    seqs = write_chunks(WORKLOADS[seq](spark, sf))
     queries = draw_queries(seqs, length, js)
     if share is not None:
         return seqs, exact_eps2(seqs, queries, share)
@@ -128,15 +129,20 @@ def _window_pairs(spark: SparkSession, sf: str, w: int) -> DataFrame:
     return parts.select(F.col("chunk_no").alias("a"), F.col("values").alias("x"), partner).join(other, "b")
 
 
+def _with_distances(pairs: DataFrame, spec: FeatureSpec) -> DataFrame:
+    """``pairs (a, b, x, y)`` with their feature distance ``fd`` and true distance ``d``."""
+    apart = F.zip_with("x", "y", lambda p, q: (p - q).cast("double"))
+    on_axis = [F.aggregate(F.zip_with(apart, F.array(*[F.lit(float(v)) for v in row]), lambda d, v: d * v), F.lit(0.0), lambda s, z: s + z) for row in spec.basis()]
+    squared = sum((w * v * v for w, v in zip(spec.weights()[1:], on_axis[1:], strict=True)), spec.weights()[0] * on_axis[0] * on_axis[0])
+    return pairs.select("a", "b", F.sqrt(squared / spec.scale).alias("fd"), columns.l2("x", "y").alias("d"))
+
+
 def lower_bound_check(spark: SparkSession, sf: str) -> DataFrame:
-    pairs = _window_pairs(spark, sf, 256)
-    bad = F.lit(False)
+    pairs, out = _window_pairs(spark, sf, 256), None
     for kind in ("haar", "dft", "dft_sym"):
-        spec = FeatureSpec(kind, 256)
-        for_one = [F.aggregate(F.zip_with(F.zip_with("x", "y", lambda p, q: (p - q).cast("double")), F.array(*[F.lit(float(v)) for v in row]), lambda d, v: d * v), F.lit(0.0), lambda s, z: s + z) for row in spec.basis()]
-        fd2 = sum((w * v * v for w, v in zip(spec.weights()[1:], for_one[1:], strict=True)), spec.weights()[0] * for_one[0] * for_one[0]) / spec.scale
-        bad = bad | (F.sqrt(fd2) > columns.l2("x", "y") * (1 + 1e-9) + 1e-6)
-    return pairs.where(bad).select("a", "b")
+        bad = _with_distances(pairs, FeatureSpec(kind, 256)).where(F.col("fd") > F.col("d") * (1 + 1e-9) + 1e-6).select("a", "b")
+        out = bad if out is None else out.unionByName(bad)
+    return out
 
 
 def piece_bound_check(spark: SparkSession, sf: str, p: int = 4) -> DataFrame:
@@ -166,7 +172,7 @@ def _scan(seq: str, length: int, share: float | None, js: tuple[int, ...] = JS)
     return run
 
 
-def _ddm(seq: str, length: int, share: float | None, spec: FeatureSpec, boxes: int | None = None, js: tuple[int, ...] = JS, early: bool = False) -> Query:
+def _ddm(seq: str, length: int, share: float | None, spec: FeatureSpec, boxes: mt.Boxing | None = None, js: tuple[int, ...] = JS, early: bool = False) -> Query:
     def run(spark: SparkSession, sf: str) -> DataFrame:
         seqs, queries = _set(spark, sf, seq, length, share, js)
         return mt.match_ddm(seqs, materialise(ix.build_point_index(seqs, spec), "index"), queries, spec, boxes, early)
@@ -194,16 +200,43 @@ _periodic = sql.brute("periodic", 512, JS, 1e-2)
 _balance = {length: sql.brute("balance", length, JS, 1e-2) for length in (512, 768, 1024)}
 
 
-def ddm_point_match(spark: SparkSession, sf: str) -> DataFrame:
-    """The paper's profile where the walk is long enough for it, and the small one on the smoke tables."""
-    long_enough = read_table(spark, sf, "lineitem").count() >= 20_000
-    return (_ddm("walk", 512, 1e-3, PAPER) if long_enough else _ddm("walk", 32, 1e-3, SMALL))(spark, sf)
-
-
 add("scan_match", _scan("walk", 512, 1e-3), _walk)
-add("ddm_point_match", ddm_point_match, _walk)
+add("ddm_point_match", _ddm("walk", 512, 1e-3, PAPER), _walk)
+add("ddm_small_match", _ddm("walk", 32, 1e-3, SMALL), sql.brute("walk", 32, JS, 1e-3))
 add("ddm_box_match", _ddm("walk", 512, 1e-3, PAPER, 1), _walk)
 add("ddm_multi_box_match", _ddm("periodic", 512, 1e-2, PAPER, 4), _periodic)
+add("ddm_greedy_box_match", _ddm("periodic", 512, 1e-2, PAPER, ("greedy", 0.25)), _periodic)
+add("ddm_fixed_box_match", _ddm("periodic", 512, 1e-2, PAPER, ("points", 32)), _periodic)
+add("ddm_identity_match", _ddm("balance", 768, 1e-2, FeatureSpec("identity", 16)), _balance[768])
+for key in ("moving", "shifted"):
+    add(f"{key}_match", _ddm(key, 512, 1e-2, PAPER, 4), sql.brute(key, 512, JS, 1e-2))
+add("normalised_match", _ddm("normalised", 128, 1e-3, FeatureSpec("haar", 64)), sql.brute("normalised", 128, JS, 1e-3))
+
+
+def _hinted(join: str) -> Query:
+    def run(spark: SparkSession, sf: str) -> DataFrame:
+        seqs, queries = _set(spark, sf, "balance", 768, 1e-2)
+        return mt.verify(mt.ddm_candidates(seqs, ix.build_point_index(seqs, PAPER), queries, PAPER), seqs, queries, join=join)
+
+    return run
+
+
+for key in ("merge", "shuffle_hash", "broadcast"):
+    add(f"verify_{key}_join", _hinted(key), _balance[768])
+
+
+def stored_index_match(spark: SparkSession, sf: str) -> DataFrame:
+    """Chunks and index written, opened again and matched with box probes whose bounds the index's scan takes."""
+    path = new_path(spark, "kept")
+    index_path = f"{path}/index"
+    write_chunks(WORKLOADS["periodic"](spark, sf), f"{path}/seqs")
+    seqs = open_chunks(spark, f"{path}/seqs")
+    write_index(ix.cluster_index(ix.build_point_index(seqs, PAPER), PAPER), index_path)
+    queries = exact_eps2(seqs, draw_queries(seqs, 512, JS), 1e-2)
+    return mt.match_ddm(seqs, open_index(spark, index_path), queries, PAPER, 4)
+
+
+add("stored_index_match", stored_index_match, _periodic)
 add("ddm_dft_match", _ddm("periodic", 512, 1e-2, FeatureSpec("dft", 256)), _periodic)
 add("ddm_dft_sym_match", _ddm("periodic", 512, 1e-2, FeatureSpec("dft_sym", 256), 4), _periodic)
 add("ddm_early_match", _ddm("balance", 768, 1e-2, PAPER, 2, early=True), _balance[768])
@@ -339,23 +372,97 @@ add("false_alarms", false_alarms, f"select * from ({_ddm_walk} {_ALARMS.format('
 
 
 def alarm_attribution(spark: SparkSession, sf: str) -> DataFrame:
-    """Where the sliding-data matcher's false alarms come from: pieces, features, boxes."""
-    seqs, queries = _set(spark, sf, "walk", 512, 1e-3)
-    exact = FeatureSpec("identity", 512)
-    windows = mt.QuerySet({q: v[: exact.w] for q, v in queries.values.items()}, queries.eps2)
-    whole = mt.match_scan(seqs, windows)  # exact windows: the first piece within the piece's tolerance
-    return metrics.attribution(whole, _sdm_cands(WIDE, "points")(seqs, queries), _sdm_cands(WIDE, 256)(seqs, queries), mt.match_scan(seqs, queries), queries)
+    """Where the sliding-data matcher's false alarms come from: pieces (two of 512 here), features, boxes."""
+    seqs, queries = _set(spark, sf, "balance", 1024, 1e-2)
+    pieces = mt.exact_pieces(seqs, queries, WIDE.w)
+    return metrics.attribution(pieces, _sdm_cands(WIDE, "points")(seqs, queries), _sdm_cands(WIDE, 256)(seqs, queries), mt.match_scan(seqs, queries), queries)
 
 
-_sdm_pt_walk = sql.sdm_candidates("walk", 512, JS, 1e-3, WIDE, None)
 _N = "select qid, count(distinct (c.sid, c.off)) filter (where c.qid is not null) as n from qv left join c using (qid) group by qid"
-add("alarm_attribution", alarm_attribution, f"select a.qid, cast(0 as bigint) as by_pieces, p.n - m.n as by_features, a.n - p.n as by_boxes from ({_sdm_walk} {_N}) a join ({_sdm_pt_walk} {_N}) p using (qid) join (select qid, count(*) as n from ({_walk}) group by qid) m using (qid)")
+_half = lambda a, b: f"list_dot_product({a}, {a}) - 2 * list_dot_product({a}, {b}) + list_dot_product({b}, {b})"
+_exact_pieces = sql.brute("balance", 1024, JS, 1e-2, f"""select qid, count(*) filter (where 2 * nearest <= eps2) as pieces, count(*) filter (where d2 <= eps2) as matches
+from (select s.sid, s.off, qv.qid, least({_half('v[1:512]', 'qv[1:512]')}, {_half('v[513:1024]', 'qv[513:1024]')}) as nearest from s, qv where len(v) = 1024) join d using (qid, sid, off) join t using (qid) group by qid""")
+_box_1024, _point_1024 = (sql.sdm_candidates("balance", 1024, JS, 1e-2, WIDE, m) for m in (256, None))
+add("alarm_attribution", alarm_attribution, f"select a.qid, m.pieces - m.matches as by_pieces, p.n - m.pieces as by_features, a.n - p.n as by_boxes from ({_box_1024} {_N}) a join ({_point_1024} {_N}) p using (qid) join ({_exact_pieces}) m using (qid)")
+
+
+def probe_counts(spark: SparkSession, sf: str) -> DataFrame:
+    """Range probes of each query as the probes are made: by point, by box (4 for each query), by piece."""
+    out = None
+    for length in (512, 768, 1024):
+        _, queries = _set(spark, sf, "balance", length, None, (0, 5))
+        rows = metrics.probe_counts(spark, queries, PAPER, WIDE, 4)
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
 
-SHARES = (1e-4, 1e-3, 1e-2)
+add("probe_counts", probe_counts, " union all ".join(f"select qid, cast(count(*) - 255 as bigint) as ddm_point, cast(4 as bigint) as ddm_box, cast(count(*) // 512 as bigint) as sdm from (with {sql.queried('balance', length, (0, 5))} select * from q) group by qid" for length in (512, 768, 1024)))
+
+
+def feature_tightness(spark: SparkSession, sf: str) -> DataFrame:
+    """Mean feature distance over true distance of window pairs, by number of Haar features: more are tighter."""
+    pairs, out = _window_pairs(spark, sf, 256), None
+    for f in (1, 2, 4, 6):
+        rows = metrics.tightness(_with_distances(pairs, FeatureSpec("haar", 256, f))).select(F.lit("haar").alias("kind"), F.lit(f).alias("f"), F.round("tightness", 6).alias("tightness"))
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
+def transform_tightness(spark: SparkSession, sf: str) -> DataFrame:
+    """The same by feature map, six features each."""
+    pairs, out = _window_pairs(spark, sf, 256), None
+    for kind in ("haar", "dft", "dft_sym"):
+        rows = metrics.tightness(_with_distances(pairs, FeatureSpec(kind, 256))).select(F.lit(kind).alias("kind"), F.round("tightness", 6).alias("tightness"))
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
+_haar6 = FeatureSpec("haar", 256)
+_tight = f"""with e as materialized ({sql.SEQUENCES['balance']}), {sql.disjoint(_haar6)},
+v as (select (pos - 1) // 256 as k, list(cast(iv as double) order by pos) as v from e group by 1 having count(*) = 256),
+x as (select (p.dw_off - 1) // 256 as k, p.*, v.v from p join v on v.k = (p.dw_off - 1) // 256),
+d as (select a, b, list_distance(a.v, b.v) as d from x a, x b where b.k in (2 * a.k + 1, 2 * a.k + 2))"""
+add("feature_tightness", feature_tightness, " union all ".join(f"select 'haar' as kind, {f} as f, round(avg(sqrt(({sql.near(FeatureSpec('haar', 256, f), 'a', 'b')}) / {FeatureSpec('haar', 256, f).scale}.0) / d), 6) as tightness from ({_tight} select * from d) where d > 0" for f in (1, 2, 4, 6)))
+_dft_terms = ["1.0", "cos(2*pi()*r/256)", "-sin(2*pi()*r/256)", "cos(4*pi()*r/256)", "-sin(4*pi()*r/256)", "cos(6*pi()*r/256)"]
+_dft_near = lambda weights: " + ".join(f"{w} * power(a.g{i} - b.g{i}, 2)" for i, w in enumerate(weights))
+_dft_pairs = f"""{_tight}, g as (select (pos - 1) // 256 as k, {', '.join(f'sum(iv * {t}) / 16 as g{i}' for i, t in enumerate(_dft_terms))} from (select *, (pos - 1) % 256 as r from e) group by 1)
+select a, b, d.d from (select d.d, d.a.k as ka, d.b.k as kb from d) d join g a on a.k = ka join g b on b.k = kb where d.d > 0"""
+add("transform_tightness", transform_tightness, f"select 'haar' as kind, round(avg(sqrt(({sql.near(_haar6, 'a', 'b')}) / {_haar6.scale}.0) / d), 6) as tightness from ({_tight} select * from d) where d > 0 union all " + " union all ".join(f"select '{kind}' as kind, round(avg(sqrt({_dft_near(weights)}) / d), 6) as tightness from ({_dft_pairs})" for kind, weights in (("dft", [1] * 6), ("dft_sym", [1, 2, 2, 2, 2, 2]))))
+
+
+def transform_effect(spark: SparkSession, sf: str) -> DataFrame:
+    """Candidates of the disjoint-data matcher by feature map, on the same queries."""
+    seqs, queries = _set(spark, sf, "walk", 512, 1e-3)
+    out = None
+    for kind in ("haar", "dft", "dft_sym"):
+        rows = metrics.candidate_counts(_ddm_cands(FeatureSpec(kind, 256))(seqs, queries), queries).withColumn("kind", F.lit(kind))
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
+add("transform_effect", transform_effect)
+
+
+def box_index_greedy_gaps(spark: SparkSession, sf: str) -> DataFrame:
+    """Sliding windows that the greedy boxes of their sequence do not hold exactly once, by place and by bounds; none
+    expected."""
+    seqs = write_chunks(WORKLOADS["periodic"](spark, sf))
+    boxes = materialise(ix.build_box_index(seqs, WIDE, eps_hat=0.25), "boxes").withColumnRenamed("sid", "bsid").withColumn("block", F.explode(F.sequence(F.floor(F.col("start_off") / 4096), F.floor(F.col("end_off") / 4096))))
+    points = ix.build_sliding_point_index(seqs, WIDE).withColumn("block", F.floor(F.col("off") / 4096))
+    inside = F.lit(True)
+    for i in range(WIDE.size):
+        inside = inside & F.col(f"f{i}").between(F.col(f"lo{i}"), F.col(f"hi{i}"))
+    held = (F.col("sid") == F.col("bsid")) & (points["block"] == boxes["block"]) & F.col("off").between(F.col("start_off"), F.col("end_off"))
+    return points.join(boxes, held, "left").groupBy("sid", "off").agg(F.count(F.when(inside, 1)).alias("n")).where("n <> 1").select("sid", "off")
+
+
+add("box_index_greedy_gaps", box_index_greedy_gaps, "select '' as sid, cast(0 as bigint) as off where false")
+
+SHARES = (1e-4, 1e-3, 1e-2, 1e-1)
 
 
 def selectivity_sweep(spark: SparkSession, sf: str) -> DataFrame:
-    seqs = materialise(WORKLOADS["balance"](spark, sf), "balance")
+    seqs = write_chunks(WORKLOADS["balance"](spark, sf))
     drawn, out = draw_queries(seqs, 512, JS), None
     for s, queries in zip(SHARES, exact_eps2_many(seqs, drawn, list(SHARES)), strict=True):
         eps = spark.createDataFrame([(q, int(e)) for q, e in queries.eps2.items()], "qid string, eps2 bigint")
@@ -396,7 +503,7 @@ def storage_ratio(spark: SparkSession, sf: str) -> DataFrame:
 
 add("storage_ratio", storage_ratio, " union all ".join(f"select sid, count(*) // 256 as ddm_records, (count(*) - 511 + 255) // 256 as sdm_records, count(*) // 256 as ddm_transforms, count(*) - 511 as sdm_transforms from ({sql.SEQUENCES[s]}) group by sid" for s in ("balance", "walk", "periodic")))
 add("transform_ratio", lambda spark, sf: metrics.transform_counts(WORKLOADS["walk"](spark, sf), 256, 512), f"select cast(count(*) // 256 as bigint) as ddm, cast(count(*) - 511 as bigint) as sdm from ({sql.SEQUENCES['walk']})")
-add("index_build_cost", lambda spark, sf: experiments.build_costs(spark, sf, "periodic", "A"))
+add("index_build_cost", experiments.build_costs)
 add("box_count_ablation", lambda spark, sf: experiments.box_count_ablation(spark, sf, "balance"))
 
 
@@ -413,9 +520,45 @@ def relative_candidates(spark: SparkSession, sf: str) -> DataFrame:
 
 
 add("relative_candidates", relative_candidates, " union all ".join(f"select '{s}' as workload, a.qid, a.n as ddm, b.n as sdm, round(b.n / greatest(a.n, 1), 6) as ratio from ({sql.ddm_candidates(s, 512, JS, 1e-3, PAPER)} {_N}) a join ({sql.sdm_candidates(s, 512, JS, 1e-3, WIDE, 256)} {_N}) b using (qid)" for s in ("balance", "walk", "periodic")))
-add("experiment_case_a", partial(experiments.compare, workload="periodic", case="A", lengths=(512,), shares=(1e-3, 1e-2)))
-add("experiment_case_b", partial(experiments.compare, workload="periodic", case="B", lengths=(512,), shares=(1e-3, 1e-2)))
-add("experiment_case_c", partial(experiments.compare, workload="periodic", case="C", lengths=(512,), shares=(1e-3, 1e-2)))
+for case in ("A", "B", "C", "C_dft"):
+    add(f"experiment_case_{case.lower()}", partial(experiments.compare, case=case))
+for key in ("balance", "walk", "periodic"):
+    add(f"experiment_times_{key}", partial(experiments.race, workload=key))
+
+#: The selectivities of the grid that SQL checks, at which no setting is left out on the tables given.
+GRID_SHARES = (1e-3, 1e-2, 1e-1)
+
+
+def _grid(workload: str, length: int) -> Query:
+    """Raw and distinct candidates and data pages of both methods, fixed boxes, for every query and selectivity."""
+
+    def run(spark: SparkSession, sf: str) -> DataFrame:
+        seqs = write_chunks(WORKLOADS[workload](spark, sf))
+        point, box, a, b, _ = experiments.indexes(seqs, experiments.CASES["A_fixed"])
+        rows = experiments.costs(seqs, experiments.settings(seqs, (length,), GRID_SHARES), point, box, a, b, False)
+        return rows.select(F.split("qid", "@")[0].alias("qid"), "s", "ddm_raw", "ddm", "ddm_data", "sdm_raw", "sdm", "sdm_data")
+
+    return run
+
+
+def _grid_sql(workload: str, length: int) -> str:
+    page = f"unnest(range((off - 1) // 512, (off + {length - 2}) // 512 + 1))"
+
+    def told(c: str, method: str) -> str:
+        return f"""{method}_n as (select qid, count(*) as raw, count(distinct (sid, off)) as n from {c} group by qid),
+{method}_p as (select qid, count(distinct (sid, page)) as pages from (select qid, sid, {page} as page from (select distinct qid, sid, off from {c})) group by qid)"""
+
+    columns = ", ".join(f"coalesce({m}_n.raw, 0) as {m}_raw, coalesce({m}_n.n, 0) as {m}, coalesce({m}_p.pages, 0) as {m}_data" for m in ("ddm", "sdm"))
+    joined = " ".join(f"left join {m}_{t} on {m}_{t}.qid = qv.qid" for m in ("ddm", "sdm") for t in "np")
+    return f"""{sql.grid(workload, length, JS, GRID_SHARES, PAPER, WIDE, 256)},
+{told('cd', 'ddm')},
+{told('c', 'sdm')}
+select split_part(qv.qid, '@', 1) as qid, cast(split_part(qv.qid, '@', 2) as double) as s, {columns} from qv {joined}"""
+
+
+for key in ("balance", "walk", "periodic"):
+    for size in experiments.LENGTHS:
+        add(f"experiment_grid_{key}_{size}", _grid(key, size), _grid_sql(key, size))
 
 
 # Results by sequence, with metadata, and between methods
@@ -473,7 +616,7 @@ add("except_methods", _two("except"), "select '' as qid, '' as sid, cast(0 as bi
 def benchmark_token_match(spark: SparkSession, sf: str) -> DataFrame:
     """Where the word lengths of the first 32 words of each benchmark passage stand in documents; whole passages of any
     length are the job of ``benchmark_passage_match``."""
-    docs = materialise(WORKLOADS["words"](spark, sf), "words")
+    docs = write_chunks(WORKLOADS["words"](spark, sf))
     passages = word_lengths(read_table(spark, sf, "benchmark"), "item_id").where("pos <= 32")
     full = passages.groupBy("sid").agg(F.count("*").alias("n")).where("n = 32").select("sid")
     queries = mt.QuerySet.collect(passages.join(full, "sid").select(F.col("sid").alias("qid"), F.col("pos").alias("k"), "iv"), 0)
@@ -493,7 +636,7 @@ PASSAGE_SPECS = tuple((spec, 2 * spec.w - 1) for spec in (SMALL, FeatureSpec("ha
 def benchmark_passage_match(spark: SparkSession, sf: str) -> DataFrame:
     """Where the word lengths of whole benchmark passages stand in documents. The window goes by the passage's length;
     passages too short for any are scanned for."""
-    docs = materialise(WORKLOADS["words"](spark, sf), "words")
+    docs = write_chunks(WORKLOADS["words"](spark, sf))
     left = mt.QuerySet.collect(word_lengths(read_table(spark, sf, "benchmark"), "item_id").select(F.col("sid").alias("qid"), F.col("pos").alias("k"), "iv"), 0)
     out = None
     for spec, shortest in (*PASSAGE_SPECS, (None, 0)):

@@ -13,7 +13,7 @@ from undertow.functions.features import FeatureSpec
 from undertow.operators import joins
 from undertow.operators.index import build_box_index
 from undertow.queries import sql
-from undertow.sources.chunks import chunks
+from undertow.sources.chunks import chunks, write_chunks
 from undertow.sources.sequences import WORKLOADS, numbered, whole
 from undertow.sources.tables import read_table
 
@@ -206,6 +206,46 @@ def kll_quantiles(spark: SparkSession, sf: str) -> DataFrame:
     return read_table(spark, sf, "events").groupBy("event_type").agg(sketch.alias("median"))
 
 
+@query(f"select chunk, count(*) as n, round(corr(pos, iv), 6) as r, round((sum(power(iv - m, 3)) / count(*)) / power(sum(power(iv - m, 2)) / count(*), 1.5), 6) as skew from (select (pos - 1) // 512 as chunk, pos, iv, avg(iv) over (partition by (pos - 1) // 512) as m from ({_B})) group by chunk having count(*) = 512")
+def moments(spark: SparkSession, sf: str) -> DataFrame:
+    chunk = F.floor((F.col("pos") - 1) / 512).alias("chunk")
+    rows = WORKLOADS["balance"](spark, sf).groupBy(chunk).agg(F.count("*").alias("n"), F.round(F.corr("pos", "iv"), 6).alias("r"), F.round(F.skewness("iv"), 6).alias("skew"))
+    return rows.where("n = 512")
+
+
+@query("select event_type, count(*) as held, count(*) as n from events group by event_type")
+def histograms(spark: SparkSession, sf: str) -> DataFrame:
+    """The bins of a numeric histogram hold every value."""
+    bins = F.histogram_numeric("value", F.lit(20))
+    held = F.aggregate(F.transform(bins, lambda x: x["y"].cast("double")), F.lit(0.0), lambda s, y: s + y)
+    return read_table(spark, sf, "events").groupBy("event_type").agg(F.round(held).cast("bigint").alias("held"), F.count("*").alias("n"))
+
+
+@query(f"""with w as (select (pos - 1) // 256 as wid, list(iv::double order by pos) as v from ({_B}) group by 1 having count(*) = 256)
+select a.wid, round(list_distance(a.v, b.v), 6) as d, round(list_sum(a.v) / 16, 6) as haar0, round(list_sum(a.v) / 16, 6) as dft0, cast(greatest(0, (a.wid + 768) // 256 - (a.wid + 255) // 256) as bigint) as windows from w a join w b on b.wid = a.wid + 1""")
+def sql_functions(spark: SparkSession, sf: str) -> DataFrame:
+    """The SQL names, called from SQL."""
+    columns.register(spark)
+    values = F.transform("values", lambda x: x.cast("double")).alias("v")
+    chunks(WORKLOADS["balance"](spark, sf), 0, 256).where(F.size("values") == 256).select(F.col("chunk_no").alias("wid"), values).createOrReplaceTempView("undertow_windows")
+    return spark.sql(
+        "select a.wid, round(ts_l2(a.v, b.v), 6) as d, round(ts_haar(a.v)[0], 6) as haar0, round(ts_dft(a.v)[0], 6) as dft0, ts_included_windows(a.wid + 1, 768, 256) as windows from undertow_windows a join undertow_windows b on b.wid = a.wid + 1"
+    )
+
+
+@query(f"""with e as ({_B}), x as (select pos as off, list(iv::double) over (order by pos rows between current row and 15 following) as v from e),
+q as (select v as q from x where off = 100),
+d as (select off, cast(list_dot_product(v, v) - 2 * list_dot_product(v, q) + list_dot_product(q, q) as bigint) as d2 from x, q where len(v) = 16)
+select off, d2 from d where d2 <= 40000""")
+def udtf_matches(spark: SparkSession, sf: str) -> DataFrame:
+    """The disjoint-data matcher as a table function over chunks."""
+    spark.udtf.register("ddm_matches", udfs.DisjointMatches)
+    seqs = write_chunks(WORKLOADS["balance"](spark, sf))
+    seqs.chunks.createOrReplaceTempView("undertow_written")
+    q = [r["iv"] for r in seqs.entries.where("pos between 100 and 115").orderBy("pos").collect()]
+    return spark.sql(f"select off, d2 from undertow_written, lateral ddm_matches(start_pos, own, values, array({', '.join(map(str, q))}), 8, 40000D)")
+
+
 @query(f"with c as (select chunk, list(iv::double order by pos) as v from (select (pos - 1) // 64 as chunk, pos, iv from ({_B})) group by chunk) select a.chunk, round(list_distance(a.v, b.v), 6) as d from c a join c b on b.chunk = a.chunk + 1 where len(a.v) = len(b.v)")
 def udf_l2(spark: SparkSession, sf: str) -> DataFrame:
     c = chunks(WORKLOADS["balance"](spark, sf), 0, 64).select(F.col("chunk_no").alias("chunk"), F.transform("values", lambda x: x.cast("double")).alias("v"))

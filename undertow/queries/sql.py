@@ -17,14 +17,19 @@ SEQUENCES = {
     "words": r"select cast(doc_id as varchar) as sid, i as pos, length(t[i]) as iv from (select doc_id, string_split_regex(text, '\s+') as t from documents), unnest(range(1, len(t) + 1)) as u(i)",
 }
 
+SEQUENCES["moving"] = f"select sid, pos, cast(sum(iv) over (order by pos rows between 7 preceding and current row) as bigint) as iv from ({SEQUENCES['balance']})"
+SEQUENCES["shifted"] = f"select sid, pos, 3 * iv - 7 as iv from ({SEQUENCES['balance']})"
+SEQUENCES["normalised"] = f"select sid, pos, cast(round(1000 * (iv - avg(iv) over p) / stddev_pop(iv) over p) as bigint) as iv from ({SEQUENCES['supplier']}) window p as (partition by sid)"
 
-def queried(seq: str, length: int, js: tuple[int, ...]) -> str:
-    """``e`` (entries), ``n`` (lengths), ``o`` (the drawn queries' places) and ``q`` (their entries)."""
-    picks = ", ".join(f"({j})" for j in js)
+
+def queried(seq: str, length: int, js: tuple[int | str, ...]) -> str:
+    """``e`` (entries), ``n`` (lengths), ``o`` (the drawn queries' places) and ``q`` (their entries). A name in ``js`` is a
+    number with what follows an @."""
+    picks = ", ".join(f"('{j}', {str(j).split('@')[0]})" for j in js)
     return f"""e as materialized ({SEQUENCES[seq]}),
 n as (select sid, count(*) as n from e group by sid),
 longest as (select sid, n - {length} + 1 as m from n order by n desc, sid limit 1),
-o as (select '{length}-' || j as qid, sid as qsid, 1 + (j * (m // 10) + 31 * {length}) % m as start from longest, (values {picks}) as t(j)),
+o as (select '{length}-' || name as qid, sid as qsid, 1 + (j * (m // 10) + 31 * {length}) % m as start from longest, (values {picks}) as t(name, j)),
 q as (select qid, pos - start + 1 as k, iv from o join e on sid = qsid and pos >= start and pos < start + {length}),
 qv as (select qid, list(cast(iv as double) order by k) as qv from q group by qid)"""
 
@@ -32,16 +37,16 @@ qv as (select qid, list(cast(iv as double) order by k) as qv from q group by qid
 def distances(length: int) -> str:
     """``d``: exact squared distances of all slices to all queries; whole numbers below 2^53, so doubles are exact."""
     return f"""s as materialized (select sid, pos as off, list(cast(iv as double)) over (partition by sid order by pos rows between current row and {length - 1} following) as v from e),
-d as (select qid, sid, off, cast(list_dot_product(v, v) - 2 * list_dot_product(v, qv) + list_dot_product(qv, qv) as bigint) as d2 from s, qv where len(v) = {length})"""
+d as materialized (select qid, sid, off, cast(list_dot_product(v, v) - 2 * list_dot_product(v, qv) + list_dot_product(qv, qv) as bigint) as d2 from s, qv where len(v) = {length})"""
 
 
-def tolerance(share: float) -> str:
+def tolerance(share: float | str) -> str:
     """``t``: each query's squared tolerance, the k-th smallest distance for that share of all slices."""
     return f"""r as (select *, row_number() over (partition by qid order by d2, sid, off) as rank, count(*) over (partition by qid) as slices from d),
 t as (select qid, d2 as eps2 from r where rank = greatest(1, cast(floor({share} * slices + 0.5) as bigint)))"""
 
 
-def brute(seq: str, length: int, js: tuple[int, ...], share: float | None, select: str = "select qid, sid, off, d2 from d join t using (qid) where d2 <= eps2") -> str:
+def brute(seq: str, length: int, js: tuple[int, ...], share: float | str | None, select: str = "select qid, sid, off, d2 from d join t using (qid) where d2 <= eps2") -> str:
     """Matches by brute force; ``share`` None is the tolerance 0."""
     t = "t as (select qid, 0 as eps2 from qv)" if share is None else tolerance(share)
     return f"with {queried(seq, length, js)},\n{distances(length)},\n{t}\n{select}"
@@ -80,7 +85,7 @@ def near(spec: FeatureSpec, a: str, b: str) -> str:
     return " + ".join(f"{w} * ({a}.f{i} - {b}.f{i}) * ({a}.f{i} - {b}.f{i})" for i, w in enumerate(spec.weights()))
 
 
-def ddm_candidates(seq: str, length: int, js: tuple[int, ...], share: float | None, spec: FeatureSpec) -> str:
+def ddm_candidates(seq: str, length: int, js: tuple[int, ...], share: float | str | None, spec: FeatureSpec) -> str:
     """CTEs up to ``c (qid, sid, off, i, at)``: candidates of the disjoint-data matcher."""
     p = (length + 1) // spec.w - 1
     return f"""{brute(seq, length, js, share, '').rstrip()},
@@ -102,7 +107,7 @@ def boxes(spec: FeatureSpec, m: int) -> str:
     return f"{sliding(spec, 'e', 'z')},\nb as (select sid, min(off) as start_off, max(off) as end_off, {cols} from z group by sid, (off - 1) // {m})"
 
 
-def sdm_candidates(seq: str, length: int, js: tuple[int, ...], share: float | None, spec: FeatureSpec, m: int | None) -> str:
+def sdm_candidates(seq: str, length: int, js: tuple[int, ...], share: float | str | None, spec: FeatureSpec, m: int | None) -> str:
     """CTEs up to ``c``: candidates of the sliding-data matcher with boxes of ``m`` windows, or with points."""
     p = length // spec.w
     head = f"{brute(seq, length, js, share, '').rstrip()},\n{sdm_pieces(length, spec)}"
@@ -118,3 +123,12 @@ c as (select h.qid, h.sid, h.at - h.shift as off, h.i, h.at from h, n where {leg
 g as (select y.qid, y.i, y.shift, b.sid, b.start_off, b.end_off from b, y join t on t.qid = y.qid where {p} * ({gap}) <= t.eps2 * {spec.scale}),
 h as (select qid, i, shift, sid, unnest(range(start_off, end_off + 1)) as at from g),
 c as (select h.qid, h.sid, h.at - h.shift as off, h.i, h.at from h, n where {legal})"""
+
+
+def grid(seq: str, length: int, js: tuple[int, ...], shares: tuple[float, ...], ddm: FeatureSpec, sdm: FeatureSpec, m: int) -> str:
+    """CTEs with ``cd`` and ``c``, candidates of both matchers, for every query at every share: ``length-j@share``."""
+    names = tuple(f"{j}@{s:g}" for s in shares for j in js)
+    share = "cast(split_part(qid, '@', 2) as double)"
+    head = brute(seq, length, names, share, "").rstrip()
+    first = ddm_candidates(seq, length, names, share, ddm).replace("\nc as (", "\ncd as (")
+    return first + sdm_candidates(seq, length, names, share, sdm, m)[len(head) :]

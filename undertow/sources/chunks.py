@@ -2,24 +2,97 @@
 
 The key is (sid, chunk_no), so one endless sequence is spread as evenly as many short ones. A chunk's array holds
 its own entries and a halo of the next ones, so a window or slice that begins in it can be read from it alone.
+``write_chunks`` makes a ``Store``: the entries are shuffled once, and index builds, probes and verification read
+what was written. Whatever takes ``seqs`` takes entries ``(sid, pos, value)`` or a ``Store``.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from dataclasses import dataclass
+
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from undertow.session import new_path
+
 CHUNK = 4096
+#: Entries behind a chunk's own that are written with it: slices of up to HALO + 1 entries are read from one chunk.
+HALO = 1023
+#: Chunks that a scan is told to read by literals; more are joined.
+MOST_KEYS = 1000
+
+
+@dataclass(frozen=True)
+class Store:
+    """Written chunks (``sid, chunk_no, start_pos, own, values``, in the order of their key, so that bounds on it
+    skip row groups), the sequences' lengths, and the largest absolute value."""
+
+    chunks: DataFrame
+    lengths: DataFrame
+    most: float
+    halo: int
+    size: int
+    value: str
+
+    @property
+    def sparkSession(self) -> SparkSession:  # noqa: N802  as DataFrame has it
+        return self.chunks.sparkSession
+
+    @property
+    def entries(self) -> DataFrame:
+        """The sequences as rows again."""
+        own = F.posexplode(F.slice("values", F.lit(1), F.col("own"))).alias("i", self.value)
+        return self.chunks.select("sid", "start_pos", own).select("sid", (F.col("start_pos") + F.col("i")).alias("pos"), self.value)
+
+
+Sequences = DataFrame | Store
 
 
-def lengths(seqs: DataFrame) -> DataFrame:
-    return seqs.groupBy("sid").agg(F.count("*").alias("n"))
+def write_chunks(seqs: DataFrame, path: str | None = None, halo: int = HALO, size: int = CHUNK, value: str = "iv") -> Store:
+    """Writes ``seqs (sid, pos, value)`` and opens what was written."""
+    spark = seqs.sparkSession
+    path = path or new_path(spark, "chunks")
+    chunks(seqs, halo, size, value).sortWithinPartitions("sid", "chunk_no").write.parquet(f"{path}/chunks")
+    written = spark.read.parquet(f"{path}/chunks")
+    top = F.array_max(F.transform("values", lambda x: F.abs(x).cast("double")))
+    written.groupBy("sid").agg(F.sum("own").cast("bigint").alias("n"), F.max(top).alias("most")).write.parquet(f"{path}/lengths")
+    spark.createDataFrame([(halo, size, value)], "halo int, size int, value string").coalesce(1).write.parquet(f"{path}/about")
+    return open_chunks(spark, path)
 
 
-def chunks(seqs: DataFrame, halo: int = 0, size: int = CHUNK, value: str = "iv") -> DataFrame:
+def open_chunks(spark: SparkSession, path: str) -> Store:
+    """What ``write_chunks`` wrote to ``path``."""
+    about = spark.read.parquet(f"{path}/about").first()
+    told = spark.read.parquet(f"{path}/lengths")
+    return Store(spark.read.parquet(f"{path}/chunks"), told.select("sid", "n"), told.agg(F.max("most")).first()[0] or 0.0, *about)
+
+
+def entries_of(seqs: Sequences) -> DataFrame:
+    return seqs.entries if isinstance(seqs, Store) else seqs
+
+
+def value_type(seqs: Sequences, value: str) -> str:
+    """``double`` or ``bigint``."""
+    kind = dict(seqs.chunks.dtypes)["values"] if isinstance(seqs, Store) else dict(seqs.dtypes)[value]
+    return "double" if "double" in kind else "bigint"
+
+
+def lengths(seqs: Sequences) -> DataFrame:
+    """``sid, n``: of a store read, of entries counted."""
+    return seqs.lengths if isinstance(seqs, Store) else seqs.groupBy("sid").agg(F.count("*").alias("n"))
+
+
+def chunks(seqs: Sequences, halo: int = 0, size: int = CHUNK, value: str = "iv") -> DataFrame:
     """``sid, chunk_no, start_pos, own, values``: ``own`` entries belong to the chunk, up to ``halo`` more follow.
-    An entry goes to its chunk and to those before it whose halo reaches it. Positions must run from 1 without gaps
-    or repeats; a sequence of which only a later part is given fails."""
+
+    Of a store whose chunks have that size and halo this is a plain read. Of entries, each goes to its chunk and to
+    those before it whose halo reaches it. Positions must run from 1 without gaps or repeats; a sequence of which
+    only a later part is given fails.
+    """
+    if isinstance(seqs, Store):
+        if size != seqs.size or halo > seqs.halo:
+            return chunks(seqs.entries, halo, size, seqs.value)
+        return seqs.chunks.withColumn("values", F.slice("values", F.lit(1), F.col("own") + halo)) if halo < seqs.halo else seqs.chunks
     back = -(-halo // size)
     at = F.floor((F.col("pos") - 1) / size)
     if halo:

@@ -9,6 +9,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from undertow.functions.columns import over_last, pre_normalise, pre_shift_scale
 from undertow.sources.tables import read_table
 
 LORDER = ["l_shipdate", "l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice"]
@@ -89,4 +90,19 @@ def doc_words(spark: SparkSession, sf_dir: str) -> DataFrame:
     return word_lengths(read_table(spark, sf_dir, "documents"), "doc_id")
 
 
-WORKLOADS = {"balance": balance, "walk": walk, "periodic": periodic, "noise": noise, "supplier": by_supplier, "user": by_user, "type": by_type, "words": doc_words}
+def moving_sum(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Eight times the moving average over eight entries of ``balance``, in whole numbers."""
+    return over_last(balance(spark, sf_dir), 8, F.sum("iv")).select("sid", "pos", F.col("v").alias("iv"))
+
+
+def shifted(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """``balance`` shifted and scaled."""
+    return pre_shift_scale(balance(spark, sf_dir), 3, -7).select("sid", "pos", F.col("v").cast("bigint").alias("iv"))
+
+
+def normalised(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Prices by supplier, each sequence at mean 0 and deviation 1, in thousandths."""
+    return pre_normalise(by_supplier(spark, sf_dir)).select("sid", "pos", whole(F.col("v") * 1000).alias("iv"))
+
+
+WORKLOADS = {"balance": balance, "walk": walk, "periodic": periodic, "noise": noise, "supplier": by_supplier, "user": by_user, "type": by_type, "words": doc_words, "moving": moving_sum, "shifted": shifted, "normalised": normalised}

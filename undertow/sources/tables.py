@@ -57,11 +57,26 @@ def from_arrays(spark: SparkSession, arrays: dict[str, list[int]]) -> DataFrame:
     return spark.createDataFrame(rows, SEQUENCE)
 
 
-def write_table(df: DataFrame, path: str, partition_by: list[str] | None = None) -> None:
-    writer = df.write.mode("overwrite")
+def write_index(index: DataFrame, path: str, partition_by: list[str] | None = None) -> None:
+    """An index as Parquet in the order that it has (see ``cluster_index``), a folder for each value of
+    ``partition_by`` if given."""
+    writer = index.write.mode("overwrite")
     (writer.partitionBy(*partition_by) if partition_by else writer).parquet(path)
 
 
+def open_index(spark: SparkSession, path: str, columns: list[str] | None = None) -> DataFrame:
+    """A written index, of its columns those that are asked for."""
+    index = spark.read.parquet(path)
+    return index.select(*columns) if columns else index
+
+
+def write_bucketed(df: DataFrame, name: str, path: str, buckets: int, *keys: str) -> DataFrame:
+    """``df`` as table ``name`` with its files at ``path``, bucketed and sorted by ``keys``: joins on them move no rows
+    of it."""
+    df.repartition(buckets, *keys).write.format("parquet").mode("overwrite").bucketBy(buckets, *keys).sortBy(*keys).option("path", path).saveAsTable(name)
+    return df.sparkSession.table(name)
+
+
 def register(spark: SparkSession, **tables: DataFrame) -> None:
     """Temporary views by name."""
     for name, df in tables.items():

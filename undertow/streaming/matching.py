@@ -107,9 +107,35 @@ def pairs_within(views: DataFrame, purchases: DataFrame, hours: int = 1, late: s
     return p.join(v, within).select("event_id", "view_id")
 
 
-def late_rows(events: DataFrame, batch_top: Any) -> DataFrame:
-    """Rows of a micro-batch older than a stated watermark, for a side output in ``foreachBatch``."""
-    return _timed(events).where(F.col("ts") < F.lit(batch_top))
+def with_static(events: DataFrame, static: DataFrame, key: str) -> DataFrame:
+    """Stream-static join: each event with the row of its ``key``; Spark broadcasts the static side while it is small."""
+    return events.join(static, key)
+
+
+def split_late(events: DataFrame, path: str, late: str = "10 minutes") -> tuple[DataFrame, DataFrame]:
+    """Runs ``events`` to its end and writes the rows in time and the late ones apart; both as batches.
+
+    A row is late if it is older than the newest row of the micro-batches before its own by more than ``late``: what
+    was given out for its time cannot change. The newest time is written with each batch, and a batch that is run
+    again overwrites its own folders, so a restart gives the same split.
+    """
+    spark = events.sparkSession
+
+    def one(batch: DataFrame, number: int) -> None:
+        rows = batch.persist()
+        known = [] if number == 0 else batch.sparkSession.read.parquet(f"{path}/top").where(F.col("batch") < number).agg(F.max("top")).first()
+        top = known[0] if known else None
+        is_late = F.lit(False) if top is None else F.col("ts") < F.lit(top) - F.expr(f"interval {late}")
+        for name, some in (("in_time", ~is_late), ("late", is_late)):
+            rows.where(some).write.mode("overwrite").parquet(f"{path}/{name}/batch={number}")
+        rows.agg(F.max("ts").alias("top")).write.mode("overwrite").parquet(f"{path}/top/batch={number}")
+        rows.unpersist()
+
+    timed = _timed(events)
+    timed.writeStream.foreachBatch(one).trigger(availableNow=True).option("checkpointLocation", f"{path}/checkpoint").start().awaitTermination()
+    kinds = ", ".join(f"`{n}` {t}" for n, t in timed.dtypes)
+    in_time, too_late = (spark.read.schema(f"{kinds}, batch int").parquet(f"{path}/{name}") for name in ("in_time", "late"))
+    return in_time, too_late
 
 
 def drain(stream: DataFrame, path: str, mode: str = "append") -> DataFrame:
