@@ -36,7 +36,7 @@ def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The mix in its order of slots: each row is a whole document or the part of it that a block takes."""
+    """The mix by slots of equal blocks: each row is a whole document or the part of it that a slot's block takes."""
     return mixing.mixed_documents(docs.select(*COLUMNS))
 
 
