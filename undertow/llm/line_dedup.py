@@ -1,8 +1,9 @@
 """Line de-duplication with levelled sorted runs of line hashes, in DataFrame functions only.
 
-Documents come in batches of ascending doc_id. A batch's line hashes are merge-joined against the runs of all
-earlier batches: a hash that is there was seen before, one that is not gets the smallest doc_id of the batch and
-goes to a new sorted run. When a level has ``fanout`` runs they are merged into one run of the next level.
+Documents come in batches of ascending doc_id. A batch's line hashes are merge-joined against the sorted runs of all
+earlier batches: a hash that is there was seen before and loses all its lines here; the others are the batch's own
+sorted run, and the smallest doc_id of the batch keeps their lines. When a level has ``fanout`` runs they are merged
+into one run of the next level.
 """
 
 from __future__ import annotations
@@ -10,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from undertow.llm.shared import new_path
+from undertow.llm.shared import materialise, new_path
 
 BATCHES = 3
 FANOUT = 2
@@ -27,53 +28,56 @@ def line_key(line: Column) -> Column:
 
 
 class LineRuns:
-    """The runs in a shared folder: Parquet of ``h1, h2, owner``, sorted by hash, one list of paths for each level."""
+    """The runs in a shared folder, a list of them for each level: tables of ``h1, h2``, bucketed and sorted by both,
+    so that merge joins with them and between them move no rows. ``close`` takes their names out of the catalog."""
 
     def __init__(self, spark: SparkSession, fanout: int = FANOUT):
         self.spark, self.fanout, self.levels = spark, fanout, [[]]
         self.path = new_path(spark, "runs")
-        self.number = 0
+        self.name = f"undertow_{self.path.rsplit('-', 1)[1]}"
+        self.buckets = int(spark.conf.get("spark.sql.shuffle.partitions"))
+        self.tables: list[str] = []
 
-    def read(self, paths: list[str]) -> DataFrame:
-        return self.spark.read.schema("h1 bigint, h2 bigint, owner bigint, seen boolean, copies boolean").parquet(*paths)
-
-    def runs(self) -> list[DataFrame]:
-        return [self.read([p]).where("not seen").select("h1", "h2", "owner") for level in self.levels for p in level]
+    def runs(self) -> list[str]:
+        return [name for level in self.levels for name in level]
 
     def add(self, keys: DataFrame) -> DataFrame:
         """``keys (h1, h2, first, last)``, a row for each hash of the batch -> the hashes that have lines to drop,
-        with the doc_id that keeps them. The batch's new hashes become a run."""
-        found = keys
-        for i, run in enumerate(self.runs()):
-            one = run.select(F.col("h1").alias("r1"), F.col("h2").alias("r2"), F.col("owner").alias(f"o{i}")).hint("merge")
-            found = found.join(one, (F.col("h1") == F.col("r1")) & (F.col("h2") == F.col("r2")), "left").drop("r1", "r2")
-        owners = [F.col(c) for c in found.columns if c[0] == "o"]
-        known = F.coalesce(*owners, F.lit(None).cast("bigint"))
-        seen = known.isNotNull()
-        out = found.select("h1", "h2", F.coalesce(known, "first").alias("owner"), seen.alias("seen"), (seen | ~F.col("last").eqNullSafe(F.col("first"))).alias("copies"))
-        at = self._write(out)
-        self.levels[0].append(at)
-        copies = self.read([at]).where("copies").select("h1", "h2", "owner")
+        with the doc_id that keeps one: null where an earlier batch has it. The batch's new hashes become a run."""
+        found, known = keys, F.lit(False)
+        for name in self.runs():
+            # One merge join for both the rows that the anti-join leaves and those that it takes away.
+            one = self.spark.table(name).select("h1", "h2", F.lit(True).alias(f"in_{name}")).hint("merge")
+            found, known = found.join(one, ["h1", "h2"], "left"), known | F.col(f"in_{name}").isNotNull()
+        met = materialise(found.select("h1", "h2", "first", "last", known.alias("known")), "met")
+        new = met.where("not known").select("h1", "h2").repartition(self.buckets, "h1", "h2")
+        self.levels[0].append(self._write(new))
         self.compact()
-        return copies
+        return met.where("known or first < last").select("h1", "h2", F.when(~F.col("known"), F.col("first")).alias("owner"))
 
     def compact(self) -> None:
+        """Merges a level's runs, which share no hash, into one of the next level when it has ``fanout`` of them."""
         level = 0
         while level < len(self.levels):
             if len(self.levels[level]) >= self.fanout:
-                merged = self.read(self.levels[level]).where("not seen")
-                at = self._write(merged)
-                self.levels[level] = []
+                merged = self.spark.table(self.levels[level][0])
+                for name in self.levels[level][1:]:
+                    merged = merged.join(self.spark.table(name).hint("merge"), ["h1", "h2"], "full")
                 if level + 1 == len(self.levels):
                     self.levels.append([])
-                self.levels[level + 1].append(at)
+                self.levels[level + 1].append(self._write(merged))
+                self.levels[level] = []
             level += 1
 
-    def _write(self, df: DataFrame) -> str:
-        at = f"{self.path}/{self.number}"
-        self.number += 1
-        df.repartition(int(self.spark.conf.get("spark.sql.shuffle.partitions")), "h1").sortWithinPartitions("h1", "h2").write.parquet(at)
-        return at
+    def _write(self, hashes: DataFrame) -> str:
+        name = f"{self.name}_{len(self.tables)}"
+        self.tables.append(name)
+        hashes.write.format("parquet").bucketBy(self.buckets, "h1", "h2").sortBy("h1", "h2").option("path", f"{self.path}/{name}").saveAsTable(name)
+        return name
+
+    def close(self) -> None:
+        for name in self.tables:
+            self.spark.sql(f"drop table if exists {name}")
 
 
 def lines_of(docs: DataFrame, least: int) -> DataFrame:
@@ -84,36 +88,46 @@ def lines_of(docs: DataFrame, least: int) -> DataFrame:
 
 
 def deduplicated(docs: DataFrame, batches: int = BATCHES, least: int = LEAST_CHARS, fanout: int = FANOUT) -> DataFrame:
-    """``docs`` with ``kept_text, n_lines, n_dropped``, one row for each row, its other columns as they are.
+    """``docs`` with ``kept_text, n_lines, n_dropped``, one row for each row, its other columns as they are. Columns
+    of ``docs`` with one of those three names are replaced.
 
     A line's key (see ``line_key``) of at least ``least`` code points that stands in two documents or more keeps
     its lines in the smallest doc_id only. Text is split at line feeds; null or empty text is one empty line and
     keeps the empty text. A null doc_id comes after all others, and rows with one doc_id are one document for
     this purpose. Keys are compared by two 64-bit hashes.
 
-    A batch is a range of doc_id, by approximate quantiles. Hashes with lines to drop are written before lines
-    are joined to them, so that Spark can split a line that very many documents share.
+    A batch is a range of doc_id, by approximate quantiles. The lines' hashes are written once, a partition for
+    each batch. Hashes with lines to drop are written before lines are joined to them, so that Spark can split a line
+    that very many documents share.
     """
     spark = docs.sparkSession
     last = F.lit((1 << 63) - 1)
-    table = docs.select(F.coalesce(F.col("doc_id").cast("bigint"), last).alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
-    cuts = table.agg(F.percentile_approx("doc_id", [i / batches for i in range(1, batches)] or [0.5], 10_000)).first()[0] or []
-    cuts = sorted(set(cuts))
-    runs, dropped = LineRuns(spark, fanout), []
-    for low, high in zip([None, *cuts], [*cuts, None], strict=True):
-        batch = table if low is None else table.where(F.col("doc_id") > low)
-        batch = batch if high is None else batch.where(F.col("doc_id") <= high)
-        lines = lines_of(batch, least)
-        copies = runs.add(lines.groupBy("h1", "h2").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("last")))
-        gone = lines.join(copies, ["h1", "h2"]).where("doc_id > owner")
-        dropped.append(gone.groupBy("doc_id", "h").agg(F.array_sort(F.collect_set("at")).alias("gone")))
-    all_dropped = dropped[0]
-    for d in dropped[1:]:
-        all_dropped = all_dropped.unionByName(d)
-    all_dropped = all_dropped.select(F.col("doc_id").alias("__d"), F.col("h").alias("__h"), F.col("gone").alias("__gone"))
     text = F.coalesce("text", F.lit(""))
-    keyed = docs.withColumn("__id", F.coalesce(F.col("doc_id").cast("bigint"), last)).withColumn("__t", F.xxhash64(text))
-    joined = keyed.join(all_dropped, (F.col("__id") == F.col("__d")) & (F.col("__t") == F.col("__h")), "left")
-    lines = F.split(text, "\n", -1)
-    kept = F.array_join(F.filter(lines, lambda _, i: ~F.array_contains("__gone", i)), "\n")
-    return joined.withColumns({"kept_text": F.when(F.col("__gone").isNull(), text).otherwise(kept), "n_lines": F.size(lines).cast("bigint"), "n_dropped": F.coalesce(F.size("__gone"), F.lit(0)).cast("bigint")}).drop("__id", "__t", "__d", "__h", "__gone")
+    table = docs.select(F.coalesce(F.col("doc_id").cast("bigint"), last).alias("doc_id"), text.alias("text"))
+    cuts = table.agg(F.percentile_approx("doc_id", [i / batches for i in range(1, batches)] or [0.5], 10_000)).first()[0] or []
+    cuts = sorted(set(cuts)) if batches > 1 else []
+    batch = sum(((F.col("doc_id") > cut).cast("int") for cut in cuts), F.lit(0))
+    path = new_path(spark, "lines")
+    lines_of(table, least).withColumn("batch", batch).write.partitionBy("batch").parquet(path)
+    lines = spark.read.schema("doc_id bigint, h bigint, at int, h1 bigint, h2 bigint, batch int").parquet(path)
+    runs, dropped = LineRuns(spark, fanout), None
+    for i in range(len(cuts) + 1):
+        mine = lines.where(F.col("batch") == i)
+        copies = runs.add(mine.groupBy("h1", "h2").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("last")))
+        gone = mine.join(copies, ["h1", "h2"]).where("owner is null or doc_id > owner").select("doc_id", "h", "at")
+        dropped = gone if dropped is None else dropped.unionByName(gone)
+    runs.close()
+    taken = dropped.groupBy(F.col("doc_id").alias("d"), F.col("h").alias("t")).agg(F.array_sort(F.collect_set("at")).alias("gone"))
+    # The rows travel as one column, so that no name of theirs can clash.
+    keyed = docs.select(F.struct("*").alias("row"), F.coalesce(F.col("doc_id").cast("bigint"), last).alias("d"), F.xxhash64(text).alias("t"))
+    joined = keyed.join(taken, ["d", "t"], "left")
+    text = F.coalesce("row.text", F.lit(""))
+    split = F.split(text, "\n", -1)
+    kept = F.array_join(F.filter(split, lambda _, i: ~F.array_contains("gone", i)), "\n")
+    added = {
+        "kept_text": F.when(F.col("gone").isNull(), text).otherwise(kept),
+        "n_lines": (F.length(text) - F.length(F.replace(text, F.lit("\n"), F.lit(""))) + 1).cast("bigint"),
+        "n_dropped": F.coalesce(F.size("gone"), F.lit(0)).cast("bigint"),
+    }
+    made = joined.select("row", F.struct(*[v.alias(k) for k, v in added.items()]).alias("added"))
+    return made.select(*[F.col("row").getField(c).alias(c) for c in docs.columns if c not in added], "added.*")
