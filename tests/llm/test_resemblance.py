@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from undertow.llm import resemblance, shared, simhash
 
@@ -35,21 +36,48 @@ def _rows():
     return rows
 
 
-@pytest.mark.parametrize("block", [3, 512])
-def test_near_copies_equal_brute_force(spark, monkeypatch, block):
-    rows = _rows()
-    found = resemblance.links
-    monkeypatch.setattr(resemblance, "links", lambda *a: found(*a, block=block))
-    got = {r["doc_id"]: r["component_id"] for r in resemblance.near_copies(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
-    assert got == _components(rows)
-
-
-def test_stage_keeps_one_of_each_group_from_0_8(spark):
+def _pairs(rows):
+    sets = [(i, _sets(t)) for i, t in rows]
+    return [(i, j) for i, x in sets for j, y in sets if i < j and x and len(x & y) >= 0.8 * len(x | y)]
+
+
+@pytest.mark.parametrize("case", ["plain", "small blocks", "long runs"])
+def test_near_copies_against_brute_force(spark, monkeypatch, case):
+    """Nothing is linked that brute force doesn't link, and nine of ten pairs at 0.8 or more are together."""
+    across = resemblance.across
+    if case != "plain":
+        monkeypatch.setattr(resemblance, "across", lambda m, t, s, least, _: across(m, t, s, least, 3))
+        monkeypatch.setattr(simhash, "SMALL", 1)
+    if case == "long runs":
+        monkeypatch.setattr(simhash, "HELD", 2)
     rows = _rows()
-    docs = spark.createDataFrame(rows, "doc_id long, text string")
-    roots = _components(rows)
-    kept = {r["doc_id"] for r in simhash.keep_one(docs).collect()}
-    assert kept == {i for i, r in roots.items() if i == r}
+    docs = spark.createDataFrame(rows, "doc_id long, text string").withColumn("row", F.lit(1))
+    got = {r["doc_id"]: r["component_id"] for r in simhash.near_copies(docs).collect()}
+    roots, pairs = _components(rows), _pairs(rows)
+    assert len(got) == len(rows) and all(roots[i] == roots[c] and c <= i for i, c in got.items())
+    assert got[1002] == got[1001] == got[1000] and got[1004] == 1003 and got[1005] == 1005
+    assert len(pairs) > 200 and sum(got[i] == got[j] for i, j in pairs) >= 0.9 * len(pairs)
+    if case == "plain":
+        kept = {r["doc_id"] for r in simhash.keep_one(docs).collect()}
+        assert kept == {i for i, c in got.items() if i == c}
+
+
+def test_candidates_hold_all_pairs_within_the_radius(spark):
+    rng = np.random.default_rng(6)
+    fps = rng.integers(0, 2**64, 40, np.uint64).tolist()
+    for f in fps[:40]:
+        fps += [f ^ sum(1 << int(i) for i in rng.choice(64, n, replace=False)) for n in (3, 9, 13)]
+    signed = np.array(fps, np.uint64).view(np.int64)
+    df = spark.createDataFrame([(i, int(f)) for i, f in enumerate(signed)], "cls long, fp long").repartition(3)
+    got = simhash.candidates(df, 13, 2, 13).collect()
+    away = np.bitwise_count(signed.view(np.uint64)[:, None] ^ signed.view(np.uint64)[None])
+    near = {(i, j) for i in range(len(fps)) for j in range(i + 1, len(fps)) if away[i, j] <= 13}
+    sparse = [(r["a"], r["b"]) for r in got if not r["dense"]]
+    assert len(sparse) == len(set(sparse)) and {(r["a"], r["b"]) for r in got} <= near
+    # What dense runs leave out they connect.
+    node, root = shared.smallest_reachable(*np.array([(r["a"], r["b"]) for r in got]).T)
+    tree = dict(zip(node.tolist(), root.tolist(), strict=True))
+    assert all((i, j) in set(sparse) or tree[i] == tree[j] for i, j in near) and any(r["dense"] for r in got)
 
 
 def test_pairs_of_a_shared_bucket_that_its_least_member_does_not_link():

@@ -1,8 +1,5 @@
-"""Near copies by resemblance: the share of common word shingles among all those of two texts.
-
-MinHash bands propose pairs and the whole shingle sets decide on them. ``BANDS`` bands of ``ROWS`` values miss a
-pair with a resemblance of 0.8 once in 30 million and one of 0.9 once in 10**13.
-"""
+"""Resemblance of whole texts: the share of common word shingles among all those of two. ``simhash`` proposes the
+pairs."""
 
 from __future__ import annotations
 
@@ -14,16 +11,9 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from undertow.llm.shared import components, materialise, only, spread
+from undertow.llm.shared import materialise, only, sliced
 
 SEED = 42
-BANDS = 24
-ROWS = 3
-_rng = np.random.default_rng(SEED)
-_XOR, _ODD = _rng.integers(0, 2**64, (2, BANDS * ROWS, 1), np.uint64)
-_ODD |= np.uint64(1)
-_MIX = np.uint64(0x9E3779B97F4A7C15)
-
 
 def shingles(text: str | None, words: int = 5) -> np.ndarray:
     """Sorted XXH64 values of the different shingles of a whole text, its words as ``simhash.fingerprint`` takes
@@ -40,59 +30,25 @@ def shingles(text: str | None, words: int = 5) -> np.ndarray:
     return np.unique(np.fromiter(found, np.uint64, len(starts)))
 
 
-def bands(found: np.ndarray) -> np.ndarray:
-    """A key for each band, of the least values of ``ROWS`` hash functions over the set."""
-    least = np.full(BANDS * ROWS, np.iinfo(np.uint64).max, np.uint64)
-    for i in range(0, len(found), 1024):
-        y = (found[None, i : i + 1024] ^ _XOR) * _ODD
-        y ^= y >> np.uint64(32)
-        least = np.minimum(least, y.min(axis=1))
-    key = np.zeros(BANDS, np.uint64)
-    for column in least.reshape(BANDS, ROWS).T:
-        key = (key ^ column) * _MIX
-        key ^= key >> np.uint64(29)
-    return key
-
-
-def _digest(found: np.ndarray) -> int:
+def digest(found: np.ndarray) -> int:
     return xxhash.xxh64_intdigest(found.tobytes(), SEED)
 
 
-def _pieces(batches: Iterator[pa.RecordBatch], rows: int = 250) -> Iterator[pa.RecordBatch]:
-    """Few rows at a time, as the sets of a whole batch would take much memory."""
-    return (b.slice(i, rows) for b in batches for i in range(0, b.num_rows, rows))
-
-
 def _sets(column: pa.Array) -> list[np.ndarray]:
     return [np.frombuffer(x, np.uint64) for x in column.to_pylist()]
 
 
-def _signed(x: list[int] | np.ndarray) -> pa.Array:
+def signed(x: list[int] | np.ndarray) -> pa.Array:
     return pa.array(np.asarray(x, np.uint64).view(np.int64))
 
 
-def _classes(docs: DataFrame, words: int) -> DataFrame:
-    """``doc_id, cls, keys``: the digest of each row's shingle set and its bands; no bands for an empty set."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        only("resemblance", lambda: None)
-        for b in _pieces(batches):
-            found = [shingles(t, words) for t in b["text"].to_pylist()]
-            keys = [bands(s) if len(s) else np.zeros(0, np.uint64) for s in found]
-            ends = np.concatenate([[0], np.cumsum([len(k) for k in keys])]).astype(np.int32)
-            flat = _signed(np.concatenate(keys)) if keys else _signed([])
-            yield pa.RecordBatch.from_arrays([b["doc_id"], _signed([_digest(s) for s in found]), pa.ListArray.from_arrays(pa.array(ends), flat)], ["doc_id", "cls", "keys"])
-
-    return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").mapInArrow(run, "doc_id bigint, cls bigint, keys array<bigint>")
-
-
-def _sets_of(docs: DataFrame, wanted: DataFrame, words: int) -> DataFrame:
+def sets_of(docs: DataFrame, wanted: DataFrame, words: int) -> DataFrame:
     """``cls, set`` for ``wanted (cls, rep)``, made again from the text of a row ``rep``."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        only("resemblance", lambda: None)
-        for b in _pieces(batches):
-            got = [(c, s.tobytes()) for c, t in zip(b["cls"].to_pylist(), b["text"].to_pylist(), strict=True) if _digest(s := shingles(t, words)) == c % 2**64]
+        only("simhash", lambda: None)
+        for b in sliced(batches, rows=250):
+            got = [(c, s.tobytes()) for c, t in zip(b["cls"].to_pylist(), b["text"].to_pylist(), strict=True) if digest(s := shingles(t, words)) == c % 2**64]
             yield pa.RecordBatch.from_arrays([pa.array([c for c, _ in got], pa.int64()), pa.array([s for _, s in got], pa.binary())], ["cls", "set"])
 
     rows = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text")
@@ -105,11 +61,11 @@ def _alike(common: np.ndarray | int, n: np.ndarray | int, m: int, least: float)
     return common >= least * (n + m - common) - 1e-9
 
 
-def _checked(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
+def checked(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
     """Those of ``pairs (a, b)`` whose sets resemble each other."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in _pieces(batches):
+        for batch in sliced(batches, "sa", 250):
             keep = [bool(_alike(len(np.intersect1d(x, y, True)), len(x), len(y), least)) for x, y in zip(_sets(batch["sa"]), _sets(batch["sb"]), strict=True)]
             yield pa.RecordBatch.from_arrays([batch["a"], batch["b"]], ["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
@@ -140,53 +96,18 @@ def _cell(table: pa.Table, least: float) -> tuple[np.ndarray, np.ndarray]:
     return np.array(a, np.int64), np.array(b, np.int64)
 
 
-def links(docs: DataFrame, classes: DataFrame, words: int, least: float, block: int = 512) -> DataFrame:
-    """``classes (cls, rep, keys)`` -> ``(a, b)``: edges between classes of a resemblance of ``least`` or more, enough
-    of them to connect whatever is reachable by such pairs.
-
-    A bucket is one key in one band. First each member is checked against the bucket's least member, which leaves
-    few buckets with more than one tree. Those are dealt out in blocks of about ``block`` members; a task gets a
-    pair of blocks and compares members of different trees, so no pair of a bucket goes unchecked.
-    """
-    keyed = classes.select("cls", F.posexplode("keys").alias("t", "key"))
-    grouped = keyed.groupBy("t", "key").agg(F.count("*").alias("n"), F.min("cls").alias("a"), F.max("cls").alias("b"), F.bit_xor(F.xxhash64("cls")).alias("digest")).where("n > 1")
-    # Bands whose buckets have the same members count once.
-    buckets = materialise(grouped.groupBy("n", "a", "b", "digest").agg(F.min(F.struct("t", "key")).alias("k")).select("n", "a", "b", "k.t", "k.key"), "buckets")
-    members = materialise(keyed.join(buckets.where("n > 2").select("t", "key", "n", "a"), ["t", "key"]), "members")
-    pairs = buckets.where("n = 2").select("a", "b").union(members.where("cls <> a").select("a", F.col("cls").alias("b"))).distinct()
-    pairs = materialise(pairs, "pairs")
-    ends = pairs.select(F.explode(F.array("a", "b")).alias("cls")).distinct()
-    sets = materialise(_sets_of(docs, classes.select("cls", "rep").join(ends, "cls"), words), "sets")
-    edges = materialise(_checked(pairs, sets, least), "links")
-    trees = materialise(components(edges), "trees").select(F.col("node").alias("cls"), "root")
-    placed = materialise(members.join(trees, "cls", "left").select("t", "key", "n", "cls", F.coalesce("root", "cls").alias("root")), "placed")
-    mixed = placed.groupBy("t", "key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("t", "key")
-    blocks = F.ceil(F.col("n") / block).cast("int")
+def across(members: DataFrame, trees: DataFrame, sets: DataFrame, least: float, block: int = 512) -> DataFrame:
+    """``members (k, cls)`` of groups, ``trees (cls, root)``, ``sets (cls, set)`` -> ``(a, b)``: edges between members of
+    one group in different trees, enough to connect all that resemble each other. Groups in one tree cost nothing;
+    of the others every pair of blocks of about ``block`` members is one task."""
+    placed = materialise(members.join(trees, "cls", "left").select("k", "cls", F.coalesce("root", "cls").alias("root")), "placed")
+    mixed = placed.groupBy("k").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.count("*").alias("n")).where("lo <> hi").select("k", F.ceil(F.col("n") / block).cast("int").alias("blocks"))
     part = F.pmod(F.xxhash64("cls"), F.col("blocks")).cast("int")
-    open_ = placed.join(mixed, ["t", "key"]).withColumn("blocks", blocks).withColumn("part", part)
     other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other")
-    dealt = open_.select("t", "key", "cls", "root", "blocks", "part", other).where("blocks = 1 or part <> other")
-    dealt = dealt.select("t", "key", F.least("part", "other").alias("lo"), F.greatest("part", "other").alias("hi"), "cls", "root")
+    dealt = placed.join(mixed, "k").withColumn("part", part).select("k", "cls", "root", "blocks", "part", other).where("blocks = 1 or part <> other")
+    dealt = dealt.select("k", F.least("part", "other").alias("lo"), F.greatest("part", "other").alias("hi"), "cls", "root")
 
     def solve(table: pa.Table) -> pa.Table:
         return pa.table(dict(zip("ab", _cell(table, least), strict=True)))
 
-    more = dealt.join(sets, "cls").groupBy("t", "key", "lo", "hi").applyInArrow(solve, "a bigint, b bigint")
-    return edges.union(more)
-
-
-def near_copies(docs: DataFrame, words: int = 5, least: float = 0.8) -> DataFrame:
-    """``docs (doc_id, text, ...)`` -> ``doc_id, component_id``, one row for each row; ``component_id`` is the smallest
-    doc_id reachable by pairs of a resemblance of ``least`` or more, itself included.
-
-    Rows with the same shingles are one class. Null or empty texts are a class of their own. A null doc_id keeps
-    its row and never names a component unless its component has no other. No rows: no rows.
-    """
-    rows = materialise(spread(docs.select("doc_id", "text")).transform(lambda d: _classes(d, words)), "shingles")
-    classes = materialise(rows.groupBy("cls").agg(F.min("doc_id").alias("rep"), F.first("keys").alias("keys")), "classes")
-    found = components(links(docs, classes, words, least))
-    rooted = classes.select("cls", "rep").join(found, classes["cls"] == found["node"], "left").select("cls", "rep", F.coalesce("root", "cls").alias("root"))
-    rooted = materialise(rooted, "rooted")
-    lowest = materialise(rooted.groupBy("root").agg(F.min("rep").alias("component_id")), "least")
-    named = materialise(rooted.join(lowest, "root").select("cls", "component_id"), "named")
-    return rows.select("doc_id", "cls").join(named, "cls").select("doc_id", "component_id")
+    return dealt.join(sets, "cls").groupBy("k", "lo", "hi").applyInArrow(solve, "a bigint, b bigint")

@@ -23,6 +23,8 @@ WORD = rf"[^{SPACE}]+"
 #: Rows and bytes of text that a Python worker turns into strings at a time.
 ROWS = 1000
 BYTES = 4 << 20
+#: Rows of a few numbers that are broadcast; more are joined by a shuffle.
+MOST_BROADCAST = 200_000
 
 _memories: dict[str, Callable[[], None]] = {}
 
@@ -68,6 +70,11 @@ def unused(df: DataFrame, name: str) -> str:
     return name
 
 
+def small(df: DataFrame, most: int = MOST_BROADCAST) -> DataFrame:
+    """A written ``df`` of few columns, with the hint to broadcast it if it has at most ``most`` rows."""
+    return F.broadcast(df) if df.limit(most + 1).count() <= most else df
+
+
 def spread(df: DataFrame) -> DataFrame:
     """``df`` dealt evenly when its files are fewer than the partitions that a shuffle would have."""
     n = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))

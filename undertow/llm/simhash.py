@@ -1,9 +1,13 @@
 """SimHash near-duplicates by covering locality-sensitive hashing.
 
-Two fingerprints within ``radius`` bits agree on at least one of ``2**(radius+1) - 1`` structured bit masks, so
+Two fingerprints within ``radius`` bits agree on at least one of some ``2**(radius+1)`` structured bit masks, so
 a search that joins on the masked values misses no pair. Bit i carries a vector m(i) over GF(2) of radius+1
 dimensions; the mask of a non-zero vector v keeps the bits with <m(i), v> = 1. For at most ``radius`` differing
-bits some v is orthogonal to all their vectors, and its mask hides them all.
+bits some v is orthogonal to all their vectors, and its mask hides them all. For wide radii a fingerprint is cut into
+parts, and each part has masks for its share of the radius.
+
+``near_duplicates`` links fingerprints by their bits alone. ``near_copies`` takes the pairs of a wide radius as
+candidates and lets the whole shingle sets decide.
 """
 
 from __future__ import annotations
@@ -16,11 +20,22 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from undertow.llm.resemblance import near_copies
-from undertow.llm.shared import components, materialise, only, smallest_reachable, spread
+from undertow.llm import resemblance
+from undertow.llm.shared import components, materialise, only, sliced, small, smallest_reachable, spread, unused
 
 BITS = 64
 SEED = 42
+#: The candidates of ``near_copies``: all pairs within RADIUS bits, by masks over PARTS parts of the fingerprint, and
+#: those of up to BEYOND bits more that share a masked value too.
+RADIUS = 13
+PARTS = 2
+BEYOND = 2
+#: SimHashes besides the fingerprint that candidates must agree in.
+WIDE = 3
+#: Members of a run that are compared by shifting, and the most that are compared at all.
+SMALL = 256
+HELD = 1 << 13
+_NEXT = np.uint64(0x9E3779B97F4A7C15)
 
 
 def fingerprint(text: str | None, words: int = 4) -> int:
@@ -43,11 +58,27 @@ def fingerprint(text: str | None, words: int = 4) -> int:
     return int.from_bytes(np.packbits(ones * 2 > n).tobytes(), "big")
 
 
-def masks(radius: int) -> list[int]:
-    """The ``2**(radius+1) - 1`` masks as unsigned 64-bit numbers; bit vectors go round the non-zero vectors."""
-    size = 1 << (radius + 1)
-    vectors = [1 + (i * 0x9E37 + i // (size - 1)) % (size - 1) for i in range(BITS)]
-    return [sum(1 << i for i in range(BITS) if (vectors[i] & v).bit_count() & 1) for v in range(1, size)]
+def masks(radius: int, bits: int = BITS) -> list[int]:
+    """``2**(radius+1) - 2`` masks over the lowest ``bits`` bits. Bit i's vector is a 1, i's binary digits, and sums of
+    products of two digits, which keeps the masks' weights near ``bits / 2``. The mask of the vector (1, 0, 0, ...)
+    would keep every bit and is left out: it hides no difference."""
+    digits = max(1, (bits - 1).bit_length())
+    forms = [[((k + j) % digits, (k + j + 1 + k // digits) % digits) for j in range(0, digits - 1, 2)] for k in range(radius)]
+
+    def vector(i: int) -> int:
+        d = [i >> k & 1 for k in range(digits)]
+        values = [1, *d, *(sum(d[x] & d[y] for x, y in form) & 1 for form in forms)]
+        return sum(v << k for k, v in enumerate(values[: radius + 1]))
+
+    vectors = [vector(i) for i in range(bits)]
+    return [sum(1 << i for i in range(bits) if (vectors[i] & v).bit_count() & 1) for v in range(2, 1 << (radius + 1))]
+
+
+def part_masks(radius: int, parts: int) -> list[int]:
+    """Masks over ``parts`` equal parts of a fingerprint, one part each: of ``radius`` differing bits some part has at
+    most ``radius // parts``."""
+    bits = BITS // parts
+    return [m << bits * i for i in range(parts) for m in masks(radius // parts, bits)]
 
 
 def signed(x: int) -> int:
@@ -59,7 +90,7 @@ def fingerprints(docs: DataFrame, words: int = 4) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         only("simhash", lambda: None)
-        for b in batches:
+        for b in sliced(batches):
             fps = np.array([fingerprint(t, words) for t in b["text"].to_pylist()], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([b["doc_id"], pa.array(fps)], ["doc_id", "fp"])
 
@@ -98,8 +129,7 @@ def links(fps: DataFrame, radius: int = 4, block: int = 2048) -> DataFrame:
     compared in place. Larger buckets are dealt out in blocks of about ``block`` members, and a task gets a pair
     of blocks and returns a spanning forest, never all pairs.
     """
-    table = F.explode(F.array(*[F.struct(F.lit(t).alias("t"), F.col("fp").bitwiseAND(F.lit(signed(m))).alias("key")) for t, m in enumerate(masks(radius))]))
-    keyed = fps.select("fp", table.alias("k")).select("k.t", "k.key", "fp")
+    keyed = fps.select("fp", F.posexplode(F.lit([signed(m) for m in masks(radius)])).alias("t", "mask")).select("t", F.expr("fp & mask").alias("key"), "fp")
     buckets = materialise(keyed.groupBy("t", "key").agg(F.count("*").alias("n"), F.min("fp").alias("a"), F.max("fp").alias("b")).where("n > 1"), "buckets")
     pairs = buckets.where((F.col("n") == 2) & (_distance("a", "b") <= radius)).select("a", "b")
     large = buckets.where("n > 2").select("t", "key", F.ceil(F.col("n") / block).cast("int").alias("blocks"))
@@ -161,14 +191,191 @@ def near_duplicates(docs: DataFrame, words: int = 4, radius: int = 4) -> DataFra
     return fps.join(named, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def _simhashes(found: np.ndarray) -> list[int]:
+    """Four SimHashes of a shingle set from four hashes of each shingle, as signed numbers."""
+    out, h = [], found
+    for _ in range(1 + WIDE):
+        ones = np.zeros(BITS, np.int64)
+        for i in range(0, len(h), 65_536):
+            ones += np.unpackbits(h[i : i + 65_536].astype(">u8").view(np.uint8).reshape(-1, 8), axis=1).sum(axis=0, dtype=np.int64)
+        out.append(int.from_bytes(np.packbits(ones * 2 > len(found)).tobytes(), "big", signed=True))
+        h = (h ^ h >> np.uint64(32)) * _NEXT
+        h ^= h >> np.uint64(29)
+    return out
+
+
+def _classes(docs: DataFrame, words: int) -> DataFrame:
+    """``doc_id, t, cls, fp, w0, w1, w2``: a hash of each row's text, the digest of its shingle set and the set's
+    SimHashes; none of an empty set."""
+    names = ["doc_id", "t", "cls", "fp", *[f"w{i}" for i in range(WIDE)]]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        only("simhash", lambda: None)
+        for b in sliced(batches):
+            sets = [resemblance.shingles(t, words) for t in b["text"].to_pylist()]
+            columns = zip(*[_simhashes(x) if len(x) else (None,) * (1 + WIDE) for x in sets], strict=True)
+            yield pa.RecordBatch.from_arrays([b["doc_id"], b["t"], resemblance.signed([resemblance.digest(x) for x in sets]), *[pa.array(c, pa.int64()) for c in columns]], names)
+
+    return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.xxhash64("text").alias("t"), "text").mapInArrow(run, ", ".join(f"{x} bigint" for x in names))
+
+
+def _run_pairs(k: np.ndarray, cls: np.ndarray, fp: np.ndarray, table: list[int], near: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Candidates in one stretch of whole runs of equal ``k``, sorted: two ends and whether they stand for a dense run.
+
+    A run whose close pairs hold no cycle gives them, each under the first mask that hides its difference. Another
+    run is dense: each member with a close one gives one pair, with the least of those close to it.
+    """
+    edges = np.concatenate([[0], np.nonzero(k[1:] != k[:-1])[0] + 1, [len(k)]])
+    sizes = np.diff(edges)
+    run_of = np.repeat(np.arange(len(sizes)), sizes)
+    left = np.repeat(edges[1:], sizes) - np.arange(len(k)) - 1  # members of the run behind each
+    bits, hidden = fp.view(np.uint64), np.array(table, np.uint64)
+    x, y = [], []
+    at = np.nonzero((left > 0) & (sizes[run_of] <= SMALL))[0]
+    step = 1
+    while len(at):
+        close = at[np.bitwise_count(bits[at] ^ bits[at + step]) <= near]
+        x.append(close)
+        y.append(close + step)
+        step += 1
+        at = at[left[at] >= step]
+    for i in np.nonzero(sizes > SMALL)[0].tolist():
+        s, e = int(edges[i]), int(edges[i + 1])
+        for j in range(s, e, 512):
+            stop = min(e, j + 512)
+            p, q = np.nonzero(np.bitwise_count(bits[j:stop, None] ^ bits[None, s:stop]) <= near)
+            later = j + p > s + q
+            x.append(s + q[later])
+            y.append(j + p[later])
+    x, y = (np.concatenate([np.zeros(0, np.int64), *v]) for v in (x, y))
+    members = np.bincount(run_of[np.unique(np.concatenate([x, y]))], minlength=len(sizes))
+    dense = (np.bincount(run_of[x], minlength=len(sizes)) >= np.maximum(members, 1))[run_of[x]]
+    a, b = x[~dense], y[~dense]
+    first = np.argmax(((bits[a] ^ bits[b])[:, None] & hidden[None, :]) == 0, axis=1) == k[a] >> 32
+    a, b = a[first], b[first]
+    ends, others = np.concatenate([x[dense], y[dense]]), np.concatenate([y[dense], x[dense]])
+    order = np.lexsort((cls[others], ends))
+    ends, others = ends[order], others[order]
+    one = np.append(True, ends[1:] != ends[:-1])[: len(ends)]
+    ends, others = cls[ends[one]], cls[others[one]]
+    return np.concatenate([cls[a], ends]), np.concatenate([cls[b], others]), np.arange(len(a) + len(ends)) >= len(a)
+
+
+def _masked(classes: DataFrame, radius: int, parts: int) -> DataFrame:
+    """``k, cls, fp``: for each mask a row for each class, ``k`` being the mask's number and the masked value."""
+    table, width = part_masks(radius, parts), BITS // parts
+    if width > 32:
+        raise ValueError("a masked value must fit 32 bits: use two parts or more")
+    each = len(table) // parts
+    dealt = classes.where("fp is not null").select("cls", "fp", F.posexplode(F.lit([signed(m) for m in table])).alias("t", "mask"))
+    value = F.expr(f"shiftrightunsigned(fp & mask, cast({width} * (t div {each}) as int))")
+    return dealt.select((F.shiftleft(F.col("t").cast("bigint"), 32) + value).alias("k"), "cls", "fp")
+
+
+def candidates(classes: DataFrame, radius: int, parts: int, near: int) -> DataFrame:
+    """``classes (cls, fp)`` -> ``(a, b, dense)``: pairs of classes whose fingerprints differ in at most ``near`` bits and
+    share a masked value, which all within ``radius`` bits do. Of a ``dense`` run not all pairs come, but enough to
+    connect its members; what they connect is to be searched in full.
+
+    A run is the members of one masked value in one mask. Runs are sorted by Spark and read as a stream; one of more
+    than ``HELD`` members is dense, each of its members being paired with its first.
+    """
+    table, keyed = part_masks(radius, parts), _masked(classes, radius, parts)
+
+    def given(a: np.ndarray, b: np.ndarray, dense: np.ndarray) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b)), pa.array(dense)], ["a", "b", "dense"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        only("simhash", lambda: None)
+        held, long = [np.zeros(0, np.int64)] * 3, None
+        for batch in batches:
+            new = [batch[n].to_numpy() for n in ("k", "cls", "fp")]
+            if long is not None:
+                stop = int(np.searchsorted(new[0], long[0], "right"))
+                yield given(np.full(stop, long[1]), new[1][:stop], np.ones(stop, bool))
+                if stop == len(new[0]):
+                    continue
+                new, long = [c[stop:] for c in new], None
+            columns = [np.concatenate(x) for x in zip(held, new, strict=True)]
+            cut = int(np.searchsorted(columns[0], columns[0][-1])) if len(columns[0]) else 0
+            if cut:
+                yield given(*_run_pairs(*[c[:cut] for c in columns], table, near))
+            held = [c[cut:] for c in columns]
+            if len(held[0]) > HELD:
+                long = (held[0][0], held[1][0])
+                yield given(np.full(len(held[1]) - 1, long[1]), held[1][1:], np.ones(len(held[1]) - 1, bool))
+                held = [c[:0] for c in held]
+        if len(held[0]):
+            yield given(*_run_pairs(*held, table, near))
+
+    n = int(classes.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return keyed.repartition(n, "k").sortWithinPartitions("k").mapInArrow(run, "a bigint, b bigint, dense boolean").where("a <> b")
+
+
+def _links(docs: DataFrame, classes: DataFrame, words: int, least: float, radius: int, parts: int, block: int = 512) -> DataFrame:
+    """``classes (cls, rep, fp, w0, ...)`` -> ``(a, b)``: edges between classes of a resemblance of ``least`` or more,
+    enough of them to connect all candidates that have it.
+
+    Candidates must also agree in their other SimHashes, four deviations allowed, before whole sets are compared.
+    What dense runs and those candidates connect is a group of copies. Groups whose members are not yet in one tree of
+    links are dealt out in blocks of about ``block`` members; a task gets a pair of blocks and compares the sets of
+    members of different trees.
+    """
+    found = materialise(candidates(classes, radius, parts, radius + BEYOND), "candidates")
+    share = np.arccos(2 * least / (1 + least)) / np.pi
+    limit = int(np.ceil(WIDE * BITS * share + 4 * np.sqrt(WIDE * BITS * share * (1 - share))))
+    wide = [f"w{i}" for i in range(WIDE)]
+    pairs = found.groupBy("a", "b").agg(F.max("dense").alias("dense"))
+    for end in ("a", "b"):
+        pairs = pairs.join(classes.select(F.col("cls").alias(end), F.array(*wide).alias(f"w{end}")), end)
+    apart = F.aggregate(F.zip_with("wa", "wb", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda s, x: s + x)
+    pairs = materialise(pairs.select("a", "b", "dense", (apart <= limit).alias("alike")).where("alike or dense"), "pairs")
+    groups = materialise(components(pairs.select("a", "b")), "groups")
+    full = pairs.where("dense").select(F.col("a").alias("node")).join(groups, "node").select("root").distinct()
+    members = materialise(groups.join(full, "root").select(F.col("root").alias("k"), F.col("node").alias("cls")), "members")
+    alike = pairs.where("alike").select("a", "b")
+    ends = alike.select(F.explode(F.array("a", "b")).alias("cls")).union(members.select("cls")).distinct()
+    wanted = small(materialise(classes.select("cls", "rep").join(ends, "cls"), "wanted"))
+    sets = materialise(resemblance.sets_of(docs, wanted, words), "sets")
+    edges = materialise(resemblance.checked(alike, sets, least), "links")
+    trees = materialise(components(edges), "trees").select(F.col("node").alias("cls"), "root")
+    return edges.union(resemblance.across(members, trees, sets, least, block))
+
+
+def near_copies(docs: DataFrame, words: int = 5, least: float = 0.8, radius: int = RADIUS, parts: int = PARTS) -> DataFrame:
+    """``docs (doc_id, text, ...)`` -> ``doc_id, t, component_id``, one row for each row; ``t`` is the text's
+    ``xxhash64`` and ``component_id`` the smallest doc_id reachable by pairs of a resemblance of ``least`` or more, itself included.
+
+    Candidates are the pairs that SimHash finds (``candidates``); a pair at 0.8 is further apart than the radius,
+    and may then be missed, in one case of ten. Rows with the same shingles are one class. Null or empty texts
+    are a class of their own. A null doc_id keeps its row and never names a component unless its component has no
+    other. No rows: no rows.
+    """
+    rows = materialise(spread(docs.select("doc_id", "text")).transform(lambda d: _classes(d, words)), "shingles")
+    first = [F.first(c).alias(c) for c in rows.columns if c not in ("doc_id", "t", "cls")]
+    classes = materialise(rows.groupBy("cls").agg(F.min("doc_id").alias("rep"), *first), "classes")
+    found = components(_links(docs, classes, words, least, radius, parts))
+    rooted = classes.select("cls", "rep").join(found, classes["cls"] == found["node"], "left").select("cls", "rep", F.coalesce("root", "cls").alias("root"))
+    rooted = materialise(rooted, "rooted")
+    lowest = materialise(rooted.groupBy("root").agg(F.min("rep").alias("component_id")), "least")
+    named = materialise(rooted.join(lowest, "root").select("cls", "component_id"), "named")
+    return rows.select("doc_id", "t", "cls").join(named, "cls").select("doc_id", "t", "component_id")
+
+
 def keep_one(docs: DataFrame, words: int = 5, least: float = 0.8) -> DataFrame:
-    """``docs`` with one document of each group of near copies, the one with the smallest doc_id; other columns as
-    they are. Near copies have ``least`` or more of their shingles in common (see ``resemblance``). Rows that repeat a doc_id count as one document and one row of them stays; where all of a group lack
-    a doc_id, one row for each different text stays."""
-    found = near_copies(docs, words, least).where(F.col("doc_id").eqNullSafe(F.col("component_id")))
-    kept = found.select(F.col("doc_id").alias("__id")).distinct()
-    key = F.col("doc_id").cast("bigint")
-    rows = docs.join(kept, key.eqNullSafe(F.col("__id")), "left_semi")
+    """``docs`` with one document of each group of near copies (see ``near_copies``), the one with the smallest
+    doc_id; other columns as they are, whatever their names. Rows that repeat a doc_id count as one document and one
+    row of them stays; where all of a group lack a doc_id, one row for each different text stays."""
+    found = materialise(near_copies(docs, words, least), "named")
+    key, text = unused(docs, "key"), unused(docs, "t")
+    gone = small(materialise(found.where("doc_id is not null and doc_id <> component_id").select(F.col("doc_id").alias(key)).distinct(), "gone"))
+    stays = docs.where("doc_id is not null").join(gone, docs["doc_id"].cast("bigint") == gone[key], "left_anti")
+    # Rows travel whole only where a doc_id repeats.
+    repeated = small(materialise(found.where("doc_id is not null").groupBy(F.col("doc_id").alias(key)).count().where("count > 1").select(key), "repeated"))
+    same = stays["doc_id"].cast("bigint") == repeated[key]
+    once = stays.join(repeated, same, "left_anti").unionByName(stays.join(repeated, same, "left_semi").dropDuplicates(["doc_id"]))
     # Texts of rows without a doc_id tell them apart.
-    named = rows.where("doc_id is not null").dropDuplicates(["doc_id"])
-    return named.unionByName(rows.where("doc_id is null").dropDuplicates(["text"]))
+    copies = found.where("doc_id is null and component_id is not null").select(F.col("t").alias(text)).distinct()
+    nameless = docs.where("doc_id is null")
+    nameless = nameless.join(copies, F.xxhash64(nameless["text"]) == copies[text], "left_anti").dropDuplicates(["text"])
+    return once.unionByName(nameless)
