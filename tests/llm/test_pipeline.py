@@ -38,5 +38,9 @@ def test_stages_on_planted_cases(spark, tmp_path):
     assert 21 in ids["near_dedup"] and len({22, 23, 900, 901} & ids["near_dedup"]) == 1
     clean = [i for i in range(100, 500) if i in ids["line_dedup"]]
     assert set(clean) <= ids["near_dedup"]
-    assert kept["mixing"].groupBy("doc_id").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] <= 2
+    # 32 is 31 and one word more.
+    assert (31 in ids["near_dedup"]) != (32 in ids["near_dedup"]) or not {31, 32} <= ids["line_dedup"]
+    words = lambda df: {r[0]: r[1] for r in df.groupBy("doc_id").agg(F.sum(F.size(F.split(F.trim("text"), r"\s+")))).collect()}
+    before, after = words(kept["near_dedup"]), words(kept["mixing"])
+    assert all(n <= 2 * before[d] for d, n in after.items())
     assert ids["packing"] == ids["mixing"]

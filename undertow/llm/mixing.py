@@ -11,13 +11,14 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from undertow.llm.shared import WORD, materialise
+from undertow.llm.shared import SPACE, WORD, materialise
 
 WEIGHTS = (5, 2, 1)
 SHARE = 1.5
 MOST = 2.0
 BLOCK_WORDS = 2048
 POINTS = 4096
+STRETCH = 4096
 
 
 def words_of(text: Column | str) -> Column:
@@ -48,6 +49,19 @@ def targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, share: float =
     return fixed.withColumn("at", level).select("source", "source_size", "weight", F.when(F.col("at").isNull(), F.col("cap")).otherwise(F.least("cap", F.col("weight") * F.col("at"))).alias("target"))
 
 
+def before(sums: DataFrame, key: str, value: str, stretch: int = STRETCH) -> DataFrame:
+    """``sums (source, key, value)``, a row for each source and number ``key`` -> ``s, key, base``: the values of the
+    source's smaller keys together. Stretches of keys are summed first, so no task sees all keys of a source."""
+    cut = sums.select(F.col("source").alias("s"), key, value, F.floor(F.col(key) / stretch).alias("part"))
+    whole = cut.groupBy("s", "part").agg(F.sum(value).alias("in_part"))
+    ahead = Window.partitionBy("s").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
+    whole = whole.select(F.col("s").alias("s_"), F.col("part").alias("part_"), F.coalesce(F.sum("in_part").over(ahead), F.lit(0)).alias("whole"))
+    inside = Window.partitionBy("s", "part").orderBy(key).rowsBetween(Window.unboundedPreceding, -1)
+    within = cut.withColumn("within", F.coalesce(F.sum(value).over(inside), F.lit(0)))
+    joined = within.join(whole, F.col("s").eqNullSafe(F.col("s_")) & (F.col("part") == F.col("part_")))
+    return joined.select("s", key, (F.col("whole") + F.col("within")).alias("base"))
+
+
 def laid_out(docs: DataFrame, rows_a_bucket: int = 512, seed: int = 9) -> DataFrame:
     """``docs (doc_id, source, size, h)`` with ``bucket, rank, position``: each source's documents in an order
     drawn by hash, and the words before each. Sums go bucket by bucket and then over buckets, so no task sees a
@@ -56,9 +70,7 @@ def laid_out(docs: DataFrame, rows_a_bucket: int = 512, seed: int = 9) -> DataFr
     buckets = 1 << max(0, (n // rows_a_bucket).bit_length())
     drawn = F.xxhash64(F.lit(seed), "doc_id", "h")
     d = docs.withColumn("drawn", drawn).withColumn("bucket", F.pmod(F.shiftright("drawn", 17), F.lit(buckets)))
-    sums = d.groupBy("source", "bucket").agg(F.sum("size").alias("in_bucket"))
-    ahead = Window.partitionBy("source").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
-    base = sums.select(F.col("source").alias("s"), F.col("bucket").alias("b"), F.coalesce(F.sum("in_bucket").over(ahead), F.lit(0)).alias("base"))
+    base = before(d.groupBy("source", "bucket").agg(F.sum("size").alias("in_bucket")), "bucket", "in_bucket").withColumnRenamed("bucket", "b")
     inside = Window.partitionBy("source", "bucket").orderBy("drawn", "doc_id", "h")
     running = inside.rowsBetween(Window.unboundedPreceding, Window.currentRow)
     placed = d.withColumn("rank", F.row_number().over(inside)).withColumn("within", F.sum("size").over(running) - F.col("size"))
@@ -88,9 +100,7 @@ def schedule(aims: DataFrame, block_words: int = BLOCK_WORDS) -> DataFrame:
     points = dealt.select("source", F.explode(F.sequence(low, high)).alias("point"))
     owned = points.select("source", F.conv(F.reverse(F.lpad(F.bin("point"), m, "0")), 2, 10).cast("bigint").alias("slot"))
     owned = owned.withColumn("stretch", F.floor(F.col("slot") / stretch))
-    counts = owned.groupBy("source", "stretch").agg(F.count("*").alias("c"))
-    ahead = Window.partitionBy("source").orderBy("stretch").rowsBetween(Window.unboundedPreceding, -1)
-    base = counts.select(F.col("source").alias("s"), F.col("stretch").alias("t"), F.coalesce(F.sum("c").over(ahead), F.lit(0)).alias("base"))
+    base = before(owned.groupBy("source", "stretch").agg(F.count("*").alias("c")), "stretch", "c").withColumnRenamed("stretch", "t")
     inside = Window.partitionBy("source", "stretch").orderBy("slot")
     ranked = owned.withColumn("r", F.row_number().over(inside) - 1)
     joined = ranked.join(base, ranked["source"].eqNullSafe(base["s"]) & (ranked["stretch"] == base["t"]))
@@ -100,8 +110,8 @@ def schedule(aims: DataFrame, block_words: int = BLOCK_WORDS) -> DataFrame:
 def mix(docs: DataFrame, block_words: int = BLOCK_WORDS, weights: tuple[int, ...] = WEIGHTS, share: float = SHARE, most: float = MOST) -> tuple[DataFrame, DataFrame]:
     """``docs (doc_id, source, text, ...)`` -> the mix and its account.
 
-    The mix has a row for each piece: ``slot, source, doc_id, h, bucket, rank, pass, first_word, n_words``; a slot's
-    words are a block that may begin or end inside a document. The account has a row for each document:
+    The mix has a row for each piece: ``slot, source, doc_id, h, bucket, rank, pass, first_word, n_words, size``; a slot's
+    words are a block that may begin or end inside a document, and ``size`` is the document's. The account has a row for each document:
     ``doc_id, size, source, source_size, target, taken``. A source's words in the mix are its target rounded
     down; no document is taken more often than its source goes round, ``most`` times at most. The order is drawn
     by hash of doc_id and text, so reruns agree. Null text has size 0 and null source is a source of its own;
@@ -121,9 +131,9 @@ def mix(docs: DataFrame, block_words: int = BLOCK_WORDS, weights: tuple[int, ...
     block = F.explode(F.sequence(F.floor(F.col("from") / block_words), F.floor((F.col("to") - 1) / block_words)))
     pieces = copies.withColumn("k", block)
     low, high = F.greatest("from", F.col("k") * block_words), F.least("to", (F.col("k") + 1) * block_words)
-    pieces = pieces.select("doc_id", "h", F.col("source").alias("of"), "bucket", "rank", "pass", "k", (low - F.col("from")).alias("first_word"), (high - low).alias("n_words"))
+    pieces = pieces.select("doc_id", "h", F.col("source").alias("of"), "bucket", "rank", "pass", "k", (low - F.col("from")).alias("first_word"), (high - low).alias("n_words"), "size")
     slots = schedule(aims, block_words)
-    mixed = slots.join(pieces, slots["source"].eqNullSafe(pieces["of"]) & (slots["k"] == pieces["k"])).select("slot", "source", "doc_id", "h", "bucket", "rank", "pass", "first_word", "n_words")
+    mixed = slots.join(pieces, slots["source"].eqNullSafe(pieces["of"]) & (slots["k"] == pieces["k"])).select("slot", "source", "doc_id", "h", "bucket", "rank", "pass", "first_word", "n_words", "size")
     taken = mixed.groupBy("source", "bucket", "rank").agg(F.sum("n_words").alias("words"))
     taken = taken.select(F.col("source").alias("s"), F.col("bucket").alias("b"), F.col("rank").alias("r"), "words")
     both = lines.join(taken, lines["source"].eqNullSafe(F.col("s")) & (lines["bucket"] == F.col("b")) & (lines["rank"] == F.col("r")), "left")
@@ -132,17 +142,26 @@ def mix(docs: DataFrame, block_words: int = BLOCK_WORDS, weights: tuple[int, ...
 
 
 def mixed_documents(docs: DataFrame, block_words: int = BLOCK_WORDS) -> DataFrame:
-    """``docs`` in the mix: a row for each time that the schedule takes a document, in any part; whole texts.
+    """``docs (doc_id, source, text, ...)`` in the mix, with its columns: a row for each piece that a slot's block takes.
 
-    Rows are dealt to partitions by hash of the document and sorted there by their first slot, so every partition
-    is a fair share of the mix in its order. Documents of size 0 hold nothing to take and are left out.
+    ``text`` is the whole text where the block holds the whole document, else the piece's words with the white space
+    before each; ``n_chars``, if it is a column, is that text's length; other columns are the document's. So a
+    source's words are its target rounded down. Rows are dealt to partitions by hash of the document and sorted
+    there by slot, so every partition is a fair share of the mix in its order. Documents of size 0 hold nothing to
+    take and are left out. Equal rows stand at ranks of their own and each is taken.
     """
     mixed, _ = mix(docs, block_words)
-    copies = mixed.groupBy("doc_id", "h", "source", "bucket", "rank", "pass").agg(F.min("slot").alias("slot"))
-    # Equal rows lie at ranks of their own; each row of docs stands for one of them.
-    times = copies.groupBy(F.col("doc_id").alias("__id"), F.col("h").alias("__h"), F.col("source").alias("__s")).agg(F.array_sort(F.collect_list("slot")).alias("__slots"))
-    keyed = docs.withColumn("__t", F.xxhash64("text"))
-    first = keyed.dropDuplicates(["doc_id", "__t", "source"])
-    joined = first.join(times, F.col("doc_id").cast("bigint").eqNullSafe(F.col("__id")) & (F.col("__t") == F.col("__h")) & F.col("source").eqNullSafe(F.col("__s")))
-    rows = joined.withColumn("__slot", F.explode("__slots")).sortWithinPartitions("__slot")
-    return rows.select(*docs.columns)
+    # The rows travel as one column, so that no name of theirs can clash.
+    key = lambda d, t, s: F.xxhash64(d, t, s)  # noqa: E731  one key that is never null, so that texts are shuffled once
+    rows = docs.select(F.struct("*").alias("row"), F.col("doc_id").cast("bigint").alias("d"), F.xxhash64("text").alias("t"), F.col("source").alias("s")).withColumn("key", key("d", "t", "s")).dropDuplicates(["key", "d", "t", "s"])
+    same = F.col("doc_id").eqNullSafe(F.col("d")) & (F.col("h") == F.col("t")) & F.col("source").eqNullSafe(F.col("s"))
+    n = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    pieces = mixed.withColumn("key", key("doc_id", "h", "source")).withColumnRenamed("key", "of")
+    joined = pieces.join(rows.repartition(n, "key"), (F.col("of") == F.col("key")) & same)
+    words = F.regexp_extract_all("row.text", F.lit(rf"([{SPACE}]*{WORD})"), F.lit(1))
+    piece = F.array_join(F.slice(words, (F.col("first_word") + 1).cast("int"), F.col("n_words").cast("int")), "")
+    text = F.when(F.col("n_words") == F.col("size"), F.col("row.text")).otherwise(piece)
+    out = joined.select("slot", "row", text.alias("text")).sortWithinPartitions("slot")
+    kinds = dict(docs.dtypes)
+    made = {"text": F.col("text")} | ({"n_chars": F.length("text").cast(kinds["n_chars"])} if "n_chars" in kinds else {})
+    return out.select(*[made.get(c, F.col("row").getField(c)).alias(c) for c in docs.columns])
