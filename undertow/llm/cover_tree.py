@@ -5,9 +5,9 @@ level to level; a pair of nodes is dropped when their centres are further apart
 allow, and accepted whole when even their farthest points are within it. Only pairs that neither rule decides are
 compared point by point.
 
-A vector goes to the nearest of the first m centres of a farthest-first order over a bounded sample (the top of
-the tree; m follows the size of the vector's label), and a centre's vectors are cut into blocks. Pairs of blocks
-that their covering radii do not exclude are the tasks.
+The upper levels are grown over all tasks: a cell that is too large for one is split by centres that halve its
+radius, level by level (``_grown``), and pairs of cells are opened from the roots down under the same two rules
+(``_leaf_pairs``). Pairs of leaves that neither decides are the tasks, in which trees of their own are traversed.
 """
 
 from __future__ import annotations
@@ -23,8 +23,12 @@ from pyspark.sql import functions as F
 from undertow.llm.shared import components, materialise, smallest_reachable
 
 BLOCK = 2048
-SAMPLE = 2048
-CENTRES = 256
+#: Vectors of a cell, about, among which its centres are looked for; they only place vectors.
+SAMPLE = 1024
+CENTRES = 64
+#: Vectors of a cell that one task moves to its children.
+SHARE = 100_000
+CELL = ("label", "dim", "cell")
 _SLACK = 1e-9
 
 
@@ -165,6 +169,103 @@ def _usable(batch: pa.RecordBatch) -> Iterator[tuple[int, np.ndarray]]:
                 yield i, a
 
 
+def _units(raw: list[bytes]) -> np.ndarray:
+    x = np.frombuffer(b"".join(raw), np.float64).reshape(len(raw), -1)
+    return x / np.sqrt((x * x).sum(1))[:, None]
+
+
+def _grown(flat: DataFrame, near: float, block: int) -> tuple[DataFrame, list[DataFrame]]:
+    """The upper levels of a cover tree for each label and dimension, over all tasks.
+
+    A cell of more than ``block`` vectors is split by centres in farthest-first order over a sample of it, until the
+    sample lies within half its radius or ``CENTRES`` are taken; its vectors go to the nearest. Cells that links
+    hold together (twice the radius within ``near``) and those that a split leaves whole and as wide are not split
+    again.
+    Returns the vectors with their leaf's ``cell``, and for each level the table of steps: ``parent, cell,
+    centre, radius``, a leaf being its own child.
+    """
+    spark = flat.sparkSession
+    n_parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    names = ["vec_id", *CELL, "v", "away"]
+
+    def split(table: pa.Table) -> pa.Table:
+        until = table["radius"][0].as_py() / 2
+        x = _units(table["v"].to_pylist())
+        taken, _, _ = farthest_first(x, CENTRES, until)
+        k = len(taken)
+        same = {c: pa.array([table[c][0].as_py()] * k, table.schema.field(c).type) for c in CELL}
+        return pa.table(same | {"child": pa.array(range(k), pa.int32()), "centre": pa.array(list(x[taken]), pa.list_(pa.float64()))})
+
+    def assign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Rows of a cell come behind the one that has its centres."""
+        key, centres = None, np.zeros((0, 0))
+        for batch in batches:
+            keys = list(zip(*(batch[c].to_pylist() for c in CELL), strict=True))
+            heads = [i for i, x in enumerate(batch["centres"].is_valid().to_pylist()) if x]
+            edges = sorted({0, *heads, batch.num_rows})
+            for i, j in zip(edges[:-1], edges[1:], strict=True):
+                if heads and i in heads:
+                    key, centres = keys[i], np.array(batch["centres"][i].as_py())
+                    i += 1
+                for s in range(i, j, 2048):
+                    rows = batch.slice(s, min(2048, j - s))
+                    if any(k != key for k in keys[s : s + rows.num_rows]):
+                        raise ValueError("vectors of a cell came without its centres")
+                    d = np.sqrt(np.maximum(0.0, 2.0 - 2.0 * (_units(rows["v"].to_pylist()) @ centres.T)))
+                    child = d.argmin(1)
+                    cell = pa.array([f"{key[2]}.{c}" for c in child.tolist()], pa.string())
+                    yield pa.RecordBatch.from_arrays([rows["vec_id"], rows["label"], rows["dim"], cell, rows["v"], pa.array(d.min(1))], names)
+
+    schema = "vec_id bigint, label string, dim int, cell string, v binary, away double"
+    active, done, steps = flat.select("vec_id", "label", "dim", F.lit("0").alias("cell"), "v", F.lit(2.0).alias("away")), None, []
+    nodes = materialise(active.groupBy(*CELL).agg(F.count("*").alias("n"), F.lit(2.0).alias("radius")).withColumn("leaf", F.col("n") <= block), "nodes")
+    leaves = nodes.where("leaf").select("label", "dim", F.col("cell").alias("parent"), "cell", F.lit(None).cast("array<double>").alias("centre"), "radius")
+    while True:
+        ended = active.join(nodes.where("leaf").select(*CELL), list(CELL), "left_semi").select("vec_id", "v", *CELL)
+        done = ended if done is None else done.union(ended)
+        large = nodes.where("not leaf")
+        if large.isEmpty():
+            return done, steps
+        rows = active.join(large.select(*CELL, "n", "radius"), list(CELL))
+        sample = rows.where(F.pmod(F.xxhash64("vec_id", "v"), F.ceil(F.col("n") / SAMPLE)) == 0).select(*CELL, "radius", "v")
+        centres = materialise(sample.groupBy(*CELL).applyInArrow(split, "label string, dim int, cell string, child int, centre array<double>"), "centres")
+        # Each cell's centres travel as one row to every share of its vectors.
+        shares = F.ceil(F.col("n") / SHARE)
+        packed = centres.groupBy(*CELL).agg(F.transform(F.array_sort(F.collect_list(F.struct("child", "centre"))), lambda x: x["centre"]).alias("centres"))  # CENTRES rows a cell
+        packed = packed.join(large.select(*CELL, "n"), list(CELL)).withColumn("share", F.explode(F.sequence(F.lit(0).cast("bigint"), shares - 1)))
+        dealt = rows.select("vec_id", *CELL, "v", F.pmod(F.xxhash64("v", "vec_id"), shares).alias("share"), F.lit(None).cast("array<array<double>>").alias("centres"))
+        dealt = dealt.unionByName(packed.select(F.lit(None).cast("bigint").alias("vec_id"), *CELL, F.lit(None).cast("binary").alias("v"), "share", "centres"))
+        sorted_rows = dealt.repartition(n_parts, *CELL, "share").sortWithinPartitions(*CELL, "share", F.col("centres").isNull())
+        moved = materialise(sorted_rows.select("vec_id", *CELL, "v", "centres").mapInArrow(assign, schema), "moved")
+        parent = F.substring_index("cell", ".", len(steps) + 1)
+        made = moved.groupBy(*CELL).agg(F.count("*").alias("n"), F.max("away").alias("radius")).withColumn("parent", parent)
+        made = made.join(large.select("label", "dim", F.col("cell").alias("parent"), F.col("n").alias("before"), F.col("radius").alias("wider")), ["label", "dim", "parent"])
+        joined = made.join(centres.select("label", "dim", F.col("cell").alias("parent"), F.concat_ws(".", "cell", "child").alias("cell"), "centre"), ["label", "dim", "parent", "cell"])
+        leaf = (F.col("n") <= block) | (2 * F.col("radius") <= near - 1e-6) | ((F.col("n") == F.col("before")) & (F.col("radius") > 0.75 * F.col("wider")))
+        nodes = materialise(joined.select("label", "dim", "parent", "cell", "centre", "radius", "n", leaf.alias("leaf")), "nodes")
+        step = nodes.select("label", "dim", "parent", "cell", "centre", "radius")
+        step = step.unionByName(leaves)
+        steps.append(step)
+        own = step.join(nodes.where("not leaf").select(*CELL), list(CELL), "left_anti")
+        leaves = materialise(own.withColumn("parent", F.col("cell")), "leaves")
+        active = moved
+
+
+def _leaf_pairs(placed: DataFrame, steps: list[DataFrame], near: float) -> DataFrame:
+    """``label, dim, a, b, sure``: pairs of leaves (and each leaf with itself) that their covering radii do not exclude,
+    found level by level from the roots down; ``sure`` where even their farthest points are within ``near``."""
+    pairs = placed.select("label", "dim").distinct().select("label", "dim", F.lit("0").alias("a"), F.lit("0").alias("b"), F.lit(False).alias("sure"))
+    for step in steps:
+        sides = [step.select("label", "dim", F.col("parent").alias(s), F.col("cell").alias(f"{s}2"), F.col("centre").alias(f"c{s}"), F.col("radius").alias(f"r{s}")) for s in ("a", "b")]
+        opened = pairs.drop("sure").join(sides[0], ["label", "dim", "a"]).join(sides[1], ["label", "dim", "b"]).where("a <> b or a2 <= b2")
+        squares = F.aggregate(F.zip_with("ca", "cb", lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda s, x: s + x)
+        reach = F.col("ra") + F.col("rb")
+        apart = F.when(F.col("a2") == F.col("b2"), F.lit(0.0)).otherwise(F.sqrt(squares))
+        kept = opened.where(apart - reach <= near + 1e-6).select("label", "dim", F.col("a2").alias("a"), F.col("b2").alias("b"), (apart + reach <= near - 1e-6).alias("sure"))
+        pairs = materialise(kept, "node-pairs")
+    return pairs
+
+
 def linked(vectors: DataFrame, cosine: float = 0.93, block: int = BLOCK) -> DataFrame:
     """``vectors (vec_id, embedding, label, ...)`` -> ``vec_id, n_links, component_id, kept``, one row for each row.
 
@@ -184,52 +285,32 @@ def linked(vectors: DataFrame, cosine: float = 0.93, block: int = BLOCK) -> Data
             yield pa.RecordBatch.from_arrays([batch["vec_id"].take(at), batch["label"].take(at), pa.array([len(a) for _, a in got], pa.int32()), pa.array([a.tobytes() for _, a in got], pa.binary())], ["vec_id", "label", "dim", "v"])
 
     flat = materialise(usable.mapInArrow(plain, "vec_id bigint, label string, dim int, v binary"), "vectors")
-    sample = flat.orderBy(F.xxhash64("vec_id"), "vec_id", "label").limit(SAMPLE).select("dim", "v").collect()
-    tops: dict[int, np.ndarray] = {}
-    for dim in {r["dim"] for r in sample}:
-        x = np.stack([np.frombuffer(r["v"], np.float64) for r in sample if r["dim"] == dim])
-        x = x / np.sqrt((x * x).sum(1))[:, None]
-        tops[dim] = x[farthest_first(x, CENTRES)[0]]
-    sizes = flat.groupBy("label", "dim").agg(F.count("*").alias("n"))
-    sized = flat.join(sizes, ["label", "dim"])
-
-    def assign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            centre, away = np.zeros(batch.num_rows, np.int32), np.full(batch.num_rows, 4.0)
-            dims, ns = batch["dim"].to_numpy(), batch["n"].to_numpy()
-            raw = batch["v"].to_pylist()
-            for dim in np.unique(dims):
-                tops_here = tops.get(int(dim))
-                rows = np.nonzero(dims == dim)[0]
-                if tops_here is None:
-                    continue
-                for i in range(0, len(rows), 4096):
-                    r = rows[i : i + 4096]
-                    x = np.frombuffer(b"".join([raw[j] for j in r]), np.float64).reshape(len(r), dim)
-                    x = x / np.sqrt((x * x).sum(1))[:, None]
-                    d = np.sqrt(np.maximum(0.0, 2.0 - 2.0 * (x @ tops_here.T)))
-                    # A label's vectors use as many of the nested centres as it has blocks.
-                    d[np.arange(len(tops_here))[None, :] >= np.maximum(1, -(-ns[r] // block))[:, None]] = np.inf
-                    centre[r] = d.argmin(1)
-                    away[r] = d[np.arange(len(r)), centre[r]]
-            yield pa.RecordBatch.from_arrays([*(batch[k] for k in ("vec_id", "label", "dim", "v")), pa.array(centre), pa.array(away)], ["vec_id", "label", "dim", "v", "centre", "away"])
-
-    placed = materialise(sized.select("vec_id", "label", "dim", "v", "n").mapInArrow(assign, "vec_id bigint, label string, dim int, v binary, centre int, away double"), "placed")
-    cells = placed.groupBy("label", "dim", "centre").agg(F.ceil(F.count("*") / block).cast("int").alias("parts"))
-    chunked = placed.join(cells, ["label", "dim", "centre"]).withColumn("part", F.pmod(F.xxhash64("vec_id", "v"), F.col("parts")).cast("int"))
-    chunked = materialise(chunked.select("vec_id", "v", "label", "dim", "centre", "part", "away"), "chunked")
-    blocks = materialise(chunked.groupBy("label", "dim", "centre", "part").agg(F.max("away").alias("radius")), "blocks")
-
-    # Blocks of one label whose covering radii do not exclude a link.
     near = float(np.sqrt(2 - 2 * cosine))
-    gaps = [(d, i, j, float(np.sqrt(max(0.0, 2 - 2 * float(t[i] @ t[j]))))) for d, t in tops.items() for i in range(len(t)) for j in range(len(t))]
-    gap = spark.createDataFrame(gaps or [(0, 0, 0, 0.0)], "dim int, centre int, other int, gap double")
-    a, b = blocks, blocks.select("label", "dim", F.col("centre").alias("other"), F.col("part").alias("other_part"), F.col("radius").alias("other_radius"))
-    pairs = a.join(b, ["label", "dim"]).where(F.struct("centre", "part") <= F.struct(F.col("other").alias("centre"), F.col("other_part").alias("part")))
-    pairs = pairs.join(gap, ["dim", "centre", "other"], "left").where(F.coalesce("gap", F.lit(0.0)) - F.col("radius") - F.col("other_radius") <= near + 1e-7)
-    pairs = materialise(pairs.select("label", "dim", "centre", "part", "other", "other_part", F.xxhash64("label", "dim", "centre", "part", "other", "other_part").alias("pair")), "pairs")
-    ends = pairs.select("label", "dim", "centre", "part", "pair", F.lit(0).alias("side")).union(pairs.where("centre <> other or part <> other_part").select("label", "dim", "other", "other_part", "pair", F.lit(1)))
-    dealt = chunked.select("vec_id", "v", "label", "dim", "centre", "part").join(ends, ["label", "dim", "centre", "part"]).select("pair", "side", "vec_id", "v")
+    grown, steps = _grown(flat, near, block)
+    placed = materialise(grown, "placed")
+    pairs = materialise(_leaf_pairs(placed, steps, near), "pairs")
+    cells = materialise(placed.groupBy(*CELL).agg(F.count("*").alias("n"), F.min("vec_id").alias("least")), "cells")
+
+    # Pairs of leaves whose farthest points are near enough, a leaf with itself among them, are links as they stand.
+    accepted = pairs.where("sure").select(*CELL[:2], "a", "b")
+    both = accepted.select(*CELL[:2], F.col("a").alias("cell"), F.col("b").alias("other")).union(accepted.where("a <> b").select(*CELL[:2], "b", "a"))
+    of = cells.select(*CELL[:2], F.col("cell").alias("other"), F.col("n").alias("others"), F.col("least").alias("other_least"))
+    told = materialise(both.join(of, [*CELL[:2], "other"]).withColumn("own", (F.col("cell") == F.col("other")).cast("bigint")), "accepted")
+    sums = told.groupBy(*CELL).agg((F.sum("others") - F.sum("own")).alias("n"), F.min("other_least").alias("other"))
+    sure = placed.join(sums, list(CELL)).where("n > 0").select(F.col("vec_id").alias("node"), "other", "n")
+    between = told.where("own = 0").join(cells.select(*CELL, "least"), list(CELL)).select("least", "other_least")
+
+    parts = cells.select(*CELL, F.ceil(F.col("n") / block).cast("int").alias("parts"))
+    chunked = materialise(placed.join(parts, list(CELL)).withColumn("part", F.pmod(F.xxhash64("vec_id", "v"), F.col("parts")).cast("int")), "chunked")
+    open_ = pairs.where("not sure").select(*CELL[:2], "a", "b")
+    for side in ("a", "b"):
+        numbers = F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias(f"part_{side}")
+        open_ = open_.join(parts.withColumnRenamed("cell", side), [*CELL[:2], side]).select(*[c for c in open_.columns], numbers)
+    open_ = open_.where("a <> b or part_a <= part_b").withColumn("pair", F.xxhash64(*CELL[:2], "a", "b", "part_a", "part_b"))
+    open_ = materialise(open_, "open")
+    ends = open_.select(*CELL[:2], F.col("a").alias("cell"), F.col("part_a").alias("part"), "pair", F.lit(0).alias("side"))
+    ends = ends.union(open_.where("a <> b or part_a <> part_b").select(*CELL[:2], "b", "part_b", "pair", F.lit(1)))
+    dealt = chunked.select("vec_id", "v", *CELL, "part").join(ends, [*CELL, "part"]).select("pair", "side", "vec_id", "v")
 
     def traverse(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         pair, ids, raw = None, ([], []), ([], [])
@@ -260,8 +341,9 @@ def linked(vectors: DataFrame, cosine: float = 0.93, block: int = BLOCK) -> Data
     n = int(spark.conf.get("spark.sql.shuffle.partitions"))
     found = dealt.repartition(n, "pair").sortWithinPartitions("pair", "side").mapInArrow(traverse, "node bigint, other bigint, n bigint")
     found = materialise(found, "links")
-    links = found.where("n > 0").groupBy(F.col("node").alias("a")).agg(F.sum("n").alias("n_links"))
-    roots = components(found.where("n = 0").select(F.col("node").alias("a"), F.col("other").alias("b")))
+    links = found.where("n > 0").select("node", "n").union(sure.select("node", "n")).groupBy(F.col("node").alias("a")).agg(F.sum("n").alias("n_links"))
+    edges = found.where("n = 0").select("node", "other").union(sure.select("node", "other")).union(between)
+    roots = components(edges.toDF("a", "b"))
     rows = table.select("vec_id").join(links, F.col("vec_id") == F.col("a"), "left").join(roots, F.col("vec_id") == F.col("node"), "left")
     component = F.coalesce("root", "vec_id")
     return rows.select("vec_id", F.coalesce("n_links", F.lit(0)).alias("n_links"), component.alias("component_id"), (F.col("vec_id") == component).alias("kept"))
