@@ -17,9 +17,11 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from undertow.llm.shared import materialise
+from undertow.llm.shared import materialise, only, sliced
 
 BUCKETS = 1 << 16
+#: Languages that a model may have: a worker holds their counts, the driver and each worker their probabilities.
+MOST_LANGUAGES = 200
 #: A text's log likelihoods are divided so that at most this many trigrams speak, as they are not independent.
 MOST_EVIDENCE = 60.0
 HOST_STRENGTH = 4.0
@@ -27,13 +29,53 @@ DOMAIN_STRENGTH = 8.0
 DECLARED_STRENGTH = 2.0
 #: Sums of posteriors are kept in whole millionths, so that their order doesn't matter.
 UNIT = 1_000_000
-_hidden = re.compile(r"(?is)<(script|style|template|noscript)\b.*?</\1\s*>|<!--.*?-->|<[^>]*>|&#?\w+;")
+#: Elements whose content is no text.
+_UNSEEN = ("script", "style", "template", "noscript")
+_opened = re.compile(r"(?i)<(?:(script|style|template|noscript)\b|!--)")
+_tag = re.compile(r"<[^>]*>")
+_entity = re.compile(r"&#?\w{1,32};")
 _blank = re.compile(r"[\s\d]+")
+_language = re.compile(r"(?i)\blang\s*=\s*[\"']?([a-z]{2,3})\b")
+
+
+def _shown(html: str) -> Iterator[str]:
+    """What lies outside comments and ``_UNSEEN`` elements. One that is never closed counts as a mere tag. The place
+    of each closing mark is looked for once past the place that is known, so the time is linear."""
+    known: dict[str, tuple[int, int]] = {}
+    closing = {name: re.compile(rf"(?i)</{name}\s*>") for name in _UNSEEN} | {"--": re.compile("-->")}
+    at = 0
+    for found in _opened.finditer(html):
+        if found.start() < at:
+            continue
+        name = (found[1] or "--").lower()
+        if name not in known or known[name][0] < found.end():
+            end = closing[name].search(html, found.end())
+            known[name] = end.span() if end else (len(html) + 1, 0)
+        start, stop = known[name]
+        if start <= len(html):
+            yield html[at : found.start()]
+            at = stop
+    yield html[at:]
 
 
 def visible(html: str | None) -> str:
-    """Text of a page without markup, scripts, styles and entities."""
-    return _hidden.sub(" ", html or "")
+    """Text of a page without markup, scripts, styles and entities, in time linear in its length."""
+    text = " ".join(_shown(html or ""))
+    end = text.rfind(">") + 1  # behind it no tag can close
+    return _entity.sub(" ", _tag.sub(" ", text[:end]) + text[end:])
+
+
+def declared(html: str | None) -> str | None:
+    """The primary language tag of the first ``html`` element that has one, lower case, in linear time."""
+    page, at = html or "", 0
+    end = page.rfind(">")
+    for found in re.compile(r"(?i)<html\b").finditer(page, 0, end + 1):
+        if found.start() < at:
+            continue
+        at = page.find(">", found.end())
+        if told := _language.search(page, found.end(), at):
+            return told[1].lower()
+    return None
 
 
 def trigrams(text: str) -> np.ndarray:
@@ -47,11 +89,15 @@ def trigrams(text: str) -> np.ndarray:
 
 def fit(docs: DataFrame) -> tuple[list[str], np.ndarray]:
     """Languages in order and log probabilities (language, bucket) from all ``docs (text, lang)`` with both. A
-    language has ``BUCKETS`` counts, whatever the number of documents."""
+    language has ``BUCKETS`` counts, whatever the number of documents; more than ``MOST_LANGUAGES`` are an error."""
+    labelled = docs.where("text is not null and lang is not null").select("text", F.col("lang").cast("string").alias("lang"))
+    if labelled.select("lang").distinct().limit(MOST_LANGUAGES + 1).count() > MOST_LANGUAGES:
+        raise ValueError(f"more than {MOST_LANGUAGES} languages")
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        only("language_id", lambda: None)
         sums: dict[str, np.ndarray] = {}
-        for batch in batches:
+        for batch in sliced(batches):
             for text, lang in zip(batch["text"].to_pylist(), batch["lang"].to_pylist(), strict=True):
                 if lang not in sums:
                     sums[lang] = np.zeros(BUCKETS, np.int64)
@@ -62,7 +108,7 @@ def fit(docs: DataFrame) -> tuple[list[str], np.ndarray]:
             at = np.nonzero(c)[0]
             yield pa.RecordBatch.from_arrays([pa.array([lang] * len(at), pa.string()), pa.array(at, pa.int64()), pa.array(c[at], pa.int64())], ["lang", "bucket", "n"])
 
-    parts = docs.where("text is not null and lang is not null").select("text", F.col("lang").cast("string").alias("lang")).mapInArrow(count, "lang string, bucket bigint, n bigint")
+    parts = labelled.mapInArrow(count, "lang string, bucket bigint, n bigint")
     totals = parts.groupBy("lang", "bucket").agg(F.sum("n").alias("n")).groupBy("lang").agg(F.collect_list("bucket").alias("buckets"), F.collect_list("n").alias("n")).collect()
     names = sorted(r["lang"] for r in totals)
     counts = np.zeros((len(names), BUCKETS))
@@ -81,12 +127,6 @@ def parts_of(url: Column | str) -> tuple[Column, Column, Column]:
     return host, F.array_join(F.slice(labels, F.greatest(F.lit(1), F.size(labels) - 1), 2), "."), F.element_at(labels, -1)
 
 
-def declared_of(html: Column | str) -> Column:
-    """The primary language tag of the ``html`` element, lower case; null where none is declared."""
-    tag = F.lower(F.regexp_extract(html, r"(?is)<html\b[^>]*?\blang\s*=\s*[\"']?([A-Za-z]{2,3})\b", 1))
-    return F.when(F.length(tag) > 0, tag)
-
-
 def identify(pages: DataFrame, names: list[str], table: np.ndarray) -> DataFrame:
     """``pages (page_id, url, html, ...)`` -> ``page_id, lang, confidence, text_lang, declared, suffix, host``, one
     row for each row.
@@ -96,29 +136,31 @@ def identify(pages: DataFrame, names: list[str], table: np.ndarray) -> DataFrame
     html or url counts as no evidence; repeated rows each count. Without a labelled document all are null.
     """
     host, domain, suffix = parts_of("url")
-    base = pages.select(F.col("page_id").cast("bigint").alias("page_id"), "html", declared_of("html").alias("declared"), host.alias("host"), domain.alias("domain"), suffix.alias("suffix"))
-    if not names:
-        null = F.lit(None).cast("string")
-        return base.select("page_id", null.alias("lang"), F.lit(None).cast("double").alias("confidence"), null.alias("text_lang"), "declared", "suffix", "host")
+    base = pages.select(F.col("page_id").cast("bigint").alias("page_id"), "html", host.alias("host"), domain.alias("domain"), suffix.alias("suffix"))
     spark = pages.sparkSession
     k = len(names)
     shared = spark.sparkContext.broadcast(table.astype(np.float32))
 
     def likelihoods(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            rows = []
-            for html in batch["html"].to_pylist():
+        only("language_id", lambda: None)
+        for batch in sliced(batches, "html"):
+            pages, rows = batch["html"].to_pylist(), []
+            for html in pages if k else ():
                 at = trigrams(visible(html))
                 ll = shared.value[:, at].astype(np.float64).sum(1) if len(at) else np.zeros(k)
                 ll *= min(1.0, MOST_EVIDENCE / max(1, len(at)))
                 rows.append(np.round(ll - ll.max(), 9))
-            ll = np.array(rows).reshape(-1, k)
+            ll = np.array(rows).reshape(len(pages), k)
             p = np.exp(ll)
             p = np.rint(UNIT * p / p.sum(1, keepdims=True)).astype(np.int64)
             both = [pa.array(list(a), pa.list_(t)) for a, t in ((ll, pa.float64()), (p, pa.int64()))]
-            yield pa.RecordBatch.from_arrays([*(batch[c] for c in ("page_id", "declared", "host", "domain", "suffix")), *both], ["page_id", "declared", "host", "domain", "suffix", "ll", "p"])
+            yield pa.RecordBatch.from_arrays([*(batch[c] for c in ("page_id", "host", "domain", "suffix")), pa.array(map(declared, pages), pa.string()), *both], ["page_id", "host", "domain", "suffix", "declared", "ll", "p"])
 
-    told = materialise(base.select("page_id", "html", "declared", "host", "domain", "suffix").mapInArrow(likelihoods, "page_id bigint, declared string, host string, domain string, suffix string, ll array<double>, p array<bigint>"), "likelihoods")
+    read = base.select("page_id", "html", "host", "domain", "suffix").mapInArrow(likelihoods, "page_id bigint, host string, domain string, suffix string, declared string, ll array<double>, p array<bigint>")
+    if not names:
+        null = F.lit(None).cast("string")
+        return read.select("page_id", null.alias("lang"), F.lit(None).cast("double").alias("confidence"), null.alias("text_lang"), "declared", "suffix", "host")
+    told = materialise(read, "likelihoods")
     sums = F.array(*[F.sum(F.col("p")[i]) for i in range(k)])
 
     def grouped(key: str) -> DataFrame:
