@@ -47,19 +47,29 @@ def test_edited_pairs(docs, empty):
     out = fingerprints.edited_pairs(docs, rows_a_block=3).collect()
     assert len(out) == len(TEXTS)
     order = sorted([(d, t or "") for d, t in TEXTS if d is not None], key=lambda r: -r[0]) + [(None, "no id here at all")]
-    seen = {r["doc_id"]: r for r in out}
+    seen = defaultdict(list)
+    for r in out:
+        seen[r["doc_id"]].append(r)
     for i, (d, t) in enumerate(order):
         after = order[(i + 1) % len(order)][1]
         cut = len(t) // 3
         edited = t[: len(t) - cut] + after[:cut]
-        r = seen[d]
-        if d != 13:
-            assert (r["n_chars"], r["edited_sha256"]) == (len(t), hashlib.sha256(edited.encode()).hexdigest())
-            assert abs(r["near_next"] - jaccard(t, after)) < 0.1 and abs(r["near_edited"] - jaccard(t, edited)) < 0.1
-    assert seen[8]["fingerprint"] == seen[9]["fingerprint"]
+        # Of the two equal rows of 13 one is followed by the other, one by the next document.
+        mine = [r for r in seen[d] if r["edited_sha256"] == hashlib.sha256(edited.encode()).hexdigest()]
+        assert mine and all(r["n_chars"] == len(t) for r in seen[d])
+        assert any(abs(r["near_next"] - jaccard(t, after)) < 0.1 and abs(r["near_edited"] - jaccard(t, edited)) < 0.1 for r in mine)
+    assert seen[8][0]["fingerprint"] == seen[9][0]["fingerprint"]
     assert fingerprints.edited_pairs(empty).count() == 0
 
 
+def test_ranges_of_many_cuts(spark):
+    rng = np.random.default_rng(1)
+    cuts = sorted(set(rng.integers(-5000, 5000, 700).tolist()), reverse=True)
+    ids = rng.integers(-6000, 6000, 300).tolist() + cuts[:5]
+    got = spark.createDataFrame([(i,) for i in ids], "doc_id long").select("doc_id", fingerprints._range_of(cuts, 16).alias("at")).collect()
+    assert all(r["at"] == sum(c >= r["doc_id"] for c in cuts) for r in got)
+
+
 def test_sketch_estimates_and_merges(spark):
     rng = np.random.default_rng(0)
     h = rng.integers(0, 2**64, 30_000, dtype=np.uint64)
@@ -230,6 +240,14 @@ def test_simhash_links(spark, block):
     assert got == set(zip(node.tolist(), root.tolist(), strict=True))
 
 
+@pytest.mark.parametrize("radius,bits", [(4, 64), (6, 32), (7, 32), (1, 8)])
+def test_masks_hide_all_differences_within_their_radius(radius, bits):
+    rng, found = np.random.default_rng(8), simhash.masks(radius, bits)
+    for _ in range(500):
+        d = sum(1 << int(i) for i in rng.choice(bits, int(rng.integers(1, radius + 1)), replace=False))
+        assert any(m & d == 0 for m in found)
+
+
 def test_components_by_rounds(spark):
     rng = np.random.default_rng(10)
     a, b = rng.integers(0, 300, 200), rng.integers(0, 300, 200)
@@ -252,7 +270,9 @@ def test_near_duplicates(docs, empty):
     assert {d: comp[d] for d, _ in ids} == dict(zip(node.tolist(), root.tolist(), strict=True))
     assert comp[4] == comp[5] == 3 and comp[9] == 8 and comp[6] == 6
     assert simhash.near_duplicates(empty).count() == 0
-    kept = [r["doc_id"] for r in simhash.keep_one(docs).collect()]
+    wide = simhash.keep_one(docs.withColumns({c: F.lit(c) for c in ("__id", "key", "cls", "rep", "component_id", "fp")}))
+    assert wide.columns == [*docs.columns, "__id", "key", "cls", "rep", "component_id", "fp"]
+    kept = [r["doc_id"] for r in wide.collect()]
     assert len(kept) == len(set(kept)) and {3, 8, 13, None} <= set(kept) and not {4, 5, 9} & set(kept)
 
 
@@ -331,14 +351,171 @@ def test_mixing(spark, docs, empty):
     for s in sizes:
         assert abs(half[s] / (len(slots) // 2) - expect[s] / sum(expect.values())) < 0.05
     assert mixing.mix(empty)[1].count() == 0 and mixing.mix(docs)[1].count() == len(TEXTS)
-    copies = Counter(r["doc_id"] for r in mixing.mixed_documents(df.withColumn("n_chars", F.length("text"))).collect())
-    assert max(v for k, v in copies.items() if k != 3) <= 2 and copies[3] <= 6
+    clashing = ["slot", "row", "h", "d", "t", "s", "size", "rank", "bucket", "k", "__id"]
+    wide = df.withColumn("n_chars", F.length("text")).withColumns({c: F.concat(F.lit(c), F.col("doc_id")) for c in clashing})
+    pieces = mixing.mixed_documents(wide, 64)
+    assert pieces.columns == wide.columns
+    texts, by_source, by_doc = {i: t for i, t, _ in rows}, Counter(), Counter()
+    for r in pieces.collect():
+        n = len(r["text"].split())
+        assert 0 < n <= 64 and r["text"].strip() in texts[r["doc_id"]] and r["n_chars"] == len(r["text"]) and all(r[c] == f"{c}{r['doc_id']}" for c in clashing)
+        by_source[r["source"]] += n
+        by_doc[r["doc_id"]] += n
+    assert all(by_source[s] == int(expect[s] + 1e-9) for s in sizes)
+    assert by_doc == Counter({d: n for d, n in Counter({d: sum(r["taken"] for r in out if r["doc_id"] == d) for d in texts}).items() if n})
+
+
+def test_slots_equal_a_brute_force_schedule(spark):
+    """Slot i's point is its bits reversed; the sources' stretches of points follow each other in code-point order."""
+    aims = [("a", 1000.0), ("b", 333.5), (None, 64.0), ("c", 0.5)]
+    got = {(r["slot"], r["source"], r["k"]) for r in mixing.schedule(spark.createDataFrame(aims, "source string, target double"), 10).collect()}
+    points = [s for s, t in [aims[0], aims[1], aims[3], aims[2]] for _ in range(-(-int(t) // 10))]
+    m = (len(points) - 1).bit_length()
+    order = sorted((int(f"{p:0{m}b}"[::-1], 2), s) for p, s in enumerate(points))
+    seen, expect = Counter(), set()
+    for slot, s in order:
+        expect.add((slot, s, seen[s]))
+        seen[s] += 1
+    assert got == expect
+
+
+def test_sums_before_keys_of_many_stretches(spark):
+    rows = [(s, k, (k * 7 + len(s or "")) % 11) for s in ("a", "bb", None) for k in range(0, 300, 3)]
+    got = {(r["s"], r["k"]): r["base"] for r in mixing.before(spark.createDataFrame(rows, "source string, k long, v long"), "k", "v", 16).collect()}
+    assert got == {(s, k): sum(v for x, j, v in rows if x == s and j < k) for s, k, _ in rows}
+
+
+def _slow_score(model, text):
+    """The classifier by its definition: every window of every filter, one after another."""
+    rows = toxicity.buckets(toxicity.words_of(text))
+    x = [np.concatenate([model.tables[side][r[side]] for side in range(toxicity.SIDES)]).astype(float) for r in rows]
+    pad = np.concatenate([model.tables[side][0] for side in range(toxicity.SIDES)]).astype(float)
+    x += [pad] * max(toxicity.WIDTHS)
+    acts = []
+    for i, (width, w) in enumerate(zip(toxicity.WIDTHS, model.filters, strict=True)):
+        for f in range(toxicity.FILTERS):
+            best = max(sum(float(x[a + o] @ w[o * len(pad) : (o + 1) * len(pad), f]) for o in range(width)) for a in range(len(x) - width + 1))
+            acts.append(max(0.0, best + float(model.bias[i * toxicity.FILTERS + f])))
+    return 1 / (1 + np.exp(-(np.dot(acts, model.dense[:-1]) + model.dense[-1] - model.shift)))
+
+
+def _small_model(rng, n=60):
+    vocabulary = [f"w{i}" for i in range(40)]
+    texts = [" ".join(rng.choice(vocabulary, int(rng.integers(0, 30)))) + (" vile thing" if i % 4 == 0 else "") for i in range(n)]
+    labels = np.array([int(i % 4 == 0) for i in range(n)])
+    return texts, labels, toxicity.train([toxicity.words_of(t) for t in texts], labels, epochs=8)
+
+
+def test_toxicity_scores_equal_a_slow_forward_pass():
+    texts, _, model = _small_model(np.random.default_rng(5))
+    model.shift = 0.3
+    texts = [*texts[:20], "", "one", " ".join(f"w{i % 40}" for i in range(5000)), "ÄPFEL und Birnen!!"]
+    got = model.scores([toxicity.words_of(t) for t in texts])
+    assert np.allclose(got, [_slow_score(model, t) for t in texts], atol=1e-5)
+
+
+def test_toxicity_training_follows_the_gradient():
+    """One small step on one batch lowers the loss by what the numerical gradient says for the dense layer."""
+    rng = np.random.default_rng(6)
+    texts, labels, model = _small_model(rng, 32)
+    raw = [toxicity.words_of(t) for t in texts]
+
+    def loss(dense):
+        rows, starts = toxicity._joined([toxicity.buckets(t) for t in raw])
+        z = model.features(rows, starts) @ dense[:-1] + dense[-1]
+        return float(np.mean(np.log1p(np.exp(-z * (2 * labels - 1)))))
+
+    base = model.dense.astype(float)
+    rows, starts = toxicity._joined([toxicity.buckets(t) for t in raw])
+    act = model.features(rows, starts)
+    err = (1 / (1 + np.exp(-(act @ base[:-1] + base[-1]))) - labels) / len(labels)
+    analytic = np.append(act.T @ err, err.sum())
+    for i in range(len(base)):
+        up, down = base.copy(), base.copy()
+        up[i] += 1e-4
+        down[i] -= 1e-4
+        assert abs((loss(up) - loss(down)) / 2e-4 - analytic[i]) < 1e-4
+    # Training as a whole separates what it was given.
+    p = model.scores(raw)
+    assert p[labels == 1].min() > p[labels == 0].max()
+
+
+def test_toxicity_on_held_out_labels(spark, tables):
+    sf = tables("0.1")
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    model = toxicity.fit(docs, labels)
+    held = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0
+    rows = toxicity.score(docs.join(labels, "doc_id").where(held).where("toxic is not null").select("doc_id", "text", "toxic"), model).select("toxic", "score").collect()
+    toxic, clean = (np.array([r["score"] for r in rows if r["toxic"] == k]) for k in (1, 0))
+    area = (toxic[:, None] > clean[None, :]).mean() + (toxic[:, None] == clean[None, :]).mean() / 2
+    print("held out", len(toxic), len(clean), "area", area, "recall", (toxic >= 0.5).mean(), "false", (clean >= 0.5).mean())
+    assert area > 0.9 and (toxic >= 0.5).mean() > 0.7 and (clean >= 0.5).mean() < 0.01
+
+
+def _slow_posteriors(pages, names, table):
+    """Language fusion page by page in plain Python."""
+    from urllib.parse import urlsplit
+
+    k, told = len(names), []
+    for page, url, html in pages:
+        at = language_id.trigrams(language_id.visible(html))
+        ll = table.astype(np.float32)[:, at].astype(np.float64).sum(1) if len(at) else np.zeros(k)
+        ll = ll * min(1.0, language_id.MOST_EVIDENCE / max(1, len(at)))
+        ll -= ll.max()
+        host = (urlsplit(url or "").hostname or "").removeprefix("www.") or None
+        labels = host.split(".") if host else []
+        told.append({"page": page, "ll": ll, "p": np.exp(ll) / np.exp(ll).sum(), "host": host, "domain": ".".join(labels[-2:]) or None, "suffix": labels[-1] if labels else None, "declared": language_id.declared(html)})
+    whole = sum(t["p"] for t in told)
+    prior = (whole + 1) / (whole.sum() + k)
+    out = {}
+    for t in told:
+        others = lambda key: sum((o["p"] for o in told if o is not t and o[key] is not None and o[key] == t[key]), np.zeros(k))  # noqa: E731, B023
+        domain, host = others("domain"), others("host")
+        of_domain = (domain + language_id.DOMAIN_STRENGTH * prior) / (domain.sum() + language_id.DOMAIN_STRENGTH)
+        post = t["ll"] + np.log((host + language_id.HOST_STRENGTH * of_domain) / (host.sum() + language_id.HOST_STRENGTH))
+        for key in ("declared", "suffix"):
+            if t[key] is not None:
+                seen = others(key)
+                post = post + np.log((seen + language_id.DECLARED_STRENGTH * prior) / (seen.sum() + language_id.DECLARED_STRENGTH) / prior)
+        p = np.exp(post - post.max())
+        out[t["page"]] = (names[int(post.argmax())], float(p.max() / p.sum()))
+    return out
+
+
+def test_language_posteriors_equal_brute_force(spark):
+    en, de = "the cat sat on the mat and looked at the door ", "der hund lag auf dem boden und sah zur tuer "
+    names, table = language_id.fit(spark.createDataFrame([(en * 5, "en"), (de * 5, "de"), ("le chat dort sur la chaise " * 5, "fr")], "text string, lang string"))
+    rng, pages = np.random.default_rng(4), []
+    for i in range(40):
+        text = [en, de, "le chat dort sur la chaise ", "x", ""][i % 5] * int(rng.integers(1, 4))
+        lang = [None, "en", "de-DE", "fr"][int(rng.integers(0, 4))]
+        pages.append((i, f"https://www.{['a', 'b.c'][i % 2]}.{['de', 'com', 'fr'][i % 3]}/p", (f'<html lang="{lang}">' if lang else "<html>") + f"<body>{text}</body></html>"))
+    pages += [(100, None, en), (101, "no address", None)]
+    got = {r["page_id"]: (r["lang"], r["confidence"]) for r in language_id.identify(spark.createDataFrame(pages, "page_id long, url string, html string"), names, table).collect()}
+    expect = _slow_posteriors(pages, names, table)
+    assert got.keys() == expect.keys()
+    for page, (lang, p) in expect.items():
+        assert got[page][0] == lang and abs(got[page][1] - p) < 1e-4
+
+
+def test_markup_is_read_in_linear_time():
+    import time
+
+    for html in ("<script>" * 250_000, "<!--" * 500_000, "<html" * 400_000, "<" * 2_000_000, "&" * 2_000_000, "<style>" + "</style " * 250_000, "<html lang" * 200_000, "</script>" * 200_000 + "<script>"):
+        began = time.process_time()
+        language_id.visible(html)
+        language_id.declared(html)
+        assert time.process_time() - began < 3
+    assert language_id.visible("a<script>b</script >c<!-- d -->e<p>f</p>&amp;g<style>h") .split() == ["a", "c", "e", "f", "g", "h"]
+    assert language_id.declared("<!doctype><HTML class=x lang='de-AT'>") == "de" and language_id.declared("<html><p lang=fr>") is None and language_id.declared(None) is None
 
 
 @pytest.mark.parametrize("batches", [1, 3, 5])
 def test_line_dedup(docs, empty, batches):
-    out = line_dedup.deduplicated(docs, batches).collect()
-    assert len(out) == len(TEXTS) and "h" in out[0].asDict()
+    clashing = ["__id", "__t", "__gone", "gone", "d", "t", "at", "row", "n_lines"]
+    out = line_dedup.deduplicated(docs.withColumns({c: F.concat(F.lit(c), F.col("doc_id")) for c in clashing}), batches).collect()
+    assert len(out) == len(TEXTS) and all(r[c] == (None if r["doc_id"] is None else f"{c}{r['doc_id']}") for r in out for c in clashing[:-1])
+    assert "h" in out[0].asDict() and not [t for t in docs.sparkSession.catalog.listTables() if t.name.startswith("undertow_")]
     space = " \t\n\x0b\f\r"
     lower = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
     key = lambda line: line.strip(space).translate(lower)

@@ -8,18 +8,21 @@ from __future__ import annotations
 
 import base64
 import hashlib
+import json
 from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from undertow.llm.shared import only
+from undertow.llm.shared import only, sliced
 
 WORDS = 5
 K = 256
+#: Ranges of doc_id; their cuts and first rows' ids are on the driver and in every task.
+MOST_RANGES = 1 << 16
 _MULTIPLIER = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -105,7 +108,7 @@ def fingerprints(docs: DataFrame, words: int = WORDS, k: int = K) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         only("fingerprints", _words.clear)
-        for batch in batches:
+        for batch in sliced(batches):
             got = [sketch(shingle_hashes(t, words), k) for t in batch["text"].to_pylist()]
             yield pa.RecordBatch.from_arrays([batch["doc_id"], pa.array(map(to_text, got), pa.string()), pa.array([distinct_count(a, k) for a in got], pa.float64())], ["doc_id", "fingerprint", "n_shingles"])
 
@@ -146,7 +149,7 @@ def edited_pairs(docs: DataFrame, words: int = WORDS, k: int = K, rows_a_block:
     many (or all) of the next document; after the last document comes the first. Null text counts as empty;
     equal doc_ids follow the order of their texts' hash, null doc_ids come last; a lone document is its own next.
 
-    Documents are dealt to ranges of doc_id of about ``rows_a_block`` rows (at most 4096 ranges), sorted there
+    Documents are dealt to ranges of doc_id of about ``rows_a_block`` rows (at most ``MOST_RANGES`` ranges), sorted there
     and streamed; the first row of each range also goes, as a copy, to the range before it. So texts are
     shuffled once, and a task holds one batch and one document more.
     """
@@ -154,8 +157,8 @@ def edited_pairs(docs: DataFrame, words: int = WORDS, k: int = K, rows_a_block:
     keyed = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
     n = keyed.count()
     shuffle = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    blocks = max(1, min(4096, max(n // rows_a_block, min(shuffle, n // 64))))
-    cuts = sorted({c for c in keyed.agg(F.percentile_approx("doc_id", [i / blocks for i in range(1, blocks)] or [0.5], 20_000)).first()[0] or []}, reverse=True)
+    blocks = max(1, min(MOST_RANGES, max(n // rows_a_block, min(shuffle, n // 64))))
+    cuts = sorted({c for c in keyed.agg(F.percentile_approx("doc_id", [i / blocks for i in range(1, blocks)] or [0.5], max(20_000, 10 * blocks))).first()[0] or []}, reverse=True)
     place = F.lit(0) if not cuts else F.when(F.col("doc_id").isNull(), len(cuts)).otherwise(_range_of(cuts))
     placed = keyed.withColumn("block", place.cast("int"))
     heads = {r[0]: r[1] for r in placed.groupBy("block").agg(F.max("doc_id")).collect()}
@@ -199,13 +202,17 @@ def edited_pairs(docs: DataFrame, words: int = WORDS, k: int = K, rows_a_block:
     return sorted_blocks.mapInArrow(run, "doc_id bigint, n_chars bigint, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double")
 
 
-def _range_of(cuts: list[int]):
-    """How many of the descending ``cuts`` lie at or above doc_id, by a balanced tree of comparisons."""
+def _range_of(cuts: list[int], few: int = 256) -> Column:
+    """How many of the descending ``cuts`` lie at or above doc_id: by a balanced tree of comparisons the group of ``few``
+    cuts, by a filter the place in the group."""
+    groups = [cuts[i : i + few] for i in range(0, len(cuts), few)]
 
-    def tree(lo: int, hi: int):
+    def tree(lo: int, hi: int) -> Column:
         if lo == hi:
             return F.lit(lo)
         mid = (lo + hi) // 2
-        return F.when(F.col("doc_id") <= cuts[mid], tree(mid + 1, hi)).otherwise(tree(lo, mid))
+        return F.when(F.col("doc_id") <= groups[mid][-1], tree(mid + 1, hi)).otherwise(tree(lo, mid))
 
-    return tree(0, len(cuts))
+    group = tree(0, len(groups) - 1)
+    mine = F.element_at(F.from_json(F.lit(json.dumps(groups)), "array<array<bigint>>"), group + 1)
+    return group * few + F.size(F.filter(mine, lambda cut: F.col("doc_id") <= cut))

@@ -21,7 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from undertow.llm.shared import only
+from undertow.llm.shared import materialise, only, release, sliced, small
 
 BUCKETS = 1 << 17
 PREFIXES = (6, 4)
@@ -48,7 +48,7 @@ Counts = Counter[tuple[str | None, int, int]]
 
 class _Hashes(dict):
     def __missing__(self, word: str) -> bytes:
-        if len(self) > 300_000:
+        if len(self) > 100_000:
             self.clear()
         bare = word.strip(_EDGES) or word
         hashes = [xxhash.xxh32_intdigest(bare.encode()), *[xxhash.xxh32_intdigest(bare[:n].encode(), n) for n in PREFIXES]]
@@ -244,11 +244,10 @@ def _counted(texts: DataFrame, model: Model) -> Counts:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         only("toxicity", _hashes.clear)
-        for batch in batches:
-            for i in range(0, batch.num_rows, 1000):
-                b = batch.slice(i, 1000)
-                cells = _cells(shared.value.logits([words_of(t) for t in b["text"].to_pylist()]))
-                yield pa.RecordBatch.from_arrays([b["lang"], b["toxic"], pa.array(cells)], ["lang", "toxic", "cell"])
+        for b in sliced(batches):
+            cells = _cells(shared.value.logits([words_of(t) for t in b["text"].to_pylist()]))
+            yield pa.RecordBatch.from_arrays([b["lang"], b["toxic"], pa.array(cells)], ["lang", "toxic", "cell"])
+        release()
 
     cells = texts.select("lang", "toxic", "text").mapInArrow(run, "lang string, toxic int, cell bigint")
     return Counter({(r["lang"], r["toxic"], r["cell"]): r["n"] for r in cells.groupBy("lang", "toxic", "cell").agg(F.count("*").alias("n")).collect()})
@@ -283,8 +282,9 @@ def fit(docs: DataFrame, labels: DataFrame, most_rows: int = MOST_ROWS, most_wor
 
     def hashed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         only("toxicity", _hashes.clear)
-        for b in batches:
+        for b in sliced(batches):
             yield pa.RecordBatch.from_arrays([b["doc_id"], b["lang"], b["toxic"], pa.array([words_of(t) for t in b["text"].to_pylist()], pa.binary())], ["doc_id", "lang", "toxic", "words"])
+        release()
 
     texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text", F.col("lang").cast("string").alias("lang"))
     joined = texts.join(F.broadcast(chosen), "doc_id")  # most_rows rows
@@ -304,7 +304,8 @@ def fit(docs: DataFrame, labels: DataFrame, most_rows: int = MOST_ROWS, most_wor
         return blank  # one kind of label, or none: every text gets that rate
     model = train(raw, y)
     fitted = docs.sparkSession.createDataFrame([(i,) for i in used], "doc_id bigint")  # most_rows rows
-    counts = _counted(texts.where(not_held).join(free.join(F.broadcast(fitted), "doc_id", "left_anti"), "doc_id"), model)
+    others = small(materialise(free.join(F.broadcast(fitted), "doc_id", "left_anti"), "labelled"))
+    counts = _counted(texts.where(not_held).join(others, "doc_id"), model)
     if counts.total() < len(y):
         counts.update(_cross_fitted(raw, y, spoken))
     calibrate(model, counts)
@@ -319,11 +320,10 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         only("toxicity", _hashes.clear)
-        for batch in batches:
-            for i in range(0, batch.num_rows, 1000):
-                b = batch.slice(i, 1000)
-                got = shared.value.scores([words_of(t) for t in b["text"].to_pylist()])
-                yield pa.RecordBatch.from_arrays([*b.columns, pa.array(got, pa.float64())], [*b.schema.names, "score"])
+        for b in sliced(batches):
+            got = shared.value.scores([words_of(t) for t in b["text"].to_pylist()])
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(got, pa.float64())], [*b.schema.names, "score"])
+        release()
 
     schema = type(docs.schema)([*kept])
     return docs.select(*[f"`{f.name}`" for f in kept]).mapInArrow(run, schema.add("score", "double"))
