@@ -523,7 +523,7 @@ add("relative_candidates", relative_candidates, " union all ".join(f"select '{s}
 for case in ("A", "B", "C", "C_dft"):
     add(f"experiment_case_{case.lower()}", partial(experiments.compare, case=case))
 for key in ("balance", "walk", "periodic"):
-    add(f"experiment_times_{key}", partial(experiments.race, workload=key))
+    add(f"experiment_times_{key}", partial(experiments.race, workload=key, shares=(1e-4, 1e-3, 1e-2, 1e-1)))
 
 #: The selectivities of the grid that SQL checks, at which no setting is left out on the tables given.
 GRID_SHARES = (1e-3, 1e-2, 1e-1)
