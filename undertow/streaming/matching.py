@@ -112,6 +112,11 @@ def with_static(events: DataFrame, static: DataFrame, key: str) -> DataFrame:
     return events.join(static, key)
 
 
+def late_rows(events: DataFrame, limit: Any) -> DataFrame:
+    """Rows older than a stated watermark."""
+    return _timed(events).where(F.col("ts") < F.lit(limit))
+
+
 def split_late(events: DataFrame, path: str, late: str = "10 minutes") -> tuple[DataFrame, DataFrame]:
     """Runs ``events`` to its end and writes the rows in time and the late ones apart; both as batches.
 
@@ -125,9 +130,10 @@ def split_late(events: DataFrame, path: str, late: str = "10 minutes") -> tuple[
         rows = batch.persist()
         known = [] if number == 0 else batch.sparkSession.read.parquet(f"{path}/top").where(F.col("batch") < number).agg(F.max("top")).first()
         top = known[0] if known else None
-        is_late = F.lit(False) if top is None else F.col("ts") < F.lit(top) - F.expr(f"interval {late}")
-        for name, some in (("in_time", ~is_late), ("late", is_late)):
-            rows.where(some).write.mode("overwrite").parquet(f"{path}/{name}/batch={number}")
+        limit = None if top is None else F.lit(top) - F.expr(f"interval {late}")
+        too_late = rows.where("false") if limit is None else late_rows(rows, limit)
+        for name, some in (("in_time", rows if limit is None else rows.where(F.coalesce(F.col("ts") >= limit, F.lit(True)))), ("late", too_late)):
+            some.write.mode("overwrite").parquet(f"{path}/{name}/batch={number}")
         rows.agg(F.max("ts").alias("top")).write.mode("overwrite").parquet(f"{path}/top/batch={number}")
         rows.unpersist()
 
