@@ -325,7 +325,9 @@ def _links(docs: DataFrame, classes: DataFrame, words: int, least: float, radius
     share = np.arccos(2 * least / (1 + least)) / np.pi
     limit = int(np.ceil(WIDE * BITS * share + 4 * np.sqrt(WIDE * BITS * share * (1 - share))))
     wide = [f"w{i}" for i in range(WIDE)]
-    pairs = found.groupBy("a", "b").agg(F.max("dense").alias("dense"))
+    # Of what dense runs connect, one pair for each member: with the least of them.
+    stars = components(found.where("dense").select("a", "b")).where("node <> root").select(F.col("root").alias("a"), F.col("node").alias("b"), F.lit(True).alias("dense"))
+    pairs = found.where("not dense").union(materialise(stars, "stars")).groupBy("a", "b").agg(F.max("dense").alias("dense"))
     for end in ("a", "b"):
         pairs = pairs.join(classes.select(F.col("cls").alias(end), F.array(*wide).alias(f"w{end}")), end)
     apart = F.aggregate(F.zip_with("wa", "wb", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda s, x: s + x)
