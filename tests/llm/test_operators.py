@@ -116,6 +116,17 @@ def test_dual_traversal_on_tight_and_loose_sets():
     assert (n == (cos(x, y) >= 0.93).sum(1)).all() and (m == (cos(x, y) >= 0.93).sum(0)).all()
 
 
+def test_dual_traversal_of_nodes_with_one_child():
+    rng = np.random.default_rng(31)
+    at = lambda chord, axis: np.eye(8)[0] * (1 - chord**2 / 2) + np.eye(8)[axis] * (chord**2 - chord**4 / 4) ** 0.5
+    around = lambda c, r: np.concatenate([[c], c + np.pad(rng.choice([-1, 1], (300, 5)) * r, ((0, 0), (3, 0)))])
+    x = np.concatenate([around(at(0.0, 1), 0.1), around(at(0.7, 1), 0.045), [at(1.0, 2)]])
+    x /= np.linalg.norm(x, axis=1)[:, None]
+    assert [len(c.children) for c in cover_tree.CoverTree(x, 0.18).root.children] == [1, 0, 1]
+    n, _, _, _ = cover_tree.dual_pairs(x, None, 0.93)
+    assert (n == (x @ x.T >= 0.93).sum(1) - 1).all()
+
+
 def test_token_counts(docs, empty):
     t = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
     got = Counter((r["doc_id"], r["n_bytes"], r["n_tokens"], r["over_limit"]) for r in token_counts.token_counts(docs).collect())

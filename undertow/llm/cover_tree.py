@@ -22,17 +22,20 @@ from pyspark.sql import functions as F
 
 from undertow.llm.shared import components, materialise, smallest_reachable
 
-BLOCK = 2048
+#: Vectors of a cell that a task compares with those of one more.
+BLOCK = 8192
 #: Vectors of a cell, about, among which its centres are looked for; they only place vectors.
 SAMPLE = 1024
 CENTRES = 64
+#: Vectors that a task's tree does not divide further: so many are compared at once faster than they are told apart.
+LEAF = 256
 #: Vectors of a cell that one task moves to its children.
 SHARE = 100_000
 CELL = ("label", "dim", "cell")
 _SLACK = 1e-9
 
 
-@dataclass
+@dataclass(eq=False)
 class Node:
     centre: np.ndarray
     lo: int
@@ -71,11 +74,11 @@ class CoverTree:
         centre = x[rows[0]]
         distance = np.sqrt(((x[rows] - centre) ** 2).sum(1))
         node = Node(centre, len(self.order), 0, float(distance.max()))
-        if node.radius <= self.leaf or len(rows) <= 4:
+        if node.radius <= self.leaf or len(rows) <= LEAF:
             self.order.extend(rows.tolist())
         else:
             half = (bound or node.radius) / 2
-            taken, owner, _ = farthest_first(x[rows], len(rows), half)
+            taken, owner, _ = farthest_first(x[rows], min(CENTRES, -(-4 * len(rows) // LEAF)), half)
             by = np.argsort(owner, kind="stable")
             for group in np.split(rows[by], np.cumsum(np.bincount(owner, minlength=len(taken)))[:-1]):
                 first = rows[taken[len(node.children)]]
@@ -178,7 +181,8 @@ def _grown(flat: DataFrame, near: float, block: int) -> tuple[DataFrame, list[Da
     """The upper levels of a cover tree for each label and dimension, over all tasks.
 
     A cell of more than ``block`` vectors is split by centres in farthest-first order over a sample of it, until the
-    sample lies within half its radius or ``CENTRES`` are taken; its vectors go to the nearest. Cells that links
+    sample lies within half its radius or as many are taken as give cells of a quarter of ``block``, ``CENTRES`` at most;
+    its vectors go to the nearest. Cells that links
     hold together (twice the radius within ``near``) and those that a split leaves whole and as wide are not split
     again.
     Returns the vectors with their leaf's ``cell``, and for each level the table of steps: ``parent, cell,
@@ -191,7 +195,7 @@ def _grown(flat: DataFrame, near: float, block: int) -> tuple[DataFrame, list[Da
     def split(table: pa.Table) -> pa.Table:
         until = table["radius"][0].as_py() / 2
         x = _units(table["v"].to_pylist())
-        taken, _, _ = farthest_first(x, CENTRES, until)
+        taken, _, _ = farthest_first(x, min(CENTRES, -(-4 * table["n"][0].as_py() // block)), until)
         k = len(taken)
         same = {c: pa.array([table[c][0].as_py()] * k, table.schema.field(c).type) for c in CELL}
         return pa.table(same | {"child": pa.array(range(k), pa.int32()), "centre": pa.array(list(x[taken]), pa.list_(pa.float64()))})
@@ -227,7 +231,7 @@ def _grown(flat: DataFrame, near: float, block: int) -> tuple[DataFrame, list[Da
         if large.isEmpty():
             return done, steps
         rows = active.join(large.select(*CELL, "n", "radius"), list(CELL))
-        sample = rows.where(F.pmod(F.xxhash64("vec_id", "v"), F.ceil(F.col("n") / SAMPLE)) == 0).select(*CELL, "radius", "v")
+        sample = rows.where(F.pmod(F.xxhash64("vec_id", "v"), F.ceil(F.col("n") / SAMPLE)) == 0).select(*CELL, "n", "radius", "v")
         centres = materialise(sample.groupBy(*CELL).applyInArrow(split, "label string, dim int, cell string, child int, centre array<double>"), "centres")
         # Each cell's centres travel as one row to every share of its vectors.
         shares = F.ceil(F.col("n") / SHARE)
