@@ -59,9 +59,9 @@ def fingerprint(text: str | None, words: int = 4) -> int:
 
 
 def masks(radius: int, bits: int = BITS) -> list[int]:
-    """``2**(radius+1) - 2`` masks over the lowest ``bits`` bits. Bit i's vector is a 1, i's binary digits, and sums of
-    products of two digits, which keeps the masks' weights near ``bits / 2``. The mask of the vector (1, 0, 0, ...)
-    would keep every bit and is left out: it hides no difference."""
+    """``2**(radius+1) - 1`` masks over the lowest ``bits`` bits. Bit i's vector is a 1, i's binary digits, and sums of
+    products of two digits, which keeps the masks' weights near ``bits / 2``. The first mask, of
+    the vector (1, 0, 0, ...), keeps every bit: it hides no difference, and searches among different values skip it."""
     digits = max(1, (bits - 1).bit_length())
     forms = [[((k + j) % digits, (k + j + 1 + k // digits) % digits) for j in range(0, digits - 1, 2)] for k in range(radius)]
 
@@ -71,14 +71,14 @@ def masks(radius: int, bits: int = BITS) -> list[int]:
         return sum(v << k for k, v in enumerate(values[: radius + 1]))
 
     vectors = [vector(i) for i in range(bits)]
-    return [sum(1 << i for i in range(bits) if (vectors[i] & v).bit_count() & 1) for v in range(2, 1 << (radius + 1))]
+    return [sum(1 << i for i in range(bits) if (vectors[i] & v).bit_count() & 1) for v in range(1, 1 << (radius + 1))]
 
 
 def part_masks(radius: int, parts: int) -> list[int]:
     """Masks over ``parts`` equal parts of a fingerprint, one part each: of ``radius`` differing bits some part has at
     most ``radius // parts``."""
     bits = BITS // parts
-    return [m << bits * i for i in range(parts) for m in masks(radius // parts, bits)]
+    return [m << bits * i for i in range(parts) for m in masks(radius // parts, bits)[1:]]
 
 
 def signed(x: int) -> int:
@@ -129,7 +129,7 @@ def links(fps: DataFrame, radius: int = 4, block: int = 2048) -> DataFrame:
     compared in place. Larger buckets are dealt out in blocks of about ``block`` members, and a task gets a pair
     of blocks and returns a spanning forest, never all pairs.
     """
-    keyed = fps.select("fp", F.posexplode(F.lit([signed(m) for m in masks(radius)])).alias("t", "mask")).select("t", F.expr("fp & mask").alias("key"), "fp")
+    keyed = fps.select("fp", F.posexplode(F.lit([signed(m) for m in masks(radius)[1:]])).alias("t", "mask")).select("t", F.expr("fp & mask").alias("key"), "fp")
     buckets = materialise(keyed.groupBy("t", "key").agg(F.count("*").alias("n"), F.min("fp").alias("a"), F.max("fp").alias("b")).where("n > 1"), "buckets")
     pairs = buckets.where((F.col("n") == 2) & (_distance("a", "b") <= radius)).select("a", "b")
     large = buckets.where("n > 2").select("t", "key", F.ceil(F.col("n") / block).cast("int").alias("blocks"))
