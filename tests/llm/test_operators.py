@@ -8,6 +8,7 @@ from collections import Counter, defaultdict
 
 import numpy as np
 from undertow import _tokenizer_assets
+import pyarrow as pa
 import pytest
 import xxhash
 from pyspark.sql import functions as F
@@ -127,6 +128,19 @@ def test_dual_traversal_of_nodes_with_one_child():
     assert (n == (x @ x.T >= 0.93).sum(1) - 1).all()
 
 
+def test_packing_encodes_within_bounded_memory():
+    import tracemalloc
+
+    words = packing.encoder(_tokenizer_assets.path("word_bpe_49k.json"))
+    batch = pa.RecordBatch.from_pydict({"text": ["a bc de fgh " * 5000] * 100})
+    tracemalloc.start()
+    for part in packing.sliced([batch], most=packing.MOST_BYTES):
+        words.encode(part["text"])
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 80 << 20
+
+
 def test_token_counts(docs, empty):
     t = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
     got = Counter((r["doc_id"], r["n_bytes"], r["n_tokens"], r["over_limit"]) for r in token_counts.token_counts(docs).collect())

@@ -32,6 +32,8 @@ SENTENCE_PENALTY = 1
 INNER_PENALTY = 4
 #: Tokens that are planned together; what the last window of a plan holds goes to the next plan.
 PLAN = 1 << 18
+#: Bytes of text that are encoded at a time; the arrays over them take some 30 bytes for each.
+MOST_BYTES = 1 << 19
 #: Slots of a worker's memory of encoded pieces, and ids that it may hold.
 SLOTS = 1 << 19
 POOL = 1 << 22
@@ -305,7 +307,7 @@ def pack(docs: DataFrame, vocabulary: str = "word_bpe_49k.json", end_id: int = 1
         def give(rows: list[tuple]) -> pa.RecordBatch:
             return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows, strict=True)], names)
 
-        for part in sliced(batches):
+        for part in sliced(batches, most=MOST_BYTES):
             ids, ends = words.encode(part["text"])
             raw, out, at = ids.astype("<u4").tobytes(), [], 0
             for doc, end in zip(part["doc_id"].to_pylist(), (4 * ends).tolist(), strict=True):
