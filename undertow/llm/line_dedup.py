@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from undertow.llm.shared import materialise, new_path
+from undertow.llm.shared import freed, materialise, new_path
 
 BATCHES = 3
 FANOUT = 2
@@ -72,7 +72,8 @@ class LineRuns:
     def _write(self, hashes: DataFrame) -> str:
         name = f"{self.name}_{len(self.tables)}"
         self.tables.append(name)
-        hashes.write.format("parquet").bucketBy(self.buckets, "h1", "h2").sortBy("h1", "h2").option("path", f"{self.path}/{name}").saveAsTable(name)
+        with freed(self.spark):
+            hashes.write.format("parquet").bucketBy(self.buckets, "h1", "h2").sortBy("h1", "h2").option("path", f"{self.path}/{name}").saveAsTable(name)
         return name
 
     def close(self) -> None:

@@ -13,7 +13,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from undertow.session import materialise, new_path, shared_dir  # noqa: F401
+from undertow.session import freed, materialise, new_path, shared_dir  # noqa: F401
 
 #: ASCII white space; everything else belongs to a word.
 SPACE = r"\x20\x09-\x0D"
@@ -51,7 +51,8 @@ def release() -> None:
 
 
 def sliced(batches: Iterator[pa.RecordBatch], column: str = "text", rows: int = ROWS, most: int = BYTES) -> Iterator[pa.RecordBatch]:
-    """``batches`` in pieces of at most ``rows`` rows and about ``most`` bytes of ``column``, one row at least."""
+    """``batches`` in pieces of at most ``rows`` rows and about ``most`` bytes of ``column``, one row at least.
+    What a worker has freed by the end goes back to the system, as the worker may then wait through whole stages."""
     for batch in batches:
         ends = np.cumsum(pc.fill_null(pc.binary_length(batch[column]), 0).to_numpy(zero_copy_only=False), dtype=np.int64)
         at = 0
@@ -60,6 +61,8 @@ def sliced(batches: Iterator[pa.RecordBatch], column: str = "text", rows: int =
             stop = min(at + rows, max(at + 1, int(np.searchsorted(ends, limit, "right"))))
             yield batch.slice(at, stop - at)
             at = stop
+        del batch
+    release()
 
 
 def unused(df: DataFrame, name: str) -> str:
