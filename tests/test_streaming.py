@@ -35,3 +35,16 @@ def test_stream_stream_join(spark, tmp_path):
     got = st.drain(st.pairs_within(stream.where("event_type = 'view'"), stream.where("event_type = 'purchase'")), new_path(spark, "t"))
     assert [tuple(r) for r in got.collect()] == [(2, 1)]
     assert st.late_rows(e, "2024-01-01 00:10:00").count() == 1
+
+
+def test_complete_results_do_not_go_through_the_driver(spark, tmp_path):
+    rows = [(i, f"2024-01-01 0{i % 8}:{i % 60:02d}:00", i % 3) for i in range(400)]
+    e = spark.createDataFrame(rows, "event_id long, ts string, user_id long").selectExpr("event_id", "cast(ts as timestamp_ntz) as ts", "user_id")
+    path = str(tmp_path / "e")
+    for k in range(3):
+        e.where(f"event_id % 3 = {k}").coalesce(1).write.mode("append").parquet(path)
+    stream = spark.readStream.schema(e.schema).option("maxFilesPerTrigger", 1).parquet(path)
+    got = st.drain(st.sessions(stream, late="1 day"), new_path(spark, "t"), "complete")
+    assert got.inputFiles()
+    assert {tuple(r) for r in got.collect()} == {tuple(r) for r in st.sessions(e).collect()}
+    assert got.count() == st.sessions(e).count()

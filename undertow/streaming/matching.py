@@ -145,13 +145,18 @@ def split_late(events: DataFrame, path: str, late: str = "10 minutes") -> tuple[
 
 
 def drain(stream: DataFrame, path: str, mode: str = "append") -> DataFrame:
-    """Runs a streaming DataFrame over all that its source has, into Parquet at ``path`` (append) or a table in
-    memory (complete, update); the result as a batch."""
-    spark = stream.sparkSession
+    """Runs a streaming DataFrame over all that its source has, into Parquet at ``path``; the result as a batch. In
+    complete mode that is what the last micro-batch gave, in update mode the rows of all. No row goes to the driver."""
+    spark, out = stream.sparkSession, f"{path}/out"
     writer = stream.writeStream.outputMode(mode).trigger(availableNow=True).option("checkpointLocation", f"{path}/checkpoint")
     if mode == "append":
-        writer.format("parquet").option("path", f"{path}/out").start().awaitTermination()
-        return spark.read.schema(stream.schema).parquet(f"{path}/out")
-    name = "undertow_" + path.rsplit("-", 1)[-1]
-    writer.format("memory").queryName(name).start().awaitTermination()
-    return spark.table(name)
+        writer.format("parquet").option("path", out).start().awaitTermination()
+        return spark.read.schema(stream.schema).parquet(out)
+
+    def one(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{out}/batch={0 if mode == 'complete' else number}")
+
+    spark.createDataFrame([], stream.schema).write.parquet(f"{out}/batch=0")
+    writer.foreachBatch(one).start().awaitTermination()
+    kinds = ", ".join(f"`{n}` {t}" for n, t in stream.dtypes)
+    return spark.read.schema(f"{kinds}, batch int").parquet(out).drop("batch")
