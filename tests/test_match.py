@@ -214,3 +214,10 @@ def test_nulls_are_refused(spark, tmp_path):
         read_sequence(spark, "csv", str(tmp_path / "a.csv")).agg(F.sum("iv")).collect()
     (tmp_path / "b.txt").write_text("s,1,5\ns,2,6\n")
     assert read_sequence(spark, "text", str(tmp_path / "b.txt")).count() == 2
+
+
+def test_sliding_products_are_exact():
+    rng = np.random.default_rng(5)
+    for most in (50, 10**4, 10**7):  # the last is beyond the bound and goes without a transform
+        x, q = rng.integers(-most, most, 5119), rng.integers(-most, most, 1024)
+        assert (mt.sliding_products(x, q, 4096) == np.correlate(x, q)).all()
