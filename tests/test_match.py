@@ -221,3 +221,38 @@ def test_sliding_products_are_exact():
     for most in (50, 10**4, 10**7):  # the last is beyond the bound and goes without a transform
         x, q = rng.integers(-most, most, 5119), rng.integers(-most, most, 1024)
         assert (mt.sliding_products(x, q, 4096) == np.correlate(x, q)).all()
+
+
+def test_all_slices_of_a_chunk_are_verified_at_once(spark):
+    """Many candidates of a chunk take one transform, and few are summed one by one: the same distances."""
+    v = np.cumsum(np.random.default_rng(9).integers(-9, 10, 6000))
+    store = write_chunks(from_arrays(spark, {"s": v.tolist()}))
+    queries = mt.QuerySet({"q": v[100:200]}, {"q": 10**6})
+    expect = brute({"s": v.tolist()}, queries)
+    cands = spark.range(1, 5902).selectExpr("'q' as qid", "'s' as sid", "id as off")
+    assert len(expect) > 100 and rows(mt.verify(cands, store, queries)) == expect
+
+
+@pytest.mark.parametrize("given", [[1, 2, 2, 3], [2, 3], [1, 2, 4], [1, 1, 3]])
+def test_gaps_and_repeats_are_refused(spark, given):
+    seqs = spark.createDataFrame([("s", p, 0) for p in given], "sid string, pos bigint, iv bigint")
+    with pytest.raises(Exception, match="without gaps or repeats"):
+        chunks(seqs).collect()
+
+
+def test_tolerances_of_whole_numbers_take_no_scan_for_the_ends(case, monkeypatch):
+    """The first ranges grow by a ratio up to the largest distance there can be; two scans settle these ranks."""
+    from undertow.plans import calibrate
+
+    arrays, seqs, queries, _ = case
+    one = mt.QuerySet({q: v[:30] for q, v in queries.values.items()}, queries.eps2)
+    monkeypatch.setattr(calibrate, "TOP", 0)
+    monkeypatch.setattr(calibrate, "MOST_HELD", 500)
+    passes = []
+    made = calibrate._edges
+    monkeypatch.setattr(calibrate, "_edges", lambda lo, hi, whole: passes.append((lo, hi)) or made(lo, hi, whole))
+    got = calibrate.exact_eps2_many(seqs, one, [0.01, 0.1])
+    assert set(passes) == {(0, calibrate.MOST_WHOLE)}
+    for q, v in one.values.items():
+        d = np.sort([int(((np.array(a[i : i + 30]) - v) ** 2).sum()) for a in arrays.values() for i in range(len(a) - 29)])
+        assert [x.eps2[q] for x in got] == [d[calibrate.rank_of(s, len(d)) - 1] for s in (0.01, 0.1)]
