@@ -5,7 +5,7 @@ import pytest
 
 from undertow.functions.bounds import slack
 from undertow.functions.features import FeatureSpec, window_features
-from undertow.operators.boxes import fixed_ends, greedy_ends, query_runs
+from undertow.operators.boxes import fixed_ends, greedy_ends, greedy_ends_of, query_runs
 
 
 @pytest.mark.parametrize("kind", ["haar", "dft", "dft_sym", "identity"])
@@ -68,3 +68,14 @@ def test_runs():
     pts = np.array([[0.0, 0], [0.01, 0], [0.02, 0], [0.9, 0.9], [0.91, 0.9]])
     assert greedy_ends(pts, 0.05, np.zeros(2), np.ones(2)).tolist() == [3, 5]
     assert greedy_ends(pts, 50.0, np.zeros(2), np.ones(2)).tolist() == [5]
+
+
+def test_runs_grown_side_by_side_are_the_same():
+    rng = np.random.default_rng(6)
+    trails = [np.cumsum(rng.normal(size=(n, 6)), axis=0) for n in (1, 2, 700, 333, 64, 700, 5, 90, 12)]
+    lo, hi = np.min([t.min(0) for t in trails], axis=0), np.max([t.max(0) for t in trails], axis=0)
+    tried = [1e-3, 0.02, 0.25, 4.0]
+    for some in (trails, trails[:1]):
+        for t, ends in zip(some, greedy_ends_of(some, tried, lo, hi), strict=True):
+            for e, x in zip(tried, ends, strict=True):
+                assert x.tolist() == greedy_ends(t, e, lo, hi).tolist()

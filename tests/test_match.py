@@ -256,3 +256,17 @@ def test_tolerances_of_whole_numbers_take_no_scan_for_the_ends(case, monkeypatch
     for q, v in one.values.items():
         d = np.sort([int(((np.array(a[i : i + 30]) - v) ** 2).sum()) for a in arrays.values() for i in range(len(a) - 29)])
         assert [x.eps2[q] for x in got] == [d[calibrate.rank_of(s, len(d)) - 1] for s in (0.01, 0.1)]
+
+
+@pytest.mark.parametrize("kind", ["haar", "dft"])
+def test_costs_by_blocks_are_those_of_the_candidates(case, kind):
+    from undertow.plans import counting
+
+    arrays, seqs, queries, _ = case
+    wide = mt.QuerySet({f"{q}@{e}": v for q, v in queries.values.items() for e in (1, 40)}, {f"{q}@{e}": queries.eps2[q] * e + 400 * e for q in queries.values for e in (1, 40)})
+    ddm, sdm = FeatureSpec(kind, W), FeatureSpec(kind, 16)
+    point, boxes = ix.build_point_index(seqs, ddm).cache(), ix.build_box_index(seqs, sdm, fixed=300).cache()
+    for method, index, spec, cands in (("ddm", point, ddm, mt.ddm_candidates(seqs, point, wide, ddm)), ("sdm", boxes, sdm, mt.sdm_candidates(seqs, boxes, wide, sdm))):
+        got = {tuple(r) for r in counting.block_costs(seqs, index, wide, spec, method, 1024).collect()}  # slices, pages and boxes lie across blocks
+        expect = metrics.candidate_counts(cands, wide).join(metrics.data_pages(cands, wide), "qid")
+        assert got == {tuple(r) for r in expect.collect()} and len(got) > 4
