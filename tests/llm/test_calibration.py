@@ -41,6 +41,16 @@ def test_small_samples_calibrate_by_cross_fitting(spark, monkeypatch):
     assert seen[0].total() == _free(200)
 
 
+def test_the_driver_gives_back_what_fitting_took(spark, monkeypatch):
+    steps = []
+    train, calibrate, release = toxicity.train, toxicity.calibrate, toxicity.release
+    monkeypatch.setattr(toxicity, "train", lambda *a: (steps.append("train"), train(*a))[1])
+    monkeypatch.setattr(toxicity, "release", lambda: (steps.append("release"), release())[1])
+    monkeypatch.setattr(toxicity, "calibrate", lambda *a: (steps.append("calibrate"), calibrate(*a))[1])
+    toxicity.fit(*_tables(spark, 200))
+    assert steps == ["train", "release", *["train"] * toxicity.FOLDS, "release", "calibrate"]
+
+
 def test_cut_stays_in_reach_when_a_clean_text_ranks_first():
     """58 clean and 8 toxic texts, as in the tables of scale 0.01: no share of 0.5 % of 58 texts is a whole text."""
     logits = np.concatenate([[5.0], np.linspace(2, 4, 8), np.linspace(-6, 1, 57)])

@@ -294,7 +294,7 @@ def fit(docs: DataFrame, labels: DataFrame, most_rows: int = MOST_ROWS, most_wor
     order = sorted(range(len(ids)), key=lambda i: (xxhash.xxh64_intdigest(str(ids[i])), i))
     order = [i for i, total in zip(order, np.cumsum(size[order]), strict=True) if total <= most_words]
     y = got["toxic"].to_numpy()[order].astype(np.int64)
-    raw, spoken = [got["words"][i].as_py() for i in order], [got["lang"][i].as_py() for i in order]
+    raw, spoken = [got["words"][i].as_buffer() for i in order], [got["lang"][i].as_py() for i in order]  # no copies of the words
     used = sorted({ids[i] for i in order})
     del got
     if not len(y) or not 0 < y.sum() < len(y):
@@ -303,11 +303,14 @@ def fit(docs: DataFrame, labels: DataFrame, most_rows: int = MOST_ROWS, most_wor
         blank.dense[-1] = np.log((y.mean() + 1e-3) / (1 - y.mean() + 1e-3)) if len(y) else -5.0
         return blank  # one kind of label, or none: every text gets that rate
     model = train(raw, y)
+    release()
     fitted = docs.sparkSession.createDataFrame([(i,) for i in used], "doc_id bigint")  # most_rows rows
     others = small(materialise(free.join(F.broadcast(fitted), "doc_id", "left_anti"), "labelled"))
     counts = _counted(texts.where(not_held).join(others, "doc_id"), model)
     if counts.total() < len(y):
         counts.update(_cross_fitted(raw, y, spoken))
+    del raw
+    release()  # the driver lives on through all that follows
     calibrate(model, counts)
     return model
 
