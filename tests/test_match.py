@@ -270,3 +270,22 @@ def test_costs_by_blocks_are_those_of_the_candidates(case, kind):
         got = {tuple(r) for r in counting.block_costs(seqs, index, wide, spec, method, 1024).collect()}  # slices, pages and boxes lie across blocks
         expect = metrics.candidate_counts(cands, wide).join(metrics.data_pages(cands, wide), "qid")
         assert got == {tuple(r) for r in expect.collect()} and len(got) > 4
+
+
+@pytest.mark.parametrize("kind", ["haar", "dft"])
+def test_index_pages_are_counted_without_pairing_rows(case, kind):
+    """Each node against each probe window by hand; the plan joins no probes to nodes."""
+    arrays, seqs, queries, _ = case
+    wide = mt.QuerySet({f"{q}@{e}": v for q, v in queries.values.items() for e in (1, 40)}, {f"{q}@{e}": queries.eps2[q] * e + 400 * e for q in queries.values for e in (1, 40)})
+    spec = FeatureSpec(kind, W)
+    tree = ix.pack_nodes(ix.build_point_index(seqs, spec), spec, 512)
+    pages = metrics.index_pages(tree.select("level", "node", *[f"{s}{i}" for s in ("lo", "hi") for i in range(spec.size)]), spec, wide, "ddm")
+    reached = {q: set() for q in wide.values}
+    windows = mt._probe_rows(spec, wide, "ddm", 0.0)
+    for n in tree.collect():
+        for q, _, _, factor, limit, x in windows:
+            gaps = [max(n[f"lo{i}"] - v, v - n[f"hi{i}"], 0) for i, v in enumerate(x.tolist())]
+            if factor * sum(w * g * g for w, g in zip(spec.weights(), gaps, strict=True)) <= limit:
+                reached[q].add((n["level"], n["node"]))
+    assert {tuple(r) for r in pages.collect()} == {(q, len(v)) for q, v in reached.items() if v}
+    assert "NestedLoop" not in pages._jdf.queryExecution().executedPlan().toString()
