@@ -289,3 +289,18 @@ def test_index_pages_are_counted_without_pairing_rows(case, kind):
                 reached[q].add((n["level"], n["node"]))
     assert {tuple(r) for r in pages.collect()} == {(q, len(v)) for q, v in reached.items() if v}
     assert "NestedLoop" not in pages._jdf.queryExecution().executedPlan().toString()
+
+
+@pytest.mark.parametrize("kind", ["haar", "dft"])
+def test_matches_by_blocks_are_those_of_the_scan(case, kind):
+    from undertow.operators.blocks import match_blocks
+
+    arrays, seqs, queries, _ = case
+    store = write_chunks(seqs)
+    wide = mt.QuerySet({f"{q}@{e}": v for q, v in queries.values.items() for e in (1, 40)}, {f"{q}@{e}": queries.eps2[q] * e + 400 * e for q in queries.values for e in (1, 40)})
+    spec = FeatureSpec(kind, W)
+    point, box = ix.build_point_index(store, spec), ix.build_box_index(store, spec, fixed=100)
+    expect = brute(arrays, wide)
+    assert rows(match_blocks(store, point, wide, spec, "ddm")) == expect and len(expect) > 4
+    assert rows(match_blocks(store, point, wide, spec, "ddm", 2)) == expect
+    assert rows(match_blocks(store, box, wide, spec, "sdm")) == expect
