@@ -89,3 +89,36 @@ def test_pairs_of_a_shared_bucket_that_its_least_member_does_not_link():
     table = pa.table({"cls": [1, 2, 3], "root": [1, 2, 3], "set": [s.tobytes() for s in (one, two, three)]})
     a, b = resemblance._cell(table, 0.8)
     assert [*zip(a.tolist(), b.tolist(), strict=True)] == [(2, 3)]
+
+
+def _crowd(spark, n=400, alike=20):
+    """Texts that chance brought within reach of one fingerprint, as it does by the square of their number; the first few
+    agree in the other SimHashes too."""
+    rng = np.random.default_rng(8)
+    fps = [0x0F0F << 20 ^ sum(1 << int(i) for i in rng.choice(64, 3, replace=False)) for _ in range(n)]
+    wide = rng.integers(0, 2**64, (n, 3), np.uint64).view(np.int64)
+    wide[:alike] = wide[0]
+    rows = [(i, i, int(np.uint64(f).view(np.int64)), *map(int, w)) for i, (f, w) in enumerate(zip(fps, wide, strict=True))]
+    return spark.createDataFrame(rows, "cls long, rep long, fp long, w0 long, w1 long, w2 long")
+
+
+def test_unrelated_texts_of_close_fingerprints_are_no_group(spark, monkeypatch):
+    searched = []
+
+    def across(members, *_):
+        searched.extend(r["cls"] for r in members.collect())
+        return spark.createDataFrame([], "a long, b long")
+
+    monkeypatch.setattr(resemblance, "across", across)
+    docs = spark.createDataFrame([(i, f"text {i}") for i in range(400)], "doc_id long, text string")
+    simhash._links(docs, _crowd(spark), 5, 0.8, simhash.RADIUS, simhash.PARTS).collect()
+    assert sorted(searched) == list(range(20))
+
+
+def test_candidates_dealt_in_rounds_are_those_dealt_at_once(spark, monkeypatch):
+    classes, wide = _crowd(spark, 60), ["w0", "w1", "w2"]
+    once = {tuple(r) for r in simhash.candidates(classes, 13, 2, 15, wide, 49).collect()}
+    monkeypatch.setattr(simhash, "DEALT", 1)
+    dealt = simhash.dealt_candidates(classes, 13, 2, 15, wide, 49)
+    assert {tuple(r) for r in dealt.collect()} == once and {x for r in once for x in r[:2]} == set(range(20))
+    assert simhash.dealt_candidates(classes.limit(0), 13, 2, 15, wide, 49).count() == 0

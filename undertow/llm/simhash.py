@@ -21,7 +21,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from undertow.llm import resemblance
-from undertow.llm.shared import components, materialise, only, sliced, small, smallest_reachable, spread, unused
+from undertow.llm.shared import components, freed, materialise, new_path, only, sliced, small, smallest_reachable, spread, unused
 
 BITS = 64
 SEED = 42
@@ -35,6 +35,9 @@ WIDE = 3
 #: Members of a run that are compared by shifting, and the most that are compared at all.
 SMALL = 256
 HELD = 1 << 13
+#: Masked rows that are dealt out at a time, and rounds at most: shuffle files are deleted after each.
+DEALT = 1 << 23
+ROUNDS = 9
 _NEXT = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -219,8 +222,9 @@ def _classes(docs: DataFrame, words: int) -> DataFrame:
     return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.xxhash64("text").alias("t"), "text").mapInArrow(run, ", ".join(f"{x} bigint" for x in names))
 
 
-def _run_pairs(k: np.ndarray, cls: np.ndarray, fp: np.ndarray, table: list[int], near: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def _run_pairs(k: np.ndarray, cls: np.ndarray, fp: np.ndarray, wide: list[np.ndarray], table: list[int], near: int, limit: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Candidates in one stretch of whole runs of equal ``k``, sorted: two ends and whether they stand for a dense run.
+    Members are close within ``near`` bits of ``fp`` and ``limit`` bits of ``wide`` in all.
 
     A run whose close pairs hold no cycle gives them, each under the first mask that hides its difference. Another
     run is dense: each member with a close one gives one pair, with the least of those close to it.
@@ -248,6 +252,9 @@ def _run_pairs(k: np.ndarray, cls: np.ndarray, fp: np.ndarray, table: list[int],
             x.append(s + q[later])
             y.append(j + p[later])
     x, y = (np.concatenate([np.zeros(0, np.int64), *v]) for v in (x, y))
+    if wide:
+        alike = sum(np.bitwise_count(w[x] ^ w[y]).astype(np.int64) for w in (w.view(np.uint64) for w in wide)) <= limit
+        x, y = x[alike], y[alike]
     members = np.bincount(run_of[np.unique(np.concatenate([x, y]))], minlength=len(sizes))
     dense = (np.bincount(run_of[x], minlength=len(sizes)) >= np.maximum(members, 1))[run_of[x]]
     a, b = x[~dense], y[~dense]
@@ -261,35 +268,43 @@ def _run_pairs(k: np.ndarray, cls: np.ndarray, fp: np.ndarray, table: list[int],
     return np.concatenate([cls[a], ends]), np.concatenate([cls[b], others]), np.arange(len(a) + len(ends)) >= len(a)
 
 
-def _masked(classes: DataFrame, radius: int, parts: int) -> DataFrame:
-    """``k, cls, fp``: for each mask a row for each class, ``k`` being the mask's number and the masked value."""
+def _masked(classes: DataFrame, radius: int, parts: int, wide: list[str], which: range | None = None) -> DataFrame:
+    """``k, cls, fp`` and ``wide``: for each mask, or each of the numbers ``which``, a row for each class, ``k`` being the
+    mask's number and the masked value."""
     table, width = part_masks(radius, parts), BITS // parts
     if width > 32:
         raise ValueError("a masked value must fit 32 bits: use two parts or more")
-    each = len(table) // parts
-    dealt = classes.where("fp is not null").select("cls", "fp", F.posexplode(F.lit([signed(m) for m in table])).alias("t", "mask"))
+    each, which = len(table) // parts, which or range(len(table))
+    dealt = classes.where("fp is not null").select("cls", "fp", *wide, F.posexplode(F.lit([signed(table[i]) for i in which])).alias("t", "mask")).withColumn("t", F.col("t") + which.start)
     value = F.expr(f"shiftrightunsigned(fp & mask, cast({width} * (t div {each}) as int))")
-    return dealt.select((F.shiftleft(F.col("t").cast("bigint"), 32) + value).alias("k"), "cls", "fp")
+    return dealt.select((F.shiftleft(F.col("t").cast("bigint"), 32) + value).alias("k"), "cls", "fp", *wide)
 
 
-def candidates(classes: DataFrame, radius: int, parts: int, near: int) -> DataFrame:
+def candidates(classes: DataFrame, radius: int, parts: int, near: int, wide: list[str] | None = None, limit: int = 0, which: range | None = None) -> DataFrame:
     """``classes (cls, fp)`` -> ``(a, b, dense)``: pairs of classes whose fingerprints differ in at most ``near`` bits and
-    share a masked value, which all within ``radius`` bits do. Of a ``dense`` run not all pairs come, but enough to
+    share a masked value, which all within ``radius`` bits do. With ``wide``, columns of other SimHashes, only those that
+    differ in at most ``limit`` bits of these. Of a ``dense`` run not all pairs come, but enough to
     connect its members; what they connect is to be searched in full.
 
-    A run is the members of one masked value in one mask. Runs are sorted by Spark and read as a stream; one of more
-    than ``HELD`` members is dense, each of its members being paired with its first.
+    A run is the members of one masked value in one mask, all masks or those numbered ``which``. Runs are sorted by Spark
+    and read as a stream; one of more than ``HELD`` members is dense, each of its members being paired with its first.
     """
-    table, keyed = part_masks(radius, parts), _masked(classes, radius, parts)
+    wide = wide or []
+    table, keyed = part_masks(radius, parts), _masked(classes, radius, parts, wide, which)
 
     def given(a: np.ndarray, b: np.ndarray, dense: np.ndarray) -> pa.RecordBatch:
         return pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b)), pa.array(dense)], ["a", "b", "dense"])
 
+    def solved(columns: list[np.ndarray]) -> pa.RecordBatch:
+        return given(*_run_pairs(*columns[:3], columns[3:], table, near, limit))
+
+    names = ["k", "cls", "fp", *wide]
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         only("simhash", lambda: None)
-        held, long = [np.zeros(0, np.int64)] * 3, None
+        held, long = [np.zeros(0, np.int64)] * len(names), None
         for batch in batches:
-            new = [batch[n].to_numpy() for n in ("k", "cls", "fp")]
+            new = [batch[n].to_numpy() for n in names]
             if long is not None:
                 stop = int(np.searchsorted(new[0], long[0], "right"))
                 yield given(np.full(stop, long[1]), new[1][:stop], np.ones(stop, bool))
@@ -299,44 +314,52 @@ def candidates(classes: DataFrame, radius: int, parts: int, near: int) -> DataFr
             columns = [np.concatenate(x) for x in zip(held, new, strict=True)]
             cut = int(np.searchsorted(columns[0], columns[0][-1])) if len(columns[0]) else 0
             if cut:
-                yield given(*_run_pairs(*[c[:cut] for c in columns], table, near))
+                yield solved([c[:cut] for c in columns])
             held = [c[cut:] for c in columns]
             if len(held[0]) > HELD:
                 long = (held[0][0], held[1][0])
                 yield given(np.full(len(held[1]) - 1, long[1]), held[1][1:], np.ones(len(held[1]) - 1, bool))
                 held = [c[:0] for c in held]
         if len(held[0]):
-            yield given(*_run_pairs(*held, table, near))
+            yield solved(held)
 
     n = int(classes.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     return keyed.repartition(n, "k").sortWithinPartitions("k").mapInArrow(run, "a bigint, b bigint, dense boolean").where("a <> b")
 
 
+def dealt_candidates(classes: DataFrame, radius: int, parts: int, near: int, wide: list[str], limit: int) -> DataFrame:
+    """``candidates``, written, in rounds of masks: a round's masked rows, of which each class has hundreds, are
+    off the disk before the next round's are dealt out."""
+    spark, masked = classes.sparkSession, len(part_masks(radius, parts))
+    rounds = max(1, min(ROUNDS, -(-classes.where("fp is not null").count() * masked // DEALT)))
+    path, ends = new_path(spark, "candidates"), [masked * i // rounds for i in range(rounds + 1)]
+    for which in map(range, ends[:-1], ends[1:]):
+        with freed(spark):
+            candidates(classes, radius, parts, near, wide, limit, which).distinct().write.mode("append").parquet(path)
+    return spark.read.schema("a bigint, b bigint, dense boolean").parquet(path)
+
+
 def _links(docs: DataFrame, classes: DataFrame, words: int, least: float, radius: int, parts: int, block: int = 512) -> DataFrame:
     """``classes (cls, rep, fp, w0, ...)`` -> ``(a, b)``: edges between classes of a resemblance of ``least`` or more,
     enough of them to connect all candidates that have it.
 
-    Candidates must also agree in their other SimHashes, four deviations allowed, before whole sets are compared.
-    What dense runs and those candidates connect is a group of copies. Groups whose members are not yet in one tree of
-    links are dealt out in blocks of about ``block`` members; a task gets a pair of blocks and compares the sets of
-    members of different trees.
+    Candidates must also agree in their other SimHashes, four deviations allowed, before they count at all: chance
+    alone brings unrelated texts within reach of one fingerprint, as the square of their number, and such pairs would
+    connect most texts of a large table. What dense runs connect is a group of copies. Groups whose members are not yet
+    in one tree of links are dealt out in blocks of about ``block`` members; a task gets a pair of blocks and compares
+    the sets of members of different trees.
     """
-    found = materialise(candidates(classes, radius, parts, radius + BEYOND), "candidates")
     share = np.arccos(2 * least / (1 + least)) / np.pi
     limit = int(np.ceil(WIDE * BITS * share + 4 * np.sqrt(WIDE * BITS * share * (1 - share))))
-    wide = [f"w{i}" for i in range(WIDE)]
+    found = dealt_candidates(classes, radius, parts, radius + BEYOND, [f"w{i}" for i in range(WIDE)], limit)
     # Of what dense runs connect, one pair for each member: with the least of them.
     stars = components(found.where("dense").select("a", "b")).where("node <> root").select(F.col("root").alias("a"), F.col("node").alias("b"), F.lit(True).alias("dense"))
-    pairs = found.where("not dense").union(materialise(stars, "stars")).groupBy("a", "b").agg(F.max("dense").alias("dense"))
-    for end in ("a", "b"):
-        pairs = pairs.join(classes.select(F.col("cls").alias(end), F.array(*wide).alias(f"w{end}")), end)
-    apart = F.aggregate(F.zip_with("wa", "wb", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda s, x: s + x)
-    pairs = materialise(pairs.select("a", "b", "dense", (apart <= limit).alias("alike")).where("alike or dense"), "pairs")
+    pairs = materialise(found.where("not dense").union(materialise(stars, "stars")).groupBy("a", "b").agg(F.max("dense").alias("dense")), "pairs")
     groups = materialise(components(pairs.select("a", "b")), "groups")
     full = pairs.where("dense").select(F.col("a").alias("node")).join(groups, "node").select("root").distinct()
     members = materialise(groups.join(full, "root").select(F.col("root").alias("k"), F.col("node").alias("cls")), "members")
-    alike = pairs.where("alike").select("a", "b")
-    ends = alike.select(F.explode(F.array("a", "b")).alias("cls")).union(members.select("cls")).distinct()
+    alike = pairs.select("a", "b")
+    ends = alike.select(F.explode(F.array("a", "b")).alias("cls")).distinct()
     wanted = small(materialise(classes.select("cls", "rep").join(ends, "cls"), "wanted"))
     sets = materialise(resemblance.sets_of(docs, wanted, words), "sets")
     edges = materialise(resemblance.checked(alike, sets, least), "links")
