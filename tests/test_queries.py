@@ -11,7 +11,10 @@ from pathlib import Path
 import duckdb
 import pytest
 
+from undertow.plans import experiments
 from undertow.queries import oracle_sql, queries
+from undertow.sources.chunks import write_chunks
+from undertow.sources.tables import from_arrays
 
 DATA = Path("/root/testdata/sf0.01")
 ROOT = Path(__file__).resolve().parent.parent
@@ -72,3 +75,26 @@ assert e.entry(spark).count() > 0
 """
     done = subprocess.run([sys.executable, "-c", code], cwd=copy, env=os.environ | {"PYTHONPATH": str(copy)}, capture_output=True, text=True, timeout=300)
     assert done.returncode == 0, done.stderr[-2000:]
+
+
+@pytest.mark.parametrize("name", [f"experiment_case_{c}_{w}" for w in ("balance", "walk", "periodic") for c in ("a", "b", "c", "c_dft")])
+def test_experiments_ask_for_every_selectivity(spark, monkeypatch, name):
+    asked = []
+
+    def settings(seqs, lengths, shares, js):
+        asked.append((lengths, shares, js))
+        raise InterruptedError
+
+    monkeypatch.setattr(experiments, "write_chunks", lambda seqs: seqs)
+    monkeypatch.setattr(experiments, "indexes", lambda *_: (None,) * 5)
+    monkeypatch.setattr(experiments, "settings", settings)
+    with pytest.raises(InterruptedError):
+        queries()[name](spark, str(DATA))
+    assert asked == [((512, 768, 1024), (1e-5, 1e-4, 1e-3, 1e-2, 1e-1), tuple(range(10)))]
+
+
+def test_settings_of_one_slice_stay(spark):
+    seqs = write_chunks(from_arrays(spark, {"a": [i * i % 101 for i in range(131)]}))
+    sets = experiments.settings(seqs, (32,), (0.001, 0.01, 0.1), (0, 3))
+    assert list(sets) == [(32, 0.01), (32, 0.1)]
+    assert set(sets[32, 0.01].eps2.values()) == {0} and min(sets[32, 0.1].eps2.values()) > 0
