@@ -115,10 +115,9 @@ def test_unrelated_texts_of_close_fingerprints_are_no_group(spark, monkeypatch):
     assert sorted(searched) == list(range(20))
 
 
-def test_candidates_dealt_in_rounds_are_those_dealt_at_once(spark, monkeypatch):
+def test_candidates_dealt_in_rounds_are_those_dealt_at_once(spark):
     classes, wide = _crowd(spark, 60), ["w0", "w1", "w2"]
     once = {tuple(r) for r in simhash.candidates(classes, 13, 2, 15, wide, 49).collect()}
-    monkeypatch.setattr(simhash, "DEALT", 1)
     dealt = simhash.dealt_candidates(classes, 13, 2, 15, wide, 49)
     assert {tuple(r) for r in dealt.collect()} == once and {x for r in once for x in r[:2]} == set(range(20))
     assert simhash.dealt_candidates(classes.limit(0), 13, 2, 15, wide, 49).count() == 0

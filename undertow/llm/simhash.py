@@ -35,9 +35,8 @@ WIDE = 3
 #: Members of a run that are compared by shifting, and the most that are compared at all.
 SMALL = 256
 HELD = 1 << 13
-#: Masked rows that are dealt out at a time, and rounds at most: shuffle files are deleted after each.
-DEALT = 1 << 23
-ROUNDS = 9
+#: Rounds in which masked rows are dealt out: shuffle files are deleted after each.
+ROUNDS = 14
 _NEXT = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -331,8 +330,7 @@ def dealt_candidates(classes: DataFrame, radius: int, parts: int, near: int, wid
     """``candidates``, written, in rounds of masks: a round's masked rows, of which each class has hundreds, are
     off the disk before the next round's are dealt out."""
     spark, masked = classes.sparkSession, len(part_masks(radius, parts))
-    rounds = max(1, min(ROUNDS, -(-classes.where("fp is not null").count() * masked // DEALT)))
-    path, ends = new_path(spark, "candidates"), [masked * i // rounds for i in range(rounds + 1)]
+    path, ends = new_path(spark, "candidates"), [masked * i // ROUNDS for i in range(ROUNDS + 1)]
     for which in map(range, ends[:-1], ends[1:]):
         with freed(spark):
             candidates(classes, radius, parts, near, wide, limit, which).distinct().write.mode("append").parquet(path)
